@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pathcube.llm import chat, mix, shard
+from pathcube.llm import chat, mix, quality, shard
 from pathcube.llm.store import table
 
 
@@ -13,6 +13,7 @@ def _over(name, report):
 def queries():
     return {
         "op2_hypergeometric_sharding": _over("documents", shard.shard_documents),
+        "op3_mcd_quality": _over("documents", quality.quality_report),
         "op5_fair_queueing_mix": _over("documents", mix.mix_report),
         "op6_relational_chat": _over("conversations", chat.chat_report),
     }
