@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pathcube.llm import chat, mix, quality, shard
+from pathcube.llm import chat, mix, neardup, quality, shard
 from pathcube.llm.store import table
 
 
@@ -16,6 +16,7 @@ def queries():
         "op3_mcd_quality": _over("documents", quality.quality_report),
         "op5_fair_queueing_mix": _over("documents", mix.mix_report),
         "op6_relational_chat": _over("conversations", chat.chat_report),
+        "op10_minhash_neardup": _over("documents", neardup.neardup_report),
     }
 
 

@@ -79,6 +79,13 @@ def per_row(flags: np.ndarray, offs: np.ndarray) -> np.ndarray:
     return run[offs[1:]] - run[offs[:-1]]
 
 
+def per_row_u64(values: np.ndarray, offs: np.ndarray) -> np.ndarray:
+    """Sum modulo 2**64 of each row's values."""
+    run = np.zeros(len(values) + 1, U)
+    np.cumsum(values, out=run[1:])
+    return run[offs[1:]] - run[offs[:-1]]
+
+
 def words(buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Start, end and row of every word."""
     n = len(buf)
