@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pathcube.llm import chat, mix, neardup, quality, shard
+from pathcube.llm import chat, mix, neardup, quality, secrets, shard, topk
 from pathcube.llm.store import table
 
 
@@ -16,9 +16,11 @@ def queries():
         "op3_mcd_quality": _over("documents", quality.quality_report),
         "op5_fair_queueing_mix": _over("documents", mix.mix_report),
         "op6_relational_chat": _over("conversations", chat.chat_report),
+        "op7_secret_scan": _over("documents", secrets.scan_documents),
+        "op9_exact_topk": _over("embeddings", topk.topk_report),
         "op10_minhash_neardup": _over("documents", neardup.neardup_report),
     }
 
 
 def oracle_sql():
-    return {"op5_fair_queueing_mix": mix.MIX_SQL, "op6_relational_chat": chat.CHAT_SQL}
+    return {"op5_fair_queueing_mix": mix.MIX_SQL, "op6_relational_chat": chat.CHAT_SQL, "op9_exact_topk": topk.TOPK_SQL}
