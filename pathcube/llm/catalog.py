@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pathcube.llm import chat, mix, neardup, quality, secrets, shard, topk
+from pathcube.llm import chat, mix, neardup, pieces, quality, secrets, shard, topk
 from pathcube.llm.store import table
 
 
@@ -12,6 +12,7 @@ def _over(name, report):
 
 def queries():
     return {
+        "op1_suffix_pieces": _over("documents", pieces.pieces_report),
         "op2_hypergeometric_sharding": _over("documents", shard.shard_documents),
         "op3_mcd_quality": _over("documents", quality.quality_report),
         "op5_fair_queueing_mix": _over("documents", mix.mix_report),
