@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pathcube.llm import chat, mix, neardup, pieces, quality, secrets, shard, topk
+from pathcube.llm import chat, mix, neardup, ordinal, pieces, quality, secrets, shard, topk
 from pathcube.llm.store import table
 
 
@@ -18,6 +18,7 @@ def queries():
         "op5_fair_queueing_mix": _over("documents", mix.mix_report),
         "op6_relational_chat": _over("conversations", chat.chat_report),
         "op7_secret_scan": _over("documents", secrets.scan_documents),
+        "op8_ordinal_grades": ordinal.ordinal_query,
         "op9_exact_topk": _over("embeddings", topk.topk_report),
         "op10_minhash_neardup": _over("documents", neardup.neardup_report),
     }

@@ -32,6 +32,8 @@ def mix64(x: np.ndarray) -> np.ndarray:
 LETTER = mix64(np.arange(1, 257, dtype=U) * U(0xD1342543DE82EF95))
 SPACE = np.zeros(256, bool)
 SPACE[[0x20, *range(0x09, 0x0E)]] = True
+#: Bytes that are neither letters and digits of ASCII nor parts of other characters.
+MARK = np.array([b < 128 and not chr(b).isalnum() for b in range(256)])
 LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
 #: First bytes of code points.
@@ -86,10 +88,10 @@ def per_row_u64(values: np.ndarray, offs: np.ndarray) -> np.ndarray:
     return run[offs[1:]] - run[offs[:-1]]
 
 
-def words(buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Start, end and row of every word."""
+def words(buf: np.ndarray, offs: np.ndarray, gap: np.ndarray = SPACE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Start, end and row of every run of bytes outside ``gap``."""
     n = len(buf)
-    solid = ~SPACE[buf]
+    solid = ~gap[buf]
     begin, stop = solid.copy(), solid.copy()
     begin[1:] &= ~solid[:-1]
     stop[:-1] &= ~solid[1:]
