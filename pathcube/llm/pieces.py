@@ -18,6 +18,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, IntegerType
 
 from pathcube.llm import textkit as K
 
@@ -334,7 +335,7 @@ def decode_ids(flat: np.ndarray, offs: np.ndarray, v: Vocabulary) -> tuple[np.nd
 def encode_texts(docs: DataFrame, text: str = "text", model: str | None = None, into: str = "ids") -> DataFrame:
     """``docs`` with ``into`` (array<int>), n_tokens, and round_trip: decoding the ids gives the text."""
     names = [c for c in docs.columns if c not in (into, "n_tokens", "round_trip")]
-    schema = docs.select(*names).schema.add(into, "array<int>").add("n_tokens", "long").add("round_trip", "boolean")
+    schema = docs.select(*names).schema.add(into, ArrayType(IntegerType())).add("n_tokens", "long").add("round_trip", "boolean")
 
     def run(batches):
         v = vocabulary(model)
