@@ -332,7 +332,8 @@ def near_duplicates(docs: DataFrame, width: int = 5, share: int = 80, text: str
     wide = materialise(wide, "groups")
     many = wide.groupBy("root").agg(F.count(F.lit(1)).alias("n")).select("root", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks"))
     placed = wide.join(many, "root").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
-    texts = docs.select(F.col(key).cast("long").alias("node"), F.col(text).alias("text")).join(placed, "node")
+    # always by shuffle: what is placed grows with the input
+    texts = docs.select(F.col(key).cast("long").alias("node"), F.col(text).alias("text")).join(placed.hint("merge"), "node")
     pairs = texts.select(
         "root",
         F.col("node").alias("rep"),
