@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pathcube.llm import chat, mix, neardup, ordinal, pieces, quality, secrets, shard, topk
+from pathcube.llm import chat, mix, neardup, ordinal, pieces, quality, secrets, shard, substrings, topk
 from pathcube.llm.store import table
 
 
@@ -15,6 +15,7 @@ def queries():
         "op1_suffix_pieces": _over("documents", pieces.pieces_report),
         "op2_hypergeometric_sharding": _over("documents", shard.shard_documents),
         "op3_mcd_quality": _over("documents", quality.quality_report),
+        "op4_suffix_dedup": _over("documents", substrings.substring_report),
         "op5_fair_queueing_mix": _over("documents", mix.mix_report),
         "op6_relational_chat": _over("conversations", chat.chat_report),
         "op7_secret_scan": _over("documents", secrets.scan_documents),
