@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import corpus_pipeline
 from pathcube.llm import chat, mix, neardup, ordinal, pieces, quality, secrets, shard, substrings, topk
 from pathcube.llm.store import table
 
@@ -21,9 +22,13 @@ def queries():
         "op7_secret_scan": _over("documents", secrets.scan_documents),
         "op8_ordinal_grades": ordinal.ordinal_query,
         "op9_exact_topk": _over("embeddings", topk.topk_report),
+        "pipeline": corpus_pipeline.run,
         "op10_minhash_neardup": _over("documents", neardup.neardup_report),
     }
 
 
 def oracle_sql():
-    return {"op5_fair_queueing_mix": mix.MIX_SQL, "op6_relational_chat": chat.CHAT_SQL, "op9_exact_topk": topk.TOPK_SQL}
+    sql = {"op5_fair_queueing_mix": mix.MIX_SQL, "op6_relational_chat": chat.CHAT_SQL, "op9_exact_topk": topk.TOPK_SQL}
+    if corpus_pipeline.ORACLE_SQL:
+        sql["pipeline"] = corpus_pipeline.ORACLE_SQL
+    return sql

@@ -44,7 +44,7 @@ def source_targets(
         .withColumn("open", F.sum("weight").over(Window.partitionBy()) - (F.sum("weight").over(whole) - F.col("weight")))
         .withColumn("all_words", F.sum("source_size").over(Window.partitionBy()))
         .withColumn("level", (F.lit(share) * F.col("all_words") - F.col("full")) / F.col("open"))
-        .withColumn("common", F.min(F.when(F.col("level") <= F.col("per_weight"), F.col("level"))).over(Window.partitionBy()))
+        .withColumn("common", F.first(F.when(F.col("level") <= F.col("per_weight"), F.col("level")), ignorenulls=True).over(whole.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)))
     )
     cap = F.lit(most) * F.col("source_size")
     return filled.select("source", "source_size", F.least(cap, F.coalesce(F.col("common") * F.col("weight"), cap)).alias("target"))
@@ -171,7 +171,7 @@ run AS (
     sum(source_size) OVER () AS all_words
   FROM ratio),
 lev AS (SELECT *, (1.5::DOUBLE * CAST(all_words AS DOUBLE) - full_words) / open_weight AS lvl FROM run),
-com AS (SELECT *, min(CASE WHEN lvl <= per_weight THEN lvl END) OVER () AS common FROM lev),
+com AS (SELECT *, (SELECT lvl FROM lev WHERE lvl <= per_weight ORDER BY per_weight, source ASC NULLS LAST LIMIT 1) AS common FROM lev),
 tgt AS (SELECT source, source_size, least(2.0::DOUBLE * source_size, coalesce(common * weight, 2.0::DOUBLE * source_size)) AS target FROM com),
 timed AS (
   SELECT s.doc_id, s.source, s.size, s.queue, t.source_size, t.target, e.epoch,

@@ -16,7 +16,7 @@ A key with over ``HOT`` rows is not compared at once: its rows are keyed again b
 chunk (all other chunks, ``SECOND`` values left out), which keeps the guarantee, and dealt anew.
 
 Nulls and texts without words: an empty set, linked with nothing. Fewer words than ``width``:
-the whole sequence is the only shingle. Rows with the same doc_id are one document for the result's
+the whole sequence is the only shingle. A row without doc_id is linked with nothing and kept. Rows with the same doc_id are one document for the result's
 component_id. An empty table gives an empty result.
 """
 
@@ -326,7 +326,7 @@ def link_sets(rep, values, offs, share: int, block=None) -> list[tuple[int, int]
 def near_duplicates(docs: DataFrame, width: int = 5, share: int = 80, text: str = "text", key: str = "doc_id") -> DataFrame:
     """doc_id, n_shingles, component_id, kept of every document."""
     described = materialise(describe(docs, width, text, key), "shingles")
-    classes = described.where("n_shingles > 0").groupBy("s1", "s2", "n_shingles").agg(F.min("doc_id").alias("rep"), F.min("sig").alias("sig"))
+    classes = described.where("n_shingles > 0 and doc_id is not null").groupBy("s1", "s2", "n_shingles").agg(F.min("doc_id").alias("rep"), F.min("sig").alias("sig"))
     classes = materialise(classes, "classes")
     wide = components(candidate_edges(classes))
     wide = materialise(wide, "groups")
@@ -346,6 +346,7 @@ def near_duplicates(docs: DataFrame, width: int = 5, share: int = 80, text: str
     found = components(links)
     joined = (
         described.join(classes.select("s1", "s2", "n_shingles", "rep"), ["s1", "s2", "n_shingles"], "left")
+        .withColumn("rep", F.when(F.col("doc_id").isNotNull(), F.col("rep")))
         .join(found.withColumnRenamed("node", "rep"), "rep", "left")
         .withColumn("component_id", F.coalesce("root", "rep", "doc_id"))
     )
