@@ -225,7 +225,7 @@ class Vocabulary:
         run = np.concatenate([[0], np.cumsum(times)])
         return flat, run[np.searchsorted(end, offs, "right")]
 
-    def learn(self, text: np.ndarray, start: np.ndarray, end: np.ndarray, hashes: np.ndarray, block: int = 1 << 20):
+    def learn(self, text: np.ndarray, start: np.ndarray, end: np.ndarray, hashes: np.ndarray, block: int = 1 << 19):
         """Encode the parts text[start:end] and remember them by ``hashes``."""
         size = end - start + 1
         group = np.cumsum(size) // block
@@ -272,7 +272,7 @@ def _parts(buf: np.ndarray, offs: np.ndarray):
     return text, offs, np.flatnonzero(begin)
 
 
-def encode_column(column, v: Vocabulary, most_known: int = 1_500_000) -> tuple[np.ndarray, np.ndarray]:
+def encode_column(column, v: Vocabulary, most_known: int = 600_000) -> tuple[np.ndarray, np.ndarray]:
     """Flat ids and offsets for the rows of a string column; the parts of all rows are learned first."""
     if len(v.known) > most_known:
         v.forget()
@@ -280,7 +280,7 @@ def encode_column(column, v: Vocabulary, most_known: int = 1_500_000) -> tuple[n
     texts, starts, ends, hashes = [], [], [], []
     base = 0
     fresh_seen = np.zeros(0, np.uint64)
-    for _lo, _hi, buf, offs in K.chunks(column, 4 << 20):
+    for _lo, _hi, buf, offs in K.chunks(column, 1 << 20):
         text, offs, start = _parts(buf, offs)
         end = np.concatenate([start[1:], [len(text)]]).astype(np.int64)
         if len(start):
@@ -340,12 +340,12 @@ def encode_texts(docs: DataFrame, text: str = "text", model: str | None = None,
     def run(batches):
         v = vocabulary(model)
         for whole in batches:
-            for lo in range(0, whole.num_rows, 4096):
-                b = whole.slice(lo, 4096)
+            for lo in range(0, whole.num_rows, 2048):
+                b = whole.slice(lo, 2048)
                 column = b.column(b.schema.get_field_index(text))
                 flat, offs = encode_column(column, v)
                 ok = np.zeros(b.num_rows, bool)
-                for a, z, buf, rows in K.chunks(column, 4 << 20):
+                for a, z, buf, rows in K.chunks(column, 1 << 20):
                     back, cut = decode_ids(flat[offs[a] : offs[z]], offs[a : z + 1] - offs[a], v)
                     same_size = np.diff(cut) == np.diff(rows)
                     if same_size.all():
