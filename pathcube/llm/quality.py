@@ -154,7 +154,8 @@ def concentrate(stats: DataFrame, key: str, share: float = 0.75, steps: int = 3)
     """mu, inv (of the covariance) and scale of each group; a distance over scale has the chi-square median."""
     names = list(VECTOR)
     p = len(names)
-    start = stats.groupBy(key).agg(*[F.percentile_approx(c, 0.5, 2000).alias(f"m_{c}") for c in names])
+    # sums per group are written first: their size is then known, and joins with them needn't deal out the documents by group
+    start = materialise(stats.groupBy(key).agg(*[F.percentile_approx(c, 0.5, 2000).alias(f"m_{c}") for c in names]), "mcd")
     spread = (
         stats.join(start, key)
         .groupBy(key)
@@ -167,7 +168,7 @@ def concentrate(stats: DataFrame, key: str, share: float = 0.75, steps: int = 3)
     params = materialise(spread.select(key, "mu", inv.alias("inv")), "mcd")
     for _ in range(steps):
         far = stats.join(params, key).withColumn("d2", mahalanobis()).select(key, "d2", *names)
-        edge = far.groupBy(key).agg(F.percentile_approx("d2", share, 2000).alias("edge"))
+        edge = materialise(far.groupBy(key).agg(F.percentile_approx("d2", share, 2000).alias("edge")), "mcd")
         params = materialise(_estimates(far.join(edge, key).where("d2 <= edge"), key), "mcd")
     far = stats.join(params, key).select(key, mahalanobis().alias("d2"))
     scale = far.groupBy(key).agg(F.greatest(F.percentile_approx("d2", 0.5, 2000) / F.lit(chi_square_median(p)), F.lit(1.0)).alias("scale"))
@@ -176,17 +177,18 @@ def concentrate(stats: DataFrame, key: str, share: float = 0.75, steps: int = 3)
 
 def judge(docs: DataFrame, keep: list[str], share: float = 0.75, steps: int = 3, cut: float = 36.0, least: int = 200) -> DataFrame:
     """``keep``, counts, base_failed, distance and kept of every document."""
-    tag = lambda *c: F.to_json(F.struct(*c))
+    tag = lambda *c: F.to_json(F.struct(*c), {"ignoreNullFields": "false"})
     counted = text_counts(docs, [*keep, *[c for c in ("lang", "source") if c not in keep]])
     stats = materialise(counted.withColumns(vector_columns()).withColumn("base_failed", base_failed()), "quality")
     sizes = stats.where(~F.col("base_failed")).groupBy("lang", "source").agg(F.count(F.lit(1)).alias("n"))
-    langs = sizes.groupBy("lang").agg(F.sum("n").alias("n_lang")).withColumnRenamed("lang", "l")
-    pool = (
-        sizes.join(langs, F.col("lang").eqNullSafe(F.col("l")))
+    langs = sizes.groupBy("lang").agg(F.sum("n").alias("n_lang")).withColumnRenamed("lang", "__l")
+    pool = materialise(
+        sizes.join(langs, F.col("lang").eqNullSafe(F.col("__l")))
         .select(
             tag("lang", "source").alias("cell"),
             F.when(F.col("n") >= least, tag("lang", "source")).when(F.col("n_lang") >= least, tag("lang")).otherwise(F.lit("all")).alias("pool"),
-        )
+        ),
+        "mcd",
     )
     good = stats.where(~F.col("base_failed")).withColumn("cell", tag("lang", "source"))
     # a pool is estimated from all documents of its language or of the table, not only from its small groups
