@@ -16,7 +16,8 @@ from pyspark.sql import functions as F
 from pathcube.functions.paths import SEP
 from pathcube.operators.exceptions import find_exceptions
 from pathcube.operators.lattice import ItemLattice
-from pathcube.operators.tree import BASE, explode_nodes, flow_counts, rolled
+from pathcube.operators.tree import BASE, flow_counts, rolled
+from pathcube.sources.store import materialise
 from pathcube.spec import ANY, PathBase, PathSpec
 
 CELL = ["level", "cell"]
@@ -61,31 +62,38 @@ def iceberg_cells(base: PathBase, delta: int, how: str = "sets", strict: bool =
     enough = F.col("n") > delta if strict else F.col("n") >= delta
     if how == "sets":
         return all_cells(base).where(enough)
-    spec, lattice = base.spec, ItemLattice(base.spec)
-    finest = base.paths.groupBy(*spec.columns()).agg(F.sum("w").alias("n")).persist()
-    kept: dict[tuple[int, ...], DataFrame] = {}
-    if how == "levelwise":
-        # coarse to fine: only rows all of whose parents' cells are frequent are counted
-        for level in sorted(spec.item_levels, key=lambda x: (sum(x), x)):
-            rows = finest
-            for up in lattice.parents(level):
-                rows = rows.withColumn("__p", cell_name(spec, up)).join(kept[up].select(F.col("cell").alias("__p")), "__p", "left_semi").drop("__p")
-            kept[level] = rows.select(F.lit(level_name(level)).alias("level"), cell_name(spec, level).alias("cell"), "n").groupBy(*CELL).agg(F.sum("n").alias("n")).where(enough)
-    elif how == "buc":
-        # attribute by attribute: a partition that is too small is never split by the attributes after it
-        order = [(tuple(0 for _ in spec.dims), finest, 0)]
-        while order:
-            level, rows, free = order.pop()
-            got = rows.select(F.lit(level_name(level)).alias("level"), cell_name(spec, level).alias("cell"), "n").groupBy(*CELL).agg(F.sum("n").alias("n")).where(enough)
-            kept[level] = got
-            alive = rows.withColumn("__p", cell_name(spec, level)).join(got.select(F.col("cell").alias("__p")), "__p", "left_semi").drop("__p")
-            for i in range(free, len(level)):
-                if level[i] < spec.dims[i].depth:
-                    # a deeper value of attribute i comes before any of the attributes after it
-                    order.append((level[:i] + (level[i] + 1,) + level[i + 1 :], alive, i))
-    else:
+    if how not in ("levelwise", "buc"):
         raise ValueError(how)
-    return reduce(DataFrame.unionByName, kept.values())
+    spec, lattice = base.spec, ItemLattice(base.spec)
+    finest = materialise(base.paths.groupBy(*spec.columns()).agg(F.sum("w").alias("n")), "finest")
+
+    def ups(level):
+        """Cells that must be frequent first: every parent, or under ``buc`` the one before the last attribute was split."""
+        if how == "levelwise":
+            return lattice.parents(level)
+        last = max((i for i, k in enumerate(level) if k), default=None)
+        return [] if last is None else [level[:last] + (level[last] - 1,) + level[last + 1 :]]
+
+    kept = None
+    for rank in range(max(map(sum, spec.item_levels)) + 1):
+        levels = [x for x in spec.item_levels if sum(x) == rank]
+        named = [
+            F.struct(
+                F.lit(level_name(x)).alias("level"),
+                cell_name(spec, x).alias("cell"),
+                F.array(*[F.concat(F.lit(level_name(u) + "#"), cell_name(spec, u)) for u in ups(x)]).cast("array<string>").alias("ups"),
+            )
+            for x in levels
+        ]
+        rows = finest.select("n", F.explode(F.array(*named)).alias("c")).select("c.*", "n")
+        if kept is not None:
+            # a cell whose parent is infrequent is never counted
+            wanted = rows.select("level", "cell", F.explode("ups").alias("up"), F.size("ups").alias("need")).distinct()
+            ok = wanted.join(kept.select(F.concat_ws("#", *CELL).alias("up")), "up", "left_semi").groupBy(*CELL, "need").agg(F.count(F.lit(1)).alias("have"))
+            rows = rows.join(ok.where("have = need").select(*CELL), CELL, "left_semi")
+        got = materialise(rows.groupBy(*CELL).agg(F.sum("n").alias("n")).where(enough), "cells")
+        kept = got if kept is None else kept.unionByName(got)
+    return kept
 
 
 def star_base(base: PathBase, delta: int) -> PathBase:

@@ -14,6 +14,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pathcube.operators.tree import explode_nodes
+from pathcube.sources.store import materialise
 
 STOP = "<stop>"
 COND = "array<struct<pos:int,dur:int>>"
@@ -39,9 +40,12 @@ def _grow(rows: DataFrame, cell, delta: int, max_cond: int | None, longest: int)
         more = F.filter(F.transform(F.sequence(F.lit(1), F.col("depth")), lambda i: F.struct(i.cast("int").alias("pos"), F.get("durs", i - 1).cast("int").alias("dur"))), lambda c: (c["pos"] > last) & c["dur"].isNotNull())
         grown = now.withColumn("__c", F.explode(more)).withColumn("cond", F.concat("cond", F.array("__c"))).drop("__c")
         counted = grown.groupBy(*keys).agg(F.sum("w").alias("cond_n")).where(F.col("cond_n") >= delta)
-        now = grown.join(counted.select(*keys), keys, "left_semi")
+        counted = materialise(counted, "conditions")
+        now = materialise(grown.join(counted.select(*keys), keys, "left_semi"), "conditions")
+        if not counted.head(1):
+            break
         out.append((now, counted))
-    return out
+    return out or [(now, counted)]
 
 
 def frequent_conditions(paths: DataFrame, delta: int, *cell: str, max_cond: int | None = None, longest: int = 32) -> DataFrame:
@@ -62,7 +66,7 @@ def find_exceptions(
     """
     if longest is None:
         longest = paths.agg(F.max(F.size("path"))).first()[0] or 1
-    rows = _contents(paths, cell)
+    rows = materialise(_contents(paths, cell), "contents")
     levels = _grow(rows, cell, delta, max_cond, longest)
     at, conds = levels[0]
     for a, c in levels[1:]:

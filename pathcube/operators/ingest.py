@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from pathcube.functions.paths import stage
+from pathcube.sources.store import materialise
 
 
 def clean_readings(df: DataFrame, epc: str, loc: str, ts: str, tie: tuple[str, ...] = ()) -> DataFrame:
@@ -80,7 +81,7 @@ class Discretizer:
     def kmeans(df: DataFrame, column: str, k: int, rounds: int = 20):
         """Bounds half way between the centres of one-dimensional clusters of the value counts."""
         # centres move on aggregated value counts, which are few once dwells are whole units
-        counts = df.where(F.col(column).isNotNull()).groupBy(F.col(column).cast("double").alias("x")).agg(F.count(F.lit(1)).alias("n"))
+        counts = materialise(df.where(F.col(column).isNotNull()).groupBy(F.col(column).cast("double").alias("x")).agg(F.count(F.lit(1)).alias("n")), "values")
         centres = sorted(set(counts.agg(F.percentile_approx("x", F.array(*[F.lit((i + 0.5) / k) for i in range(k)]), 10_000)).first()[0] or []))
         for _ in range(rounds):
             at = F.array_position(F.array(*[F.abs(F.col("x") - c) for c in centres]), F.array_min(F.array(*[F.abs(F.col("x") - c) for c in centres])))
