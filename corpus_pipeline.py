@@ -11,11 +11,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pathcube.llm import mix, neardup, pieces, quality, secrets
-from pathcube.llm.store import materialise, table
+from pathcube.llm.store import materialise, small_batches, table
 
 
 def quality_rules(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the rules or the robust distance reject go. Whole rows travel as one column."""
+    small_batches(docs)
     row = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__row")
     judged = quality.judge(docs.select(row, "lang", "source", "text"), ["__row"])
     return judged.where("kept").select("__row.*")

@@ -23,6 +23,7 @@ from pyspark.sql import functions as F
 
 from pathcube.llm import textkit as K
 from pathcube.llm.quality import count_texts
+from pathcube.llm.store import table
 
 BITS = 22
 GRADES = 3
@@ -180,6 +181,5 @@ def classify(docs: DataFrame, model: CumulativeLink, keep_from: float = 0.5, tex
 
 
 def ordinal_query(spark, sf_dir):
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
-    return classify(docs, train(docs, labels))
+    docs = table(spark, sf_dir, "documents")
+    return classify(docs, train(docs, table(spark, sf_dir, "labels")))

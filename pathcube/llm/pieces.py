@@ -357,6 +357,7 @@ def encode_texts(docs: DataFrame, text: str = "text", model: str | None = None,
                 yield pa.RecordBatch.from_arrays(
                     [*[b.column(b.schema.get_field_index(c)) for c in names], ids, pa.array(np.diff(offs)), pa.array(ok)], [*names, into, "n_tokens", "round_trip"]
                 )
+        v.forget()  # a worker outlives its task; what it has learned would stay in memory
 
     return docs.select(*names).mapInArrow(run, schema)
 

@@ -150,12 +150,17 @@ def mahalanobis():
     return total
 
 
+def _written(sums: DataFrame) -> DataFrame:
+    """A row per group, as one file."""
+    return materialise(sums.repartition(1), "mcd")
+
+
 def concentrate(stats: DataFrame, key: str, share: float = 0.75, steps: int = 3) -> DataFrame:
     """mu, inv (of the covariance) and scale of each group; a distance over scale has the chi-square median."""
     names = list(VECTOR)
     p = len(names)
     # sums per group are written first: their size is then known, and joins with them needn't deal out the documents by group
-    start = materialise(stats.groupBy(key).agg(*[F.percentile_approx(c, 0.5, 2000).alias(f"m_{c}") for c in names]), "mcd")
+    start = _written(stats.groupBy(key).agg(*[F.percentile_approx(c, 0.5, 2000).alias(f"m_{c}") for c in names]))
     spread = (
         stats.join(start, key)
         .groupBy(key)
@@ -165,14 +170,14 @@ def concentrate(stats: DataFrame, key: str, share: float = 0.75, steps: int = 3)
         )
     )
     inv = F.flatten(F.array(*[F.array(*[1 / (F.col("sd")[i] * F.col("sd")[i]) if i == j else F.lit(0.0) for j in range(p)]) for i in range(p)]))
-    params = materialise(spread.select(key, "mu", inv.alias("inv")), "mcd")
+    params = _written(spread.select(key, "mu", inv.alias("inv")))
     for _ in range(steps):
         far = stats.join(params, key).withColumn("d2", mahalanobis()).select(key, "d2", *names)
-        edge = materialise(far.groupBy(key).agg(F.percentile_approx("d2", share, 2000).alias("edge")), "mcd")
-        params = materialise(_estimates(far.join(edge, key).where("d2 <= edge"), key), "mcd")
+        edge = _written(far.groupBy(key).agg(F.percentile_approx("d2", share, 2000).alias("edge")))
+        params = _written(_estimates(far.join(edge, key).where("d2 <= edge"), key))
     far = stats.join(params, key).select(key, mahalanobis().alias("d2"))
     scale = far.groupBy(key).agg(F.greatest(F.percentile_approx("d2", 0.5, 2000) / F.lit(chi_square_median(p)), F.lit(1.0)).alias("scale"))
-    return materialise(params.join(scale, key), "mcd")
+    return _written(params.join(scale, key))
 
 
 def judge(docs: DataFrame, keep: list[str], share: float = 0.75, steps: int = 3, cut: float = 36.0, least: int = 200) -> DataFrame:
@@ -182,13 +187,12 @@ def judge(docs: DataFrame, keep: list[str], share: float = 0.75, steps: int = 3,
     stats = materialise(counted.withColumns(vector_columns()).withColumn("base_failed", base_failed()), "quality")
     sizes = stats.where(~F.col("base_failed")).groupBy("lang", "source").agg(F.count(F.lit(1)).alias("n"))
     langs = sizes.groupBy("lang").agg(F.sum("n").alias("n_lang")).withColumnRenamed("lang", "__l")
-    pool = materialise(
+    pool = _written(
         sizes.join(langs, F.col("lang").eqNullSafe(F.col("__l")))
         .select(
             tag("lang", "source").alias("cell"),
             F.when(F.col("n") >= least, tag("lang", "source")).when(F.col("n_lang") >= least, tag("lang")).otherwise(F.lit("all")).alias("pool"),
-        ),
-        "mcd",
+        )
     )
     good = stats.where(~F.col("base_failed")).withColumn("cell", tag("lang", "source"))
     # a pool is estimated from all documents of its language or of the table, not only from its small groups

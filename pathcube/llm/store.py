@@ -1,61 +1,21 @@
-"""Intermediate tables in the folder that the cluster shares."""
+"""Intermediate tables of this subpackage's operators, and readers."""
 
 from __future__ import annotations
 
-import atexit
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 
-_made: list[tuple[object, str]] = []
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir`` of the session; a local folder only where it is unset (tests)."""
-    found = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
-    if not found:
-        found = spark.sparkContext.getCheckpointDir()
-    if not found:
-        found = tempfile.mkdtemp(prefix="pathcube-")
-        spark.sparkContext.setCheckpointDir(found)
-    return found.rstrip("/")
-
-
-def materialise(df: DataFrame, name: str) -> DataFrame:
-    """Write ``df`` once as Parquet in the shared folder and read it back, which cuts the lineage."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    if not _made:
-        atexit.register(_clean)
-    _made.append((spark, path))
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def discard(df: DataFrame | None) -> None:
-    """Delete a table of ``materialise`` that no later plan reads."""
-    if df is None:
-        return
-    for spark, path in list(_made):
-        if any(path.rsplit("/", 1)[1] in f for f in df.inputFiles()[:1]):
-            _delete(spark, path)
-            _made.remove((spark, path))
-
+from pathcube.sources.store import discard, materialise, shared_dir
 
-def _delete(spark, path: str) -> None:
-    jvm = spark.sparkContext._jvm
-    at = jvm.org.apache.hadoop.fs.Path(path)
-    at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+__all__ = ["discard", "materialise", "shared_dir", "small_batches", "table"]
 
 
-def _clean() -> None:
-    for spark, path in _made:
-        try:
-            _delete(spark, path)
-        except Exception:  # noqa: BLE001 - the session may have ended before the interpreter
-            return
+def small_batches(df: DataFrame, rows: int = 2048) -> DataFrame:
+    """``df``, with Arrow batches of at most ``rows`` from now on in its session: long texts make 10 000 rows heavy."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if int(df.sparkSession.conf.get(name, "10000")) > rows:
+        df.sparkSession.conf.set(name, str(rows))
+    return df
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    return small_batches(spark.read.parquet(f"{sf_dir}/{name}.parquet"))
