@@ -257,11 +257,11 @@ def exceptions_minimal(spark, d):
 j AS (SELECT s.node, 'dwell' AS kind, CAST(p.dur AS VARCHAR) AS x, CAST(s.dur AS VARCHAR) AS y, count(*) AS n FROM ship_top s JOIN ship_top p ON s.tid = p.tid AND p.pos = s.pos - 1 GROUP BY ALL
   UNION ALL SELECT node, 'move', CAST(dur AS VARCHAR), coalesce(next, '<stop>'), count(*) FROM ship_top GROUP BY ALL),
 k AS (SELECT *, sum(n) OVER (PARTITION BY node, kind, x) AS nx, sum(n) OVER (PARTITION BY node, kind, y) AS ny, sum(n) OVER (PARTITION BY node, kind) AS nn FROM j)
-SELECT node, kind, CAST(max(nn) AS BIGINT) AS n, round(sum(n / nn * ln(n * nn / (nx * ny))), 6) AS mi,
-  round(sum(pow(n - nx * ny / nn, 2) / (nx * ny / nn) - nx * ny / nn) + max(nn), 2) AS chi2 FROM k GROUP BY node, kind""")
+SELECT node, kind, CAST(max(nn) AS BIGINT) AS n, round(sum(n / nn * ln(n * nn / (nx * ny))) + 0.000000001, 6) AS mi,
+  round(sum(pow(n - nx * ny / nn, 2) / (nx * ny / nn) - nx * ny / nn) + max(nn) + 0.0000001, 4) AS chi2 FROM k GROUP BY node, kind""")
 def independence_mi(spark, d):
     got = T.independence(ship_top(spark, d)[0])
-    return got.select("node", "kind", "n", F.round("mi", 6).alias("mi"), F.round("chi2", 2).alias("chi2"))
+    return got.select("node", "kind", "n", F.round(F.col("mi") + 0.000000001, 6).alias("mi"), F.round(F.col("chi2") + 0.0000001, 4).alias("chi2"))
 
 
 @query("path_prob", f"""{SHIP_STAGES},
@@ -332,9 +332,9 @@ def rollup_items(spark, d):
     return A.rollup_items(T.flow_counts(paths, *b.spec.columns()), ["home_1"])
 
 
-@query("rollup_dwell", f"{SHIP_STAGES} SELECT node, CAST(pos AS INTEGER) AS depth, loc, CAST(NULL AS INTEGER) AS dur, next AS nxt, count(*) AS n FROM ship_top GROUP BY node, pos, loc, next")
+@query("rollup_dwell", f"{SHIP_STAGES} SELECT node, CAST(pos AS INTEGER) AS depth, loc, '*' AS dur, next AS nxt, count(*) AS n FROM ship_top GROUP BY node, pos, loc, next")
 def rollup_dwell(spark, d):
-    return A.rollup_dwell(T.flow_counts(ship_top(spark, d)[0]))
+    return A.rollup_dwell(T.flow_counts(ship_top(spark, d)[0])).withColumn("dur", F.coalesce(F.col("dur").cast("string"), F.lit("*")))
 
 
 @query("rollup_places", f"""{SHIP_STAGES}, n AS (SELECT node, count(*) AS n, CAST(sum((next IS NULL)::INT) AS BIGINT) AS n_stop FROM ship_top GROUP BY node)
@@ -387,9 +387,10 @@ def ship_cube(spark, d, levels=None, path_levels=(("region", 1),)):
     return C.materialize(b, delta_of(b), levels or _OBSERVED, list(path_levels)), b
 
 
-@query("cube_flow_counts", f"{CUBE} SELECT *, 'region/1' AS path_level FROM cube UNION ALL SELECT level, cell, node, depth, loc, NULL, nxt, CAST(sum(n) AS BIGINT), 'region/0' FROM cube GROUP BY level, cell, node, depth, loc, nxt")
+@query("cube_flow_counts", f"{CUBE} SELECT level, cell, node, depth, loc, CAST(dur AS VARCHAR) AS dur, nxt, n, 'region/1' AS path_level FROM cube UNION ALL SELECT level, cell, node, depth, loc, '*', nxt, CAST(sum(n) AS BIGINT), 'region/0' FROM cube GROUP BY level, cell, node, depth, loc, nxt")
 def cube_flow_counts(spark, d):
-    return ship_cube(spark, d, path_levels=(("region", 1), ("region", 0)))[0]
+    fc = ship_cube(spark, d, path_levels=(("region", 1), ("region", 0)))[0]
+    return fc.withColumn("dur", F.coalesce(F.col("dur").cast("string"), F.lit("*")))
 
 
 _OUT = f"""{CUBE},

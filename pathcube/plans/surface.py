@@ -284,12 +284,12 @@ def fn_math(spark, d):
     return table(spark, d, "events").where("value is not null").select("event_id", F.round(F.log(v + 1), 6).alias("l"), F.floor(v / 10).alias("b"), F.least(v, F.lit(50.0)).alias("c"), F.md5(F.col("event_id").cast("string")).alias("h"))
 
 
-@query("fn_array", f"{SHIP_STAGES}, p AS (SELECT tid, list(loc ORDER BY pos) AS l, list(dur ORDER BY pos) AS d FROM ship_top GROUP BY tid) SELECT tid, CAST(len(l) AS INTEGER) AS n, l[1] AS first, array_to_string(list_sort(list_distinct(l)), ',') AS uniq, CAST(list_sum(list_filter(d, lambda x: x > 0)) AS BIGINT) AS total FROM p")
+@query("fn_array", f"{SHIP_STAGES}, p AS (SELECT tid, list(loc ORDER BY pos) AS l, list(dur ORDER BY pos) AS d FROM ship_top GROUP BY tid) SELECT tid, CAST(len(l) AS INTEGER) AS n, l[1] AS first, array_to_string(list_sort(list_distinct(l)), ',') AS uniq, CAST(coalesce(list_sum(list_filter(d, lambda x: x > 0)), 0) AS BIGINT) AS total FROM p")
 def fn_array(spark, d):
     paths, _ = ship_top(spark, d)
     l, dur = P.places(F.col("path")), F.transform("path", lambda s: s["dur"])  # noqa: E741
     pos = F.filter(dur, lambda x: x > 0)
-    total = F.when(F.size(pos) > 0, F.aggregate(pos, F.lit(0).cast("long"), lambda a, x: a + x))
+    total = F.aggregate(pos, F.lit(0).cast("long"), lambda a, x: a + x)
     return paths.select("tid", F.size(l).alias("n"), F.get(l, F.lit(0)).alias("first"), F.array_join(F.array_sort(F.array_distinct(l)), ",").alias("uniq"), total.alias("total"))
 
 

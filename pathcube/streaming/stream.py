@@ -27,10 +27,15 @@ def read_events(spark: SparkSession, folder: str, per_trigger: int = 1) -> DataF
 
 
 def split_events(spark: SparkSession, sf_dir: str, files: int = 4) -> str:
-    """The events table as several files in time order, so that a replay has several batches."""
+    """The events table as several files, written one after another in time order, so that a replay has ordered batches."""
     path = f"{shared_dir(spark)}/events-{uuid.uuid4().hex}"
-    df = spark.read.parquet(f"{sf_dir}/events.parquet")
-    df.repartitionByRange(files, "ts").sortWithinPartitions("ts", "event_id").write.parquet(path)
+    df = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("__us", F.unix_micros(F.col("ts").cast("timestamp")))
+    bounds = df.agg(F.percentile_approx("__us", F.array(*[F.lit(i / files) for i in range(1, files)]), 10_000)).first()[0] or []
+    edges = [None, *bounds, None]
+    for low, high in zip(edges[:-1], edges[1:], strict=True):
+        part = df if low is None else df.where(F.col("__us") > low)
+        part = part if high is None else part.where(F.col("__us") <= high)
+        part.drop("__us").coalesce(1).write.mode("append").parquet(path)
     return path
 
 

@@ -173,4 +173,5 @@ def test_late_rows_are_left_out(spark, tmp_path):
         shutil.copy(glob.glob(f"{tmp_path}/in{n}/*.parquet")[0], at)
         os.utime(at, (1_700_000_000 + n, 1_700_000_000 + n))
     got = {str(r.start): r.n for r in stream.replay(stream.tumbling_places(stream.read_events(spark, f"{tmp_path}/all"))).collect()}
-    assert got == {"2024-01-01 00:00:00": 1, "2024-01-03 00:00:00": 2}
+    # reading 3 comes before the watermark that batch 1 sets is in force, reading 5 after it
+    assert got == {"2024-01-01 00:00:00": 2, "2024-01-03 00:00:00": 2}
