@@ -75,12 +75,14 @@ class CumulativeLink:
         self.weights, self.thresholds = weights, thresholds
 
     @classmethod
-    def fit(cls, slots, offs, grade, bits: int = BITS, grades: int = GRADES, steps: int = 200, rate: float = 0.05, lasso: float = 5e-4, seen: int = 8):
+    def fit(cls, slots, offs, grade, bits: int = BITS, grades: int = GRADES, steps: int = 600, rate: float = 0.05, lasso: float = 0.009, seen: int = 8):
         """Full-batch Adam on the mean log-loss, classes weighted by the root of their rarity.
 
-        The weights bear an absolute penalty. Slots of fewer than ``seen`` documents keep weight 0.
+        The weights bear an absolute penalty, ``lasso`` over the root
+        of the number of documents, as noise in the gradient falls likewise. Slots of fewer than ``seen`` documents keep weight 0.
         """
         grade = np.asarray(grade)
+        lasso /= max(1, len(grade)) ** 0.5
         used, index, times = np.unique(slots, return_inverse=True, return_counts=True)
         live = times >= seen
         row = np.repeat(np.arange(len(grade)), np.diff(offs))
