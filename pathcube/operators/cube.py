@@ -196,9 +196,10 @@ def parent_pairs(base: PathBase, cells: DataFrame, built: list[tuple[int, ...]]
 
 def _matched(fc: DataFrame, pairs: DataFrame) -> DataFrame:
     o = outcome_counts(fc)
+    o = materialise(o, "outcomes")
     child = pairs.join(o, CELL)
     parent = o.select(F.col("level").alias("parent_level"), F.col("cell").alias("parent"), "node", "kind", "outcome", F.col("n").alias("pn"), F.col("total").alias("ptotal"))
-    return child.join(parent, ["parent_level", "parent", "node", "kind", "outcome"])
+    return materialise(child.join(parent, ["parent_level", "parent", "node", "kind", "outcome"]), "matched")
 
 
 PAIR = [*CELL, "parent_level", "parent"]
@@ -242,7 +243,7 @@ def phi_coemission(fc: DataFrame, pairs: DataFrame) -> DataFrame:
     parts = F.split("stop", SEP)
     line = stops.select(*PAIR, "stop", "ln_stop", F.explode(F.transform(F.sequence(F.lit(1), F.size(parts)), lambda i: F.array_join(F.slice(parts, F.lit(1), i), SEP))).alias("node"))
     whole = line.join(step, [*PAIR, "node"]).groupBy(*PAIR, "stop").agg((F.sum("ln") + F.first("ln_stop")).alias("ln"))
-    co = whole.groupBy(*PAIR).agg(F.sum(F.exp("ln")).alias("co"))
+    co = materialise(whole.groupBy(*PAIR).agg(F.sum(F.exp("ln")).alias("co")), "emitted")
     own = co.where("level = parent_level and cell = parent").select("level", "cell", F.col("co").alias("self"))
     a = co.join(pairs.select(*PAIR), PAIR, "left_semi").join(own, CELL)
     b = own.select(F.col("level").alias("parent_level"), F.col("cell").alias("parent"), F.col("self").alias("other"))
