@@ -129,7 +129,8 @@ def top_k(vectors: DataFrame, asking, k: int = TOP, group: int = 16_384, block:
         if not rows.num_rows:
             break
         ids = rows.column("vec_id").to_numpy()
-        if len(ids) == group:  # equal ids stay together
+        full = len(ids) == group
+        if full:  # equal ids stay together
             last = int(ids[-1])
             rows = asked.where((F.col("vec_id") >= int(ids[0])) & (F.col("vec_id") <= last)).orderBy("vec_id").toArrow()
             ids = rows.column("vec_id").to_numpy()
@@ -138,7 +139,7 @@ def top_k(vectors: DataFrame, asking, k: int = TOP, group: int = 16_384, block:
         sent = spark.sparkContext.broadcast((ids, matrix[first]))
         found = vectors.mapInArrow(_search(sent, k, block), "query_id long, vec_id long, score long")
         out = found if out is None else out.unionByName(found)
-        if last is None:
+        if not full:
             break
     if out is None:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score long")
