@@ -83,7 +83,9 @@ def _sweep(name: str, settings, algos=("joint", "unpruned")):
     query(name)(f)
 
 
-_sweep("w1_size", lambda n: [(f"n={k}", 0.01, {"n": k}) for k in (n // 4, n)], ("joint", "percell", "unpruned"))
+_sweep("w1_size", lambda n: [(f"n={k}", 0.01, {"n": k}) for k in (n // 4, n)])
+#: Cell by cell, five attributes of three depths make 1 024 cuboids; this comparison of all three keeps to two attributes.
+_sweep("w1_three_miners", lambda n: [(f"n={n // 8}", 0.02, {"n": n // 8, "d": 2, "n_seq": 10})], ("joint", "percell", "unpruned"))
 _sweep("w2_support", lambda n: [(f"delta={p}%", p / 100, {"n": n // 2}) for p in (0.5, 1.0, 2.0)])
 _sweep("w3_attributes", lambda n: [(f"d={d}", 0.01, {"n": n // 2, "d": d, "fanout": (5, 5, 10)}) for d in (2, 5, 10)], ("joint",))
 _sweep("w4_item_density", lambda n: [(k, 0.01, {"n": n // 2, "fanout": f}) for k, f in FANOUTS.items()], ("joint",))
