@@ -14,6 +14,7 @@ from pathcube.operators import miner as M
 from pathcube.operators import tokens as K
 from pathcube.operators import tree as T
 from pathcube.sources import bases as B
+from pathcube.sources.store import materialise
 from pathcube.sources.tables import table
 
 QUERIES, SQL = {}, {}
@@ -384,7 +385,7 @@ cube AS (SELECT level, cell, node, CAST(pos AS INTEGER) AS depth, loc, dur, next
 
 def ship_cube(spark, d, levels=None, path_levels=(("region", 1),)):
     b = B.shipments(spark, d)
-    return C.materialize(b, delta_of(b), levels or _OBSERVED, list(path_levels)), b
+    return materialise(C.materialize(b, delta_of(b), levels or _OBSERVED, list(path_levels)), "cube"), b
 
 
 @query("cube_flow_counts", f"{CUBE} SELECT level, cell, node, depth, loc, CAST(dur AS VARCHAR) AS dur, nxt, n, 'region/1' AS path_level FROM cube UNION ALL SELECT level, cell, node, depth, loc, '*', nxt, CAST(sum(n) AS BIGINT), 'region/0' FROM cube GROUP BY level, cell, node, depth, loc, nxt")
@@ -440,7 +441,7 @@ def similarity_tv(spark, d):
     return C.phi_tv(b, "region", ship_pairs(b, cells)).withColumn("phi", F.round("phi", 6))
 
 
-TAU = 0.9
+TAU = 0.3
 
 
 @query("redundant_cells", f"{_KL} SELECT level, cell, round(min(phi), 6) AS phi FROM kl GROUP BY level, cell HAVING min(phi) > {TAU}")
