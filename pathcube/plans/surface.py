@@ -318,7 +318,7 @@ def udf_merge_runs(spark, d):
 def udtf_path_stages(spark, d):
     udfs.register(spark)
     paths, _ = ship_top(spark, d)
-    paths.where("tid < 400").select("tid", P.show(F.col("path")).alias("path")).createOrReplaceTempView("ship_text")
+    paths.select("tid", P.show(F.col("path")).alias("path")).createOrReplaceTempView("ship_text")
     return spark.sql("SELECT t.tid, s.pos, s.loc, s.dur FROM ship_text t, LATERAL path_stages(t.path) s")
 
 
