@@ -328,13 +328,13 @@ SELECT node, round(-sum(p * ln(p)), 6) AS entropy FROM s GROUP BY node"""
 
 @query("udaf_tree_entropy", _ENT)
 def udaf_tree_entropy(spark, d):
-    t = T.transitions(T.flow_counts(ship_top(spark, d)[0]).where("depth <= 2"))
+    t = T.transitions(T.flow_counts(ship_top(spark, d)[0]))
     return t.groupBy("node").agg(F.round(udfs.tree_entropy("n"), 6).alias("entropy"))
 
 
 @query("node_entropy", _ENT)
 def node_entropy(spark, d):
-    return T.entropy(T.flow_counts(ship_top(spark, d)[0]).where("depth <= 2")).select("node", F.round(F.col("entropy"), 6).alias("entropy"))
+    return T.entropy(T.flow_counts(ship_top(spark, d)[0])).select("node", F.round(F.col("entropy"), 6).alias("entropy"))
 
 
 @query("pandas_phi")

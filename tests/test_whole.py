@@ -24,3 +24,13 @@ def test_table_function_reads_all_paths(spark, duck):
     want = duck.sql(f"{methods.SHIP_STAGES} SELECT tid, CAST(pos AS INTEGER), loc, dur FROM ship_top").fetchall()
     assert max(r[0] for r in want) >= 400
     assert rows(surface.udtf_path_stages(spark, SF)) == sorted(want, key=repr)
+
+
+def test_entropy_of_every_node(spark, duck):
+    counts = duck.sql(f"""{methods.SHIP_STAGES}, m AS (SELECT node, coalesce(next, '<stop>') AS nxt, count(*) AS n FROM ship_top GROUP BY ALL),
+        s AS (SELECT *, n / sum(n) OVER (PARTITION BY node) AS p FROM m) SELECT node, -sum(p * ln(p)) FROM s GROUP BY node""").fetchall()
+    want = dict(counts)
+    assert any(n.count(">") > 1 for n in want)
+    for f in (surface.node_entropy, surface.udaf_tree_entropy):
+        got = {r.node: r.entropy for r in f(spark, SF).collect()}
+        assert got.keys() == want.keys() and all(abs(got[n] - want[n]) < 2e-6 for n in want)
