@@ -101,7 +101,7 @@ def join_range_ladder(spark, d):
 SELECT a.usr AS a, b.usr AS b, a.loc, greatest(a.t_in, b.t_in) AS since FROM s a JOIN s b ON a.loc = b.loc AND a.usr < b.usr AND a.t_in <= b.t_out AND b.t_in <= a.t_out""")
 def join_interval_copresence(spark, d):
     """Stays are cut into day slots first, so that overlapping ones meet by equality; a pair is kept in its first common slot."""
-    s = B.session_stays(spark, d).where("n > 1").select(F.split("epc", "\\|")[0].alias("usr"), "loc", "t_in", "t_out")
+    s = B.session_stays(spark, d).select(F.split("epc", "\\|")[0].alias("usr"), "loc", "t_in", "t_out")
     slots = F.sequence(F.date_trunc("day", F.col("t_in").cast("timestamp")), F.date_trunc("day", F.col("t_out").cast("timestamp")), F.expr("interval 1 day"))
     cut = s.withColumn("slot", F.explode(slots))
     a, b = cut.alias("a"), cut.alias("b")

@@ -34,3 +34,11 @@ def test_entropy_of_every_node(spark, duck):
     for f in (surface.node_entropy, surface.udaf_tree_entropy):
         got = {r.node: r.entropy for r in f(spark, SF).collect()}
         assert got.keys() == want.keys() and all(abs(got[n] - want[n]) < 2e-6 for n in want)
+
+
+def test_short_stays_meet_too(spark, duck):
+    want = duck.sql(f"""{surface.SES}, s AS (SELECT split_part(tid, '|', 1) AS usr, loc, t_in, t_out, n FROM ses_stay)
+        SELECT a.usr, b.usr, a.loc, greatest(a.t_in, b.t_in), a.n = 1 OR b.n = 1 FROM s a JOIN s b
+        ON a.loc = b.loc AND a.usr < b.usr AND a.t_in <= b.t_out AND b.t_in <= a.t_out""").fetchall()
+    assert any(r[4] for r in want)
+    assert rows(surface.join_interval_copresence(spark, SF)) == sorted((r[:4] for r in want), key=repr)
