@@ -278,7 +278,7 @@ def redundant_against_kept(phi: DataFrame, tau: float, levels: list[tuple[int, .
         mine = phi.where(F.col("level").isin([level_name(x) for x in levels if sum(x) == rank]))
         if gone is not None:
             mine = mine.join(gone.select(F.col("level").alias("parent_level"), F.col("cell").alias("parent")), ["parent_level", "parent"], "left_anti")
-        new = redundant_cells(mine, tau)
+        new = materialise(redundant_cells(mine, tau), "redundant")
         gone = new if gone is None else gone.unionByName(new)
     return gone
 

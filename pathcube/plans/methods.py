@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pathcube.functions.paths import SEP, show
@@ -516,6 +519,82 @@ def cube_exceptions(spark, d):
     return got.select("level", "cell", "kind", "node", X.show_condition(F.col("cond")).alias("cond"), "outcome", "cond_n", "out_n", "base_n", "node_n")
 
 
+# ---- the whole lattice: all item levels on all path levels ----------------------------------------
+def whole_cube(spark, d):
+    b = B.shipments(spark, d)
+    return ship_cube(spark, d, b.spec.item_levels, [(c.name, keeps) for c in b.spec.cuts for keeps in (1, 0)])
+
+
+_WHOLE = f"""{SHIP_STAGES},{LEVELS}, ice AS ({ICE}),
+leaf AS (SELECT level, cell, node, CAST(pos AS INTEGER) AS depth, loc, dur, next AS nxt, count(*) AS n FROM ship_leaf JOIN ship_cells USING (tid) WHERE (level, cell) IN (SELECT (level, cell) FROM ice) GROUP BY level, cell, node, pos, loc, dur, next),
+top AS (SELECT level, cell, node, CAST(pos AS INTEGER) AS depth, loc, dur, next AS nxt, count(*) AS n FROM ship_top JOIN ship_cells USING (tid) WHERE (level, cell) IN (SELECT (level, cell) FROM ice) GROUP BY level, cell, node, pos, loc, dur, next),
+whole AS (SELECT level, cell, node, depth, loc, CAST(dur AS VARCHAR) AS dur, nxt, n, 'nation/1' AS path_level FROM leaf
+  UNION ALL SELECT level, cell, node, depth, loc, '*', nxt, CAST(sum(n) AS BIGINT), 'nation/0' FROM leaf GROUP BY level, cell, node, depth, loc, nxt
+  UNION ALL SELECT level, cell, node, depth, loc, CAST(dur AS VARCHAR), nxt, n, 'region/1' FROM top
+  UNION ALL SELECT level, cell, node, depth, loc, '*', nxt, CAST(sum(n) AS BIGINT), 'region/0' FROM top GROUP BY level, cell, node, depth, loc, nxt)"""
+
+
+@query("whole_cube_flow_counts", f"{_WHOLE} SELECT * FROM whole")
+def whole_cube_flow_counts(spark, d):
+    return whole_cube(spark, d)[0].withColumn("dur", F.coalesce(F.col("dur").cast("string"), F.lit("*")))
+
+
+@query("whole_cube_size", f"{_WHOLE} SELECT path_level, count(DISTINCT level || '#' || cell) AS n_cells, count(DISTINCT level || '#' || cell || '#' || node) AS n_nodes, count(*) AS n_rows FROM whole GROUP BY path_level")
+def whole_cube_size(spark, d):
+    return C.cube_size(whole_cube(spark, d)[0])
+
+
+def _whole(f):
+    """``f`` (tree counts, pairs of cells and parents, levels) on each path level of the whole cube."""
+
+    def run(spark, d):
+        fc, b = whole_cube(spark, d)
+        pairs = materialise(C.parent_pairs(b, fc.select(*C.CELL).distinct()), "pairs")
+        parts = []
+        for c in b.spec.cuts:
+            for name in (f"{c.name}/1", f"{c.name}/0"):
+                got = f(fc.where(F.col("path_level") == name).drop("path_level"), pairs, b.spec.item_levels)
+                parts.append(got.withColumn("path_level", F.lit(name)))
+        got = reduce(DataFrame.unionByName, parts)
+        return got.withColumn("phi", F.round("phi", 6)) if "phi" in got.columns else got
+
+    return run
+
+
+def _whole_kl(fc, pairs):
+    return materialise(C.phi_kl(fc, pairs), "phi")
+
+
+def _whole_read(fc, pairs, levels):
+    gone = C.redundant_cells(_whole_kl(fc, pairs), TAU)
+    return C.read_through(fc.select(*C.CELL).distinct(), gone, pairs, max(map(sum, levels)))
+
+
+for _name, _f in (("kl", C.phi_kl), ("js", C.phi_js), ("cos", C.phi_coemission)):
+    query(f"whole_similarity_{_name}")(_whole(lambda fc, pairs, levels, f=_f: f(fc, pairs)))
+query("whole_redundant_cells")(_whole(lambda fc, pairs, levels: C.redundant_cells(C.phi_kl(fc, pairs), TAU)))
+query("whole_redundant_against_kept")(_whole(lambda fc, pairs, levels: C.redundant_against_kept(_whole_kl(fc, pairs), TAU, levels)))
+query("whole_read_through")(_whole(_whole_read))
+query("whole_deviating_cells")(_whole(lambda fc, pairs, levels: C.deviating_cells(C.phi_kl(fc, pairs), 5)))
+
+
+@query("whole_similarity_tv")
+def whole_similarity_tv(spark, d):
+    b = B.shipments(spark, d)
+    pairs = materialise(C.parent_pairs(b, C.iceberg_cells(b, delta_of(b))), "pairs")
+    parts = [C.phi_tv(b, c.name, pairs).withColumn("path_level", F.lit(f"{c.name}/1")) for c in b.spec.cuts]
+    return reduce(DataFrame.unionByName, parts).withColumn("phi", F.round("phi", 6))
+
+
+@query("whole_cube_exceptions")
+def whole_cube_exceptions(spark, d):
+    """Conditions of any size, in all frequent cells, on both cuts."""
+    b = B.shipments(spark, d)
+    parts = [C.cube_exceptions(b, delta_of(b), "0.03", c.name, b.spec.item_levels, max_cond=None).withColumn("path_level", F.lit(f"{c.name}/1")) for c in b.spec.cuts]
+    got = reduce(DataFrame.unionByName, parts)
+    return got.select("level", "cell", "path_level", "kind", "node", X.show_condition(F.col("cond")).alias("cond"), "outcome", "cond_n", "out_n", "base_n", "node_n")
+
+
 # ---- tokens and mining ----------------------------------------------------------------------------
 _TOKENS = f"""{SHIP_STAGES},
 tok AS (

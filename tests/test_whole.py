@@ -42,3 +42,10 @@ def test_short_stays_meet_too(spark, duck):
         ON a.loc = b.loc AND a.usr < b.usr AND a.t_in <= b.t_out AND b.t_in <= a.t_out""").fetchall()
     assert any(r[4] for r in want)
     assert rows(surface.join_interval_copresence(spark, SF)) == sorted((r[:4] for r in want), key=repr)
+
+
+def test_cube_over_the_whole_lattice(spark, duck):
+    assert len({r.level for r in methods.C.all_cells(methods.B.shipments(spark, SF)).collect()}) == 36
+    got = rows(methods.whole_cube_flow_counts(spark, SF).select("level", "cell", "node", "depth", "loc", "dur", "nxt", "n", "path_level"))
+    assert got == sorted(duck.sql(methods.SQL["whole_cube_flow_counts"]).fetchall(), key=repr)
+    assert {r[8] for r in got} == {"nation/1", "nation/0", "region/1", "region/0"} and len({r[0] for r in got}) > 4
