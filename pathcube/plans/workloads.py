@@ -36,9 +36,13 @@ def query(name, sql=None):
     return keep
 
 
-def scale_rows(spark, sf_dir: str, most: int = 100_000) -> int:
+#: Cell by cell is run up to so many cuboids; five attributes of three depths make 1 024.
+MOST_CUBOIDS = 64
+
+
+def scale_rows(spark, sf_dir: str) -> int:
     """Rows of ``lineitem``, the size that the synthetic base takes at a scale."""
-    return min(most, table(spark, sf_dir, "lineitem").count())
+    return table(spark, sf_dir, "lineitem").count()
 
 
 def synth_base(spark, **spec) -> PathBase:
@@ -48,6 +52,9 @@ def synth_base(spark, **spec) -> PathBase:
 
 def run(base: PathBase, fraction: float, algo: str, max_candidates: int = 300_000):
     """(status, seconds, metrics) of one algorithm; too many candidates end it with a status."""
+    cuboids = len(base.spec.item_levels)
+    if algo == "percell" and cuboids > MOST_CUBOIDS:
+        return f"not run: {cuboids} cuboids", 0.0, [{"k": 0}]
     n = base.paths.agg(F.sum("w")).first()[0]
     delta = M.threshold(n, fraction)
     began = time.time()
@@ -71,27 +78,27 @@ def rows_of(spark, runs):
     return spark.createDataFrame(out, ROWS)
 
 
-def _sweep(name: str, settings, algos=("joint", "unpruned")):
+ALGOS = ("joint", "percell", "unpruned")
+
+
+def _sweep(name: str, settings):
     def f(spark, d):
-        n = scale_rows(spark, d, 20_000)
+        n = scale_rows(spark, d)
         runs = []
         for label, fraction, spec in settings(n):
             base = synth_base(spark, **spec)
-            runs += [(label, a, run(base, fraction, a)) for a in algos]
+            runs += [(label, a, run(base, fraction, a)) for a in ALGOS]
         return rows_of(spark, runs)
 
     query(name)(f)
 
 
 _sweep("w1_size", lambda n: [(f"n={k}", 0.01, {"n": k}) for k in (n // 4, n)])
-#: Cell by cell, five attributes of three depths make 1 024 cuboids; this comparison of all three keeps to two attributes.
-_sweep("w1_three_miners", lambda n: [(f"n={n // 8}", 0.02, {"n": n // 8, "d": 2, "n_seq": 10})], ("joint", "percell", "unpruned"))
-_sweep("w2_support", lambda n: [(f"delta={p}%", p / 100, {"n": n // 2}) for p in (0.5, 1.0, 2.0)])
-_sweep("w3_attributes", lambda n: [(f"d={d}", 0.01, {"n": n // 2, "d": d, "fanout": (5, 5, 10)}) for d in (2, 5, 10)], ("joint",))
-_sweep("w4_item_density", lambda n: [(k, 0.01, {"n": n // 2, "fanout": f}) for k, f in FANOUTS.items()], ("joint",))
-_sweep("w5_path_density", lambda n: [(f"n_seq={q}", 0.01, {"n": n // 2, "n_seq": q}) for q in (10, 50, 150)], ("joint",))
-
-
+_sweep("w1_three_miners", lambda n: [(f"n={n}", 0.02, {"n": n, "d": 2, "n_seq": 10})])
+_sweep("w2_support", lambda n: [(f"delta={p}%", p / 100, {"n": n}) for p in (0.3, 0.5, 1.0, 1.5, 2.0)])
+_sweep("w3_attributes", lambda n: [(f"d={d}", 0.01, {"n": n, "d": d, "fanout": (5, 5, 10)}) for d in (2, 5, 10)])
+_sweep("w4_item_density", lambda n: [(k, 0.01, {"n": n, "fanout": f}) for k, f in FANOUTS.items()])
+_sweep("w5_path_density", lambda n: [(f"n_seq={q}", 0.01, {"n": n, "n_seq": q}) for q in (10, 50, 150)])
 
 
 @query("w6_pruning")

@@ -3,7 +3,7 @@
 import duckdb
 import pytest
 
-from pathcube.plans import methods, surface
+from pathcube.plans import methods, surface, workloads
 
 SF = "/root/testdata/sf0.001"
 
@@ -49,3 +49,20 @@ def test_cube_over_the_whole_lattice(spark, duck):
     got = rows(methods.whole_cube_flow_counts(spark, SF).select("level", "cell", "node", "depth", "loc", "dur", "nxt", "n", "path_level"))
     assert got == sorted(duck.sql(methods.SQL["whole_cube_flow_counts"]).fetchall(), key=repr)
     assert {r[8] for r in got} == {"nation/1", "nation/0", "region/1", "region/0"} and len({r[0] for r in got}) > 4
+
+
+def test_experiments_follow_the_table_with_all_miners(spark, monkeypatch):
+    class Table:
+        def count(self):
+            return 600_000
+
+    sizes, algos = [], []
+    monkeypatch.setattr(workloads, "table", lambda *_: Table())
+    monkeypatch.setattr(workloads, "synth_base", lambda _, **spec: sizes.append(spec["n"]))
+    monkeypatch.setattr(workloads, "run", lambda _base, _fraction, algo: algos.append(algo) or ("ran", 0.0, [{"k": 1}]))
+    for name in ("w1_size", "w1_three_miners", "w2_support", "w3_attributes", "w4_item_density", "w5_path_density"):
+        sizes.clear()
+        algos.clear()
+        workloads.QUERIES[name](spark, SF)
+        assert max(sizes) == 600_000 and set(algos) == {"joint", "percell", "unpruned"}
+        assert name == "w1_size" or set(sizes) == {600_000}
