@@ -1,10 +1,10 @@
 """Secret scans: rules of fixed shape, then a token-efficiency test.
 
 The base rules find assignments, access keys and hexadecimal runs. The method's own part looks at
-every other run of 20 to 512 key characters that mixes letters and digits: natural words need
-few tokens of a public byte-pair vocabulary, random strings need many, so a run with under
-``efficiency`` characters per token is reported. Known digests (hexadecimal of usual digest lengths), UUIDs,
-plain identifiers (words joined by _ or -, with short numbers) and addresses are left out.
+every run of key characters with letters, without the base spans and UUIDs inside it: natural words need
+few tokens of a public byte-pair vocabulary, random strings need many, so a part of 20 characters or more with under
+``efficiency`` characters per token is reported. Known digests (hexadecimal of usual digest lengths), UUIDs
+and plain identifiers (words of under 20 letters joined by _ or -, with short numbers) are left out.
 
 A null text is empty and has no spans; a text is read whole, however long. Equal rows get equal
 results. An empty table gives an empty result.
@@ -27,8 +27,11 @@ ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]{24,}")
 KINDS = ["assign", "access", "hex", "random"]
 
-RUN = re.compile(r"[A-Za-z0-9+/_=-]{20,512}")
+SHORTEST = 20
+RUN = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
+LONGEST = 512
 LETTERS, DIGITS = re.compile(r"[A-Za-z]"), re.compile(r"[0-9]")
+WORD = re.compile(r"[A-Za-z]{20,}")
 UUID = re.compile(r"(?i)[0-9a-f]{8}(-[0-9a-f]{4}){3}-[0-9a-f]{12}")
 DIGEST = re.compile(r"(?i)(?:[0-9a-f]{32}|[0-9a-f]{40}|[0-9a-f]{56}|[0-9a-f]{64}|[0-9a-f]{96}|[0-9a-f]{128})")
 NAME = re.compile(r"(?:[A-Za-z]*[0-9]{0,4}[_/+=-])*[A-Za-z]*[0-9]{0,4}")
@@ -70,17 +73,39 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return out
 
 
+def _free(start: int, end: int, taken: list[tuple[int, int]]):
+    """What ``taken`` (sorted) leaves of start..end, in parts of ``SHORTEST`` or more."""
+    for a, b in taken:
+        if b <= start:
+            continue
+        if a >= end:
+            break
+        if a - start >= SHORTEST:
+            yield start, a
+        start = b
+    if end - start >= SHORTEST:
+        yield start, end
+
+
 def random_spans(text: str, base: list[tuple[int, int, int]], vocabulary: Vocabulary, efficiency: float = EFFICIENCY):
+    taken = sorted([*((a, b) for a, _, b in base), *(m.span() for m in UUID.finditer(text))])
     for m in RUN.finditer(text):
-        s = m[0]
-        if not (DIGITS.search(s) and LETTERS.search(s)):
-            continue
-        if DIGEST.fullmatch(s) or UUID.search(s) or NAME.fullmatch(s):
-            continue
-        if any(a < m.end() and m.start() < b for a, _, b in base):
-            continue
-        if len(s) < efficiency * vocabulary.tokens(s):
-            yield m.start(), 3, m.end()
+        for lo, hi in _free(m.start(), m.end(), taken):
+            s = text[lo:hi]
+            if not LETTERS.search(s) or DIGEST.fullmatch(s):
+                continue
+            if DIGITS.search(s) and NAME.fullmatch(s) and not WORD.search(s):
+                continue
+            # long parts are cut evenly: the vocabulary's merges take long on one long string
+            n, begin = -(-len(s) // LONGEST), None
+            for i in range(n):
+                a, b = i * len(s) // n, (i + 1) * len(s) // n
+                poor = b - a < efficiency * vocabulary.tokens(s[a:b])
+                if poor and begin is None:
+                    begin = a
+                if begin is not None and (not poor or i == n - 1):
+                    yield lo + begin, 3, lo + (b if poor else a)
+                    begin = None
 
 
 def scan(text: str | None, vocabulary: Vocabulary, efficiency: float = EFFICIENCY) -> tuple[list, list]:
