@@ -11,7 +11,7 @@ chosen by hash; that bound is a parameter and the only sample. Every document is
 
 Nulls: a null text has no words; null labels are left out; of repeated labels of a document the
 lowest grade counts. Without any label the score is 0 and all are kept. Repeated documents get equal
-scores. An empty table gives an empty result.
+scores. A text is scored whole, however long, a few megabytes of texts at a time. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -146,7 +146,7 @@ def train(docs: DataFrame, labels: DataFrame, most_rows: int = MOST_ROWS, text:
     chosen = grades(labels).orderBy(F.xxhash64("doc_id"), "doc_id").limit(most_rows)
 
     def run(batches):
-        for b in batches:
+        for b in (x for whole in batches for x in K.pieces_of(whole, "text")):
             slots, offs = features(b.column("text"))
             yield pa.RecordBatch.from_arrays(
                 [b.column("doc_id"), b.column("grade"), pa.ListArray.from_arrays(pa.array(offs.astype(np.int32)), pa.array(slots))], ["doc_id", "grade", "slots"]
@@ -170,7 +170,7 @@ def classify(docs: DataFrame, model: CumulativeLink, keep_from: float = 0.5, tex
 
     def run(batches):
         m = sent.value
-        for b in batches:
+        for b in (x for whole in batches for x in K.pieces_of(whole, "text")):
             z = np.round(m.score(*features(b.column("text"))), 9)
             expected, tail = m.grade(z)
             yield pa.RecordBatch.from_arrays(

@@ -1,6 +1,8 @@
 """SentencePiece encoding and decoding by suffix-array matching.
 
-A batch's texts are cut at spaces; each distinct part is encoded once. The parts are joined to
+A batch's texts are cut at spaces; each distinct part is encoded once, found again by its hash. Every text is decoded
+again and compared byte by byte: as decoding puts the parts back in place, a hash that stood for two parts shows, and
+the texts that it touched are encoded anew from their own bytes. The parts are joined to
 one text, whose suffixes are sorted. Every piece of the vocabulary is found by binary search
 in the sorted suffixes: its occurrences are one range. Occurrences are edges from start to
 end; sorted by end, they are relaxed: an edge extends the best encoding of what stands before
@@ -225,7 +227,7 @@ class Vocabulary:
         run = np.concatenate([[0], np.cumsum(times)])
         return flat, run[np.searchsorted(end, offs, "right")]
 
-    def learn(self, text: np.ndarray, start: np.ndarray, end: np.ndarray, hashes: np.ndarray, block: int = 1 << 19):
+    def learn(self, text: np.ndarray, start: np.ndarray, end: np.ndarray, hashes: np.ndarray, block: int = 1 << 18):
         """Encode the parts text[start:end] and remember them by ``hashes``."""
         size = end - start + 1
         group = np.cumsum(size) // block
@@ -272,7 +274,7 @@ def _parts(buf: np.ndarray, offs: np.ndarray):
     return text, offs, np.flatnonzero(begin)
 
 
-def encode_column(column, v: Vocabulary, most_known: int = 600_000) -> tuple[np.ndarray, np.ndarray]:
+def encode_column(column, v: Vocabulary, most_known: int = 300_000) -> tuple[np.ndarray, np.ndarray]:
     """Flat ids and offsets for the rows of a string column; the parts of all rows are learned first."""
     if len(v.known) > most_known:
         v.forget()
@@ -280,7 +282,7 @@ def encode_column(column, v: Vocabulary, most_known: int = 600_000) -> tuple[np.
     texts, starts, ends, hashes = [], [], [], []
     base = 0
     fresh_seen = np.zeros(0, np.uint64)
-    for _lo, _hi, buf, offs in K.chunks(column, 1 << 20):
+    for _lo, _hi, buf, offs in K.chunks(column):
         text, offs, start = _parts(buf, offs)
         end = np.concatenate([start[1:], [len(text)]]).astype(np.int64)
         if len(start):
@@ -332,6 +334,56 @@ def decode_ids(flat: np.ndarray, offs: np.ndarray, v: Vocabulary) -> tuple[np.nd
     return np.delete(out, lead), rows - shift
 
 
+def encode_alone(column, v: Vocabulary) -> tuple[np.ndarray, np.ndarray]:
+    """The same from each text's own bytes: nothing is looked up by hash."""
+    flat, sizes = [np.zeros(0, np.int32)], []
+    for _lo, _hi, buf, offs in K.chunks(column):
+        text, offs, start = _parts(buf, offs)
+        end = np.concatenate([start[1:], [len(text)]]).astype(np.int64)
+        if not len(start):
+            sizes.append(np.zeros(len(offs) - 1, np.int64))
+            continue
+        n = end - start + 1
+        cut = np.concatenate([[0], np.cumsum(n)])
+        part = text[np.minimum(K.spread(start, n), len(text) - 1)].copy()
+        part[cut[1:] - 1] = 0xFE
+        ids, at = v.encode_parts(part, cut)
+        flat.append(ids)
+        sizes.append(np.diff(at[np.searchsorted(start, offs)]))
+    sizes = np.concatenate(sizes) if sizes else np.zeros(0, np.int64)
+    return np.concatenate(flat), np.concatenate([[0], np.cumsum(sizes)])
+
+
+def decodes_to(column, flat: np.ndarray, offs: np.ndarray, v: Vocabulary) -> np.ndarray:
+    """Whether each row's ids decode to the bytes of its text."""
+    ok = np.zeros(len(column), bool)
+    for a, z, buf, rows in K.chunks(column):
+        back, cut = decode_ids(flat[offs[a] : offs[z]], offs[a : z + 1] - offs[a], v)
+        n = np.diff(rows)
+        same = np.diff(cut) == n
+        at = np.flatnonzero(same)
+        same[at] = K.same_ranges(back, cut[:-1][at], rows[:-1][at], n[at], other=buf)
+        ok[a:z] = same
+    return ok
+
+
+def encode_checked(column, v: Vocabulary) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Flat ids, offsets, and whether decoding gives back the text, for the rows of a string column."""
+    flat, offs = encode_column(column, v)
+    ok = decodes_to(column, flat, offs, v)
+    if not ok.all():
+        again = np.flatnonzero(~ok)
+        some = column.take(pa.array(again))
+        new, cut = encode_alone(some, v)
+        ok[again] = decodes_to(some, new, cut, v)
+        size = np.diff(offs)
+        start = offs[:-1].copy()
+        start[again] = len(flat) + cut[:-1]
+        size[again] = np.diff(cut)
+        flat, offs = np.concatenate([flat, new])[K.spread(start, size)], np.concatenate([[0], np.cumsum(size)])
+    return flat, offs, ok
+
+
 def encode_texts(docs: DataFrame, text: str = "text", model: str | None = None, into: str = "ids") -> DataFrame:
     """``docs`` with ``into`` (array<int>), n_tokens, and round_trip: decoding the ids gives the text."""
     names = [c for c in docs.columns if c not in (into, "n_tokens", "round_trip")]
@@ -339,25 +391,16 @@ def encode_texts(docs: DataFrame, text: str = "text", model: str | None = None,
 
     def run(batches):
         v = vocabulary(model)
-        for whole in batches:
-            for lo in range(0, whole.num_rows, 2048):
-                b = whole.slice(lo, 2048)
-                column = b.column(b.schema.get_field_index(text))
-                flat, offs = encode_column(column, v)
-                ok = np.zeros(b.num_rows, bool)
-                for a, z, buf, rows in K.chunks(column, 1 << 20):
-                    back, cut = decode_ids(flat[offs[a] : offs[z]], offs[a : z + 1] - offs[a], v)
-                    same_size = np.diff(cut) == np.diff(rows)
-                    if same_size.all():
-                        ok[a:z] = K.per_row(back != buf, rows) == 0
-                    else:
-                        for i in range(z - a):
-                            ok[a + i] = np.array_equal(back[cut[i] : cut[i + 1]], buf[rows[i] : rows[i + 1]])
-                ids = pa.ListArray.from_arrays(pa.array(offs.astype(np.int32)), pa.array(flat))
-                yield pa.RecordBatch.from_arrays(
-                    [*[b.column(b.schema.get_field_index(c)) for c in names], ids, pa.array(np.diff(offs)), pa.array(ok)], [*names, into, "n_tokens", "round_trip"]
-                )
-        v.forget()  # a worker outlives its task; what it has learned would stay in memory
+        try:
+            for whole in batches:
+                for b in K.pieces_of(whole, text, 1 << 20):
+                    flat, offs, ok = encode_checked(b.column(b.schema.get_field_index(text)), v)
+                    ids = pa.ListArray.from_arrays(pa.array(offs.astype(np.int32)), pa.array(flat))
+                    yield pa.RecordBatch.from_arrays(
+                        [*[b.column(b.schema.get_field_index(c)) for c in names], ids, pa.array(np.diff(offs)), pa.array(ok)], [*names, into, "n_tokens", "round_trip"]
+                    )
+        finally:
+            v.forget()  # a worker outlives its task; what it has learned would stay in memory
 
     return docs.select(*names).mapInArrow(run, schema)
 
