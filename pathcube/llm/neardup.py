@@ -1,15 +1,20 @@
 """MinHash near-duplicates by a multi-index Hamming join.
 
-1. Texts become sets of ``width``-word shingles. Documents with equal sets (a 128-bit sum
-   over the set, and its size) are one class, so copies never meet each other again.
+1. Texts become sets of ``width``-word shingles. Documents with equal sets (two independent 64-bit sums over the
+   set, and its size) are one class, so copies never meet each other again. Inside a text and inside a block,
+   words and shingles are told apart by their bytes, never by a hash alone.
 2. Each class has a signature of ``CHUNKS`` x ``PER_CHUNK`` minima of ``BITS`` bits. The signature
    distance of two classes is the number of values that differ. If it is at most
    ``CHUNKS * (ERRORS + 1) - 1``, some chunk has at most ``ERRORS`` differences (pigeonhole), so
    indexing every chunk once for each choice of ``ERRORS`` values left out finds the pair.
 3. Rows of one index key are compared by signature in blocks. Out come not pairs but a
    spanning forest of the pairs that are near enough, whose components bound where links can be.
-4. In each such component, split in blocks of ``BLOCK`` classes when large, full shingle sets are
-   compared, skipping pairs that are connected already; the links that join something are kept.
+4. In each such component full shingle sets are compared; the links that join something are kept. Two sets are
+   compared only if they share one of their rarest shingles (those without which ``share`` cannot be reached)
+   and are not connected yet. A component of over ``BLOCK`` classes is cut in blocks, in three rounds: inside blocks;
+   between the first members of the groups found; and, where a component still has several groups, the blocks of all
+   its classes against those outside its largest group. Near copies of one text end after the second round, so work grows with
+   their number, not with its square.
 5. Components of those links are the answer.
 
 A key with over ``HOT`` rows is not compared at once: its rows are keyed again by a second
@@ -43,32 +48,52 @@ MULTIPLY = _rows.integers(0, 2**63, VALUES, dtype=np.uint64) * np.uint64(2) + np
 ADD = _rows.integers(0, 2**63, VALUES, dtype=np.uint64)
 
 
-def shingle_sets(column, width: int, lower: bool = True):
-    """For each row its sorted distinct shingle hashes: (values, offsets) over the whole column."""
+def shingle_sets(column, width: int, lower: bool = True, limit: int = K.LIMIT):
+    """For each row its distinct shingles: (hashes, offsets) over the whole column, sorted; exact inside a text."""
     values, sizes = [np.zeros(0, np.uint64)], []
-    for lo, hi, buf, offs in K.chunks(column):
-        k = hi - lo
-        buf = K.LOWER[buf] if lower else buf
-        ws, we, row = K.words(buf, offs)
-        h = K.range_hash(K.prefix_hash(buf), ws, we)
-        count = np.bincount(row, minlength=k)
-        sh, at = K.windows(h, row, width)
-        own = row[at] if len(at) else np.zeros(0, np.int64)
-        first = np.concatenate([[0], np.cumsum(count)])
-        short = np.flatnonzero((count > 0) & (count < width))
-        if len(short):
-            whole = np.array([_sequence(h[first[i] : first[i + 1]]) for i in short], np.uint64)
-            sh, own = np.concatenate([sh, whole]), np.concatenate([own, short])
-        order = np.lexsort((sh, own))
-        sh, own = sh[order], own[order]
-        keep = np.ones(len(sh), bool)
-        keep[1:] = (sh[1:] != sh[:-1]) | (own[1:] != own[:-1])
-        values.append(sh[keep])
-        sizes.append(np.bincount(own[keep], minlength=k))
+    for lo, hi, buf, offs in K.chunks(column, limit):
+        own, token, h = _shingles(K.LOWER[buf] if lower else buf, offs, width)
+        order = np.lexsort((token, h, own))
+        own, token, h = own[order], token[order], h[order]
+        keep = np.ones(len(own), bool)
+        keep[1:] = (token[1:] != token[:-1]) | (own[1:] != own[:-1])
+        values.append(h[keep])
+        sizes.append(np.bincount(own[keep], minlength=hi - lo))
     sizes = np.concatenate(sizes) if sizes else np.zeros(0, np.int64)
     return np.concatenate(values), np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64)
 
 
+def _shingles(buf: np.ndarray, offs: np.ndarray, width: int):
+    """Row, number (equal exactly where the words are) and hash of every shingle of a chunk; short texts are one shingle."""
+    ws, we, row = K.words(buf, offs)
+    prefix = K.prefix_hash(buf)
+    h = K.range_hash(prefix, ws, we)
+    ids = K.range_ids(buf, ws, we, h)
+    sh, at = K.windows(h, row, width)
+    token = K.window_ids(ids, at, width, sh) if len(at) else np.zeros(0, np.int64)
+    own = row[at] if len(at) else np.zeros(0, np.int64)
+    count = np.bincount(row, minlength=len(offs) - 1)
+    first = np.concatenate([[0], np.cumsum(count)])
+    short = np.flatnonzero((count > 0) & (count < width))
+    if len(short):
+        known: dict[bytes, int] = {}
+        base = int(token.max()) + 1 if len(token) else 0
+        numbers = np.array([known.setdefault(ids[first[i] : first[i + 1]].tobytes(), base + len(known)) for i in short], np.int64)
+        whole = np.array([_sequence(h[first[i] : first[i + 1]]) for i in short], np.uint64)
+        own, token, sh = np.concatenate([own, short]), np.concatenate([token, numbers]), np.concatenate([sh, whole])
+    return own, token, sh
+
+
+def exact_sets(column, width: int):
+    """(numbers, offsets): the distinct shingles of each row of a bounded column, equal between rows exactly where the words are."""
+    for _, hi, buf, offs in K.chunks(column, 1 << 62):
+        own, token, _ = _shingles(K.LOWER[buf], offs, width)
+        top = int(token.max(initial=0)) + 1
+        both = np.unique(own * top + token)
+        return both % top, np.searchsorted(both // top, np.arange(hi + 1))
+    return np.zeros(0, np.int64), np.zeros(1, np.int64)
+
+
 def _sequence(h: np.ndarray) -> np.uint64:
     acc = np.array([len(h)], np.uint64)
     for i in range(len(h)):
@@ -96,7 +121,7 @@ def describe(docs: DataFrame, width: int, text: str, key: str) -> DataFrame:
     """key, n_shingles, two halves of the set's fingerprint, sig (binary) of every document."""
 
     def run(batches):
-        for b in batches:
+        for b in (x for whole in batches for x in K.pieces_of(whole, "text")):
             values, offs = shingle_sets(b.column("text"), width)
             n = np.diff(offs)
             s1 = K.per_row_u64(K.mix64(values), offs)
@@ -141,8 +166,8 @@ def index_keys(sig: np.ndarray, errors: int, chunks=range(CHUNKS)) -> np.ndarray
 
 def _key_rows(batches):
     for b in batches:
-        for lo in range(0, b.num_rows, 4096):
-            part = b.slice(lo, 4096)
+        for lo in range(0, b.num_rows, 1024):
+            part = b.slice(lo, 1024)
             sig = _sigs(part.column("sig"))
             keys = index_keys(sig, ERRORS)
             times = keys.shape[1]
@@ -279,11 +304,12 @@ def _links(width: int, share: int):
     def run(batches):
         out: list[tuple[int, int]] = []
         for table in K.runs(batches, ["root", "i", "j"]):
-            rep = table.column("rep").to_numpy()
-            sets = shingle_sets(table.column("text"), width)
-            i, j = table.column("i")[0].as_py(), table.column("j")[0].as_py()
-            block = table.column("block").to_numpy()
-            out += link_sets(rep, *sets, share, block if i != j else None)
+            if table.num_rows < 2:
+                continue
+            table = table.combine_chunks()
+            rep, part = table.column("rep").to_numpy(), table.column("part").to_numpy()
+            found = link_sets(*exact_sets(table.column("text"), width), share, part)
+            out += [(int(rep[x]), int(rep[y])) for x, y in found]
         if out:
             a, b = zip(*out, strict=True)
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
@@ -291,59 +317,114 @@ def _links(width: int, share: int):
     return run
 
 
-def link_sets(rep, values, offs, share: int, block=None) -> list[tuple[int, int]]:
-    """Links (100 * intersection >= share * union) that join something not joined yet.
+def link_sets(token, offs, share: int, part, step: int = 64) -> list[tuple[int, int]]:
+    """Links (100 * intersection >= share * union) that join something not joined yet, between rows of different ``part``; part < 0: of any.
 
-    All sets are turned over once: the class ids of every shingle, then for each class the
-    counts of shingles it has in common with all before it.
+    Tokens are ranked from rare to frequent. Of a set of n only the first n - ceil(share n / 100) + 1 are posted: two
+    sets that link share one of those. Candidates that are connected already are left out again after every ``step`` comparisons.
     """
-    n = len(rep)
-    if n < 2:
-        return []
+    n = len(offs) - 1
     size = np.diff(offs)
-    owner = np.repeat(np.arange(n), size)
-    _, token = np.unique(values, return_inverse=True)
-    order = np.argsort(token, kind="stable")
-    posted = owner[order]
-    start = np.searchsorted(token[order], np.arange(token.max() + 2)) if len(token) else np.zeros(1, np.int64)
-    forest, out = Forest(n), []
+    if n < 2 or not len(token):
+        return []
+    _, token, times = np.unique(token, return_inverse=True, return_counts=True)
+    rank = np.empty(len(times), np.int64)
+    rank[np.argsort(times, kind="stable")] = np.arange(len(times))
+    own = np.repeat(np.arange(n), size)
+    token = rank[token]
+    token = token[np.lexsort((token, own))]
+    posted = size - -(-share * size // 100) + 1
+    head = np.arange(len(token)) - offs[own] < posted[own]
+    order = np.argsort(token[head], kind="stable")
+    post_row, post_token = own[head][order], token[head][order]
+    begin = np.searchsorted(post_token, np.arange(len(times) + 1))
+    root = np.arange(n)
+    mark = np.zeros(len(times), bool)
+    out = []
     for x in range(1, n):
         mine = token[offs[x] : offs[x + 1]]
+        lead = mine[: posted[x]]
         if not len(mine):
             continue
-        lo, length = start[mine], start[mine + 1] - start[mine]
-        at = np.repeat(lo - np.concatenate([[0], np.cumsum(length)[:-1]]), length) + np.arange(length.sum())
-        both = np.bincount(posted[at], minlength=n)[:x]
-        hit = np.flatnonzero(100 * both >= share * (size[:x] + size[x] - both))
-        if block is not None:
-            hit = hit[block[hit] != block[x]]
-        for y in hit.tolist():
-            if forest.join(x, y):
-                out.append((int(rep[x]), int(rep[y])))
+        near = post_row[K.spread(begin[lead], begin[lead + 1] - begin[lead])]
+        near = near[(near < x) & (root[near] != root[x])]
+        if part[x] >= 0:
+            near = near[part[near] != part[x]]
+        near = np.unique(near)
+        near = near[(100 * np.minimum(size[near], size[x]) >= share * np.maximum(size[near], size[x]))]
+        if not len(near):
+            continue
+        mark[mine] = True
+        while len(near):
+            some, near = near[:step], near[step:]
+            cut = np.concatenate([[0], np.cumsum(size[some])])
+            both = np.add.reduceat(mark[token[K.spread(offs[some], size[some])]].astype(np.int64), cut[:-1])
+            for y in some[100 * both >= share * (size[some] + size[x] - both)].tolist():
+                if root[y] != root[x]:
+                    root[root == max(root[x], root[y])] = min(root[x], root[y])
+                    out.append((x, y))
+            near = near[root[near] != root[x]]
+        mark[mine] = False
     return out
 
 
+def _dealt(docs: DataFrame, placed: DataFrame, width: int, share: int) -> DataFrame:
+    """Links (a, b) inside the groups (root, i, j) of ``placed`` (node, root, i, j, part). Always by shuffle: what is placed grows with the input."""
+    texts = docs.join(placed.hint("merge"), "node").select("root", "i", "j", F.col("node").alias("rep"), "part", "text")
+    dealt = texts.repartition("root", "i", "j").sortWithinPartitions("root", "i", "j", "rep")
+    return materialise(dealt.mapInArrow(_links(width, share), "a long, b long"), "links")
+
+
+def confirm(docs: DataFrame, wide: DataFrame, width: int, share: int, block: int, words: int = 1 << 20) -> DataFrame:
+    """Links (a, b), enough for the components of all links. ``docs``: node, text. ``wide``: node, root, n_shingles of every proposed class."""
+    whole = F.lit(-1)
+    sizes = wide.groupBy("root").agg(F.count(F.lit(1)).alias("n"), F.sum("n_shingles").alias("w"))
+    sizes = materialise(sizes.select("root", F.greatest(F.ceil(F.col("n") / block), F.ceil(F.col("w") / words)).cast("int").alias("blocks")), "wide")
+    placed = wide.join(sizes, "root").withColumn("at", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
+    links = _dealt(docs, placed.select("node", "root", F.col("at").alias("i"), F.col("at").alias("j"), whole.alias("part")), width, share)
+    large = sizes.where("blocks > 1")
+    if not large.head(1):
+        return links
+    # groups so far, in the components that were cut; a class without a link is a group of its own
+    rows = materialise(placed.join(large.select("root"), "root", "left_semi"), "large")
+    for again in (False, True):
+        found = components(links).select("node", F.col("root").alias("own"))
+        grouped = materialise(rows.join(found, "node", "left").withColumn("own", F.coalesce("own", "node")), "grouped")
+        if again:
+            break
+        firsts = grouped.where("node = own")
+        several = firsts.groupBy("root").agg(F.count(F.lit(1)).alias("m")).where("m > 1")
+        cut = firsts.join(several, "root").withColumn("k", F.pmod(F.xxhash64("node"), F.ceil(F.col("m") / block)).cast("int"))
+        links = links.unionByName(_dealt(docs, cut.select("node", "root", F.col("k").alias("i"), F.col("k").alias("j"), whole.alias("part")), width, share))
+    groups = grouped.groupBy("root", "own").agg(F.count(F.lit(1)).alias("m"), F.sum("n_shingles").alias("w"))
+    shape = groups.groupBy("root").agg(F.max(F.struct("m", F.col("own").alias("main"))).alias("top"), F.sum("m").alias("all"), F.sum("w").alias("all_w"), F.count(F.lit(1)).alias("groups"))
+    half = max(1, block // 2)
+    shape = materialise(
+        shape.where("groups > 1").select(
+            "root", F.col("top.main").alias("main"), F.greatest(F.ceil(F.col("all") / half), F.ceil(2 * F.col("all_w") / words)).cast("int").alias("rows"),
+            F.greatest(F.ceil((F.col("all") - F.col("top.m")) / half), F.lit(1)).cast("int").alias("others"),
+        ),
+        "shape",
+    )
+    if not shape.head(1):
+        return links
+    left = grouped.join(shape, "root").withColumns({"at": F.pmod(F.xxhash64("node"), F.col("rows")).cast("int"), "to": F.pmod(F.xxhash64("node", F.lit(1)), F.col("others")).cast("int")})
+    span = lambda n: F.sequence(F.lit(0), F.col(n) - 1)
+    every = left.select("node", "root", "own", F.col("at").alias("i"), F.explode(span("others")).alias("j"))
+    few = left.where("own != main").select("node", "root", "own", F.explode(span("rows")).alias("i"), F.col("to").alias("j"))
+    pairs = every.unionByName(few).distinct().select("node", "root", "i", "j", F.col("own").alias("part"))
+    return links.unionByName(_dealt(docs, pairs, width, share))
+
+
 def near_duplicates(docs: DataFrame, width: int = 5, share: int = 80, text: str = "text", key: str = "doc_id") -> DataFrame:
     """doc_id, n_shingles, component_id, kept of every document."""
     described = materialise(describe(docs, width, text, key), "shingles")
     classes = described.where("n_shingles > 0 and doc_id is not null").groupBy("s1", "s2", "n_shingles").agg(F.min("doc_id").alias("rep"), F.min("sig").alias("sig"))
     classes = materialise(classes, "classes")
-    wide = components(candidate_edges(classes))
+    wide = components(candidate_edges(classes)).join(classes.select(F.col("rep").alias("node"), "n_shingles"), "node")
     wide = materialise(wide, "groups")
-    many = wide.groupBy("root").agg(F.count(F.lit(1)).alias("n")).select("root", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks"))
-    placed = wide.join(many, "root").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
-    # always by shuffle: what is placed grows with the input
-    texts = docs.select(F.col(key).cast("long").alias("node"), F.col(text).alias("text")).join(placed.hint("merge"), "node")
-    pairs = texts.select(
-        "root",
-        F.col("node").alias("rep"),
-        "block",
-        "text",
-        F.explode(F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda o: F.struct(F.least("block", o).alias("i"), F.greatest("block", o).alias("j")))).alias("p"),
-    ).select("root", "rep", "block", "text", "p.i", "p.j")
-    dealt = pairs.repartition("root", "i", "j").sortWithinPartitions("root", "i", "j")
-    links = dealt.mapInArrow(_links(width, share), "a long, b long")
-    found = components(links)
+    texts = docs.select(F.col(key).cast("long").alias("node"), F.col(text).alias("text"))
+    found = components(confirm(texts, wide, width, share, BLOCK))
     joined = (
         described.join(classes.select("s1", "s2", "n_shingles", "rep"), ["s1", "s2", "n_shingles"], "left")
         .withColumn("rep", F.when(F.col("doc_id").isNotNull(), F.col("rep")))
@@ -353,6 +434,24 @@ def near_duplicates(docs: DataFrame, width: int = 5, share: int = 80, text: str
     return joined.select("doc_id", "n_shingles", "component_id", (F.col("doc_id").eqNullSafe(F.col("component_id"))).alias("kept"))
 
 
+def keep_one(docs: DataFrame, width: int = 5, share: int = 80, text: str = "text", key: str = "doc_id") -> DataFrame:
+    """``docs`` with one row of each group of near-duplicates: the one of the smallest ``key``.
+
+    Rows whose key is null or repeated are documents of their own, told apart by a row number, and come after all others:
+    of rows that share a key but not their text none is lost, and copies without a key go like any others.
+    """
+    odd = docs.groupBy(F.col(key).alias("__odd")).agg(F.count(F.lit(1)).alias("n")).where("n > 1 or __odd is null").select("__odd")
+    odd = materialise(odd, "odd")
+    if odd.head(1):
+        shared = docs[key].eqNullSafe(F.col("__odd"))
+        marked = docs.join(odd, shared, "left_semi").withColumn("__row", F.lit(2**62) + F.monotonically_increasing_id())
+        keyed = docs.join(odd, shared, "left_anti").withColumn("__row", F.col(key).cast("long")).unionByName(materialise(marked, "marked"))
+    else:
+        keyed = docs.withColumn("__row", F.col(key).cast("long"))
+    kept = near_duplicates(keyed, width, share, text, "__row").where("kept").select(F.col("doc_id").alias("__row"))
+    return keyed.join(kept.hint("merge"), "__row", "left_semi").select(*[F.col(f"`{c}`") for c in docs.columns])
+
+
 def neardup_report(docs: DataFrame) -> DataFrame:
     """Four-word shingles and 80 of 100, as the contract of op10 fixes."""
     return near_duplicates(docs, width=4, share=80)
