@@ -21,6 +21,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from pathcube.llm import textkit as K
+
 #: Fixed by the scan's contract.
 ASSIGN = re.compile(r"""(?ai:(password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""")
 ACCESS = re.compile(r"AKIA[A-Z0-9]+")
@@ -41,7 +43,7 @@ EFFICIENCY = 2.2
 class Vocabulary:
     """Tokens per string under a tiktoken vocabulary file; the last strings are remembered."""
 
-    def __init__(self, path: str | None = None, remembered: int = 50_000):
+    def __init__(self, path: str | None = None, remembered: int = 20_000):
         from pathcube import _tokenizer_assets
         import tiktoken
 
@@ -61,6 +63,16 @@ class Vocabulary:
         return n
 
 
+_loaded: dict[str | None, Vocabulary] = {}
+
+
+def vocabulary_at(path: str | None = None) -> Vocabulary:
+    """One vocabulary a worker, whatever tasks it runs."""
+    if path not in _loaded:
+        _loaded[path] = Vocabulary(path)
+    return _loaded[path]
+
+
 def base_spans(text: str) -> list[tuple[int, int, int]]:
     """(start, kind, end) of the fixed rules; a match that is too short uses up its characters."""
     out = []
@@ -73,39 +85,45 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return out
 
 
-def _free(start: int, end: int, taken: list[tuple[int, int]]):
-    """What ``taken`` (sorted) leaves of start..end, in parts of ``SHORTEST`` or more."""
-    for a, b in taken:
-        if b <= start:
-            continue
-        if a >= end:
-            break
-        if a - start >= SHORTEST:
-            yield start, a
-        start = b
-    if end - start >= SHORTEST:
-        yield start, end
+def _free(runs, taken: list[tuple[int, int]]):
+    """What ``taken`` (sorted) leaves of each of ``runs`` (start, end; ascending), in parts of ``SHORTEST`` or more; both are walked once."""
+    k = 0
+    for start, end in runs:
+        while k < len(taken) and taken[k][0] < end:
+            a, b = taken[k]
+            if a - start >= SHORTEST:
+                yield start, a
+            start = max(start, b)
+            if b > end:  # it may reach into the next run
+                break
+            k += 1
+        if end - start >= SHORTEST:
+            yield start, end
 
 
 def random_spans(text: str, base: list[tuple[int, int, int]], vocabulary: Vocabulary, efficiency: float = EFFICIENCY):
-    taken = sorted([*((a, b) for a, _, b in base), *(m.span() for m in UUID.finditer(text))])
-    for m in RUN.finditer(text):
-        for lo, hi in _free(m.start(), m.end(), taken):
-            s = text[lo:hi]
-            if not LETTERS.search(s) or DIGEST.fullmatch(s):
-                continue
-            if DIGITS.search(s) and NAME.fullmatch(s) and not WORD.search(s):
-                continue
-            # long parts are cut evenly: the vocabulary's merges take long on one long string
-            n, begin = -(-len(s) // LONGEST), None
-            for i in range(n):
-                a, b = i * len(s) // n, (i + 1) * len(s) // n
-                poor = b - a < efficiency * vocabulary.tokens(s[a:b])
-                if poor and begin is None:
-                    begin = a
-                if begin is not None and (not poor or i == n - 1):
-                    yield lo + begin, 3, lo + (b if poor else a)
-                    begin = None
+    taken: list[tuple[int, int]] = []
+    for a, b in sorted([*((a, b) for a, _, b in base), *(m.span() for m in UUID.finditer(text))]):
+        if taken and a <= taken[-1][1]:
+            taken[-1] = (taken[-1][0], max(b, taken[-1][1]))
+        else:
+            taken.append((a, b))
+    for lo, hi in _free((m.span() for m in RUN.finditer(text)), taken):
+        s = text[lo:hi]
+        if not LETTERS.search(s) or DIGEST.fullmatch(s):
+            continue
+        if DIGITS.search(s) and NAME.fullmatch(s) and not WORD.search(s):
+            continue
+        # long parts are cut evenly: the vocabulary's merges take long on one long string
+        n, begin = -(-len(s) // LONGEST), None
+        for i in range(n):
+            a, b = i * len(s) // n, (i + 1) * len(s) // n
+            poor = b - a < efficiency * vocabulary.tokens(s[a:b])
+            if poor and begin is None:
+                begin = a
+            if begin is not None and (not poor or i == n - 1):
+                yield lo + begin, 3, lo + (b if poor else a)
+                begin = None
 
 
 def scan(text: str | None, vocabulary: Vocabulary, efficiency: float = EFFICIENCY) -> tuple[list, list]:
@@ -120,11 +138,11 @@ def _joined(spans) -> str:
 
 
 def scan_documents(docs: DataFrame, text: str = "text", vocabulary: str | None = None, efficiency: float = EFFICIENCY) -> DataFrame:
-    """doc_id and spans array<struct<start, kind, end>>, base first in ``kind`` order at equal starts."""
+    """doc_id, counts and digest of the base spans, and all spans as one string of kind:start:end, base first in ``kind`` order at equal starts."""
 
     def run(batches):
-        v = Vocabulary(vocabulary)
-        for b in batches:
+        v = vocabulary_at(vocabulary)
+        for b in (x for whole in batches for x in K.pieces_of(whole, "text")):
             counts, digests, spans = [[], [], []], [], []
             for t in b.column("text").to_pylist():
                 base, found = scan(t, v, efficiency)
@@ -159,8 +177,8 @@ def redact(docs: DataFrame, text: str = "text", mark: str = "[secret]", vocabula
         return "".join([*out, t[at:]])
 
     def run(batches):
-        v = Vocabulary(vocabulary)
-        for b in batches:
+        v = vocabulary_at(vocabulary)
+        for b in (x for whole in batches for x in K.pieces_of(whole, text)):
             i = b.schema.get_field_index(text)
             new = pa.array([clean(t, v) for t in b.column(i).to_pylist()], b.schema.field(i).type)
             yield b.set_column(i, b.schema.field(i), new)
