@@ -39,9 +39,9 @@ def unescape_role(c: Column) -> Column:
 
 
 def format_conversations(turns: DataFrame) -> DataFrame:
-    """conv_id, segments array<struct<s, loss>>, formatted (their concatenation).
+    """conv_id, formatted, loss array<struct<start, length>>: the spans of ``formatted`` to learn from, in code points from 0.
 
-    ``loss`` marks the segments to learn from: the escaped text of every assistant turn.
+    They hold the escaped text of every assistant turn, and nothing else.
     """
     row = F.struct(
         F.col("turn"),
@@ -64,10 +64,26 @@ def format_conversations(turns: DataFrame) -> DataFrame:
     return (
         grouped.withColumn("segments", F.flatten(F.transform("t", pieces)))
         .withColumn("formatted", F.array_join(F.transform("segments", lambda g: g["s"]), ""))
-        .select("conv_id", "segments", "formatted")
+        .withColumn("loss", F.aggregate("segments", F.expr(f"named_struct('at', 0, 'spans', cast(array() as {SPANS}))"), _passed)["spans"])
+        .select("conv_id", "formatted", "loss")
     )
 
 
+SPANS = "array<struct<start:int,length:int>>"
+
+
+def _passed(seen: Column, g: Column) -> Column:
+    """Where the next segment starts, and the spans so far."""
+    span = F.struct(seen["at"].alias("start"), F.length(g["s"]).alias("length"))
+    spans = F.when(g["loss"], F.concat(seen["spans"], F.array(span))).otherwise(seen["spans"])
+    return F.struct((seen["at"] + F.length(g["s"])).alias("at"), spans.alias("spans"))
+
+
+def learned_text(formatted: Column, loss: Column) -> Column:
+    """What the spans cut out of a formatted conversation, unescaped, nothing between."""
+    return F.array_join(F.transform(loss, lambda x: unescape(F.substring(formatted, x["start"] + 1, x["length"]))), "")
+
+
 def read_turns(formatted: Column) -> Column:
     """array<struct<role, text>> read back from a formatted conversation."""
     blocks = F.filter(F.split(formatted, CLOSE), lambda b: b != "")
@@ -94,7 +110,7 @@ def chat_report(conversations: DataFrame) -> DataFrame:
     rows = conversations.select(F.col("conv_id").cast("long"), F.col("turn").cast("long"), "role", "text").unionByName(extra)
     out = format_conversations(rows).withColumn("back", read_turns(F.col("formatted")))
     spoken = F.array_join(F.transform("back", lambda x: F.concat(x["role"], F.lit("\n"), x["text"], F.lit("\n"))), "")
-    learned = F.array_join(F.transform(F.filter("segments", lambda g: g["loss"]), lambda g: unescape(g["s"])), "")
+    learned = learned_text(F.col("formatted"), F.col("loss"))
     return out.select(
         "conv_id",
         F.size("back").cast("long").alias("n_turns"),
