@@ -11,7 +11,7 @@ Python integers where a bound on the sums says that 64 bits might not do.
 
 Vectors that are null, or hold a null or non-finite component, and rows without an id take no
 part. Vectors of other lengths count as padded with zeros. Ties go to the smaller id. Rows that
-share a query's id are its own and no candidates. An empty table gives none.
+share a query's id are its own and no candidates; the smallest of their vectors asks. An empty table gives none.
 """
 
 from __future__ import annotations
@@ -121,7 +121,8 @@ def top_k(vectors: DataFrame, asking, k: int = TOP, group: int = 16_384, block:
     at most, and searched in one pass over the candidates; more queries take more passes.
     """
     spark = vectors.sparkSession
-    asked = vectors.where(asking)
+    # rows that share an id ask once, with the first of their vectors in order
+    asked = vectors.where(asking).groupBy("vec_id").agg(F.min("q").alias("q"))
     out, last = None, None
     while True:
         rest = asked if last is None else asked.where(F.col("vec_id") > last)
@@ -129,14 +130,9 @@ def top_k(vectors: DataFrame, asking, k: int = TOP, group: int = 16_384, block:
         if not rows.num_rows:
             break
         ids = rows.column("vec_id").to_numpy()
-        full = len(ids) == group
-        if full:  # equal ids stay together
-            last = int(ids[-1])
-            rows = asked.where((F.col("vec_id") >= int(ids[0])) & (F.col("vec_id") <= last)).orderBy("vec_id").toArrow()
-            ids = rows.column("vec_id").to_numpy()
-        ids, first = np.unique(ids, return_index=True)  # rows that share an id ask once, with the first vector
+        full, last = len(ids) == group, int(ids[-1])
         matrix, _ = _matrix(rows.column("q"))
-        sent = spark.sparkContext.broadcast((ids, matrix[first]))
+        sent = spark.sparkContext.broadcast((ids, matrix))
         found = vectors.mapInArrow(_search(sent, k, block), "query_id long, vec_id long, score long")
         out = found if out is None else out.unionByName(found)
         if not full:
