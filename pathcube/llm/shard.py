@@ -22,6 +22,45 @@ from pyspark.sql import functions as F
 LAW = "rows"
 
 
+def _stirling(n: int) -> float:
+    """log n! without Stirling's leading terms, to full precision at every size."""
+    if n < 16:
+        return math.lgamma(n + 1) - (n + 0.5) * math.log(n) + n - 0.5 * math.log(2 * math.pi) if n else 0.0
+    x = 1 / (n * n)
+    return (1 / 12 - (1 / 360 - (1 / 1260 - (1 / 1680 - x / 1188) * x) * x) * x) / n
+
+
+def _deviance(x: float, m: float) -> float:
+    """x log(x / m) + m - x without cancellation where x and m are close."""
+    if abs(x - m) >= 0.1 * (x + m):
+        return x * math.log(x / m) + m - x
+    v = (x - m) / (x + m)
+    out, term, j = (x - m) * v, 2 * x * v, 1
+    while True:
+        term *= v * v
+        nxt = out + term / (2 * j + 1)
+        if nxt == out:
+            return out
+        out, j = nxt, j + 1
+
+
+def _binomial(x: int, n: int, p: float) -> float:
+    """Probability of x of n by the saddle-point expansion; its error does not grow with n."""
+    q = 1 - p
+    if x == 0:
+        return math.exp(n * math.log1p(-p))
+    if x == n:
+        return math.exp(n * math.log(p))
+    c = _stirling(n) - _stirling(x) - _stirling(n - x) - _deviance(x, n * p) - _deviance(n - x, n * q)
+    return math.exp(c) * math.sqrt(n / (2 * math.pi * x * (n - x)))
+
+
+def hypergeometric(x: int, good: int, bad: int, n: int) -> float:
+    """Probability of x good ones among n drawn, 0 < n < good + bad, as a quotient of binomials."""
+    p = n / (good + bad)
+    return _binomial(x, good, p) * _binomial(n - x, bad, p) / _binomial(n, good + bad, p)
+
+
 def draw_hypergeometric(rng: random.Random, good: int, bad: int, n: int) -> int:
     """Number of good ones among ``n`` drawn without replacement; inversion outward from the mode."""
     low, high = max(0, n - bad), min(n, good)
@@ -29,11 +68,7 @@ def draw_hypergeometric(rng: random.Random, good: int, bad: int, n: int) -> int:
         return low
     total = good + bad
     mode = min(high, max(low, ((n + 1) * (good + 1)) // (total + 2)))
-
-    def choose(a: int, b: int) -> float:
-        return math.lgamma(a + 1) - math.lgamma(b + 1) - math.lgamma(a - b + 1)
-
-    at_mode = math.exp(choose(good, mode) + choose(bad, n - mode) - choose(total, n))
+    at_mode = hypergeometric(mode, good, bad, n)
     u = rng.random() - at_mode
     up = down = mode
     p_up = p_down = at_mode
@@ -71,14 +106,19 @@ def communication_matrix(part_rows: list[int], shard_rows: list[int], seed: int)
 
 
 def shard_uniformly(
-    df: DataFrame, keys: list[Column], n_shards: int = 16, seed: int = 20, parts: int = 256, buckets: int = 256
+    df: DataFrame, keys: list[Column], n_shards: int = 16, seed: int = 20, parts: int = 256, rows: int = 1 << 22
 ) -> DataFrame:
     """``df`` with ``shard`` (0 to n_shards - 1) and ``slot`` (0, 1, ... in each shard).
 
-    ``keys`` identify a row; equal keys may trade places. The matrix has parts x n_shards
-    entries and the slot offsets n_shards x buckets, whatever the input, so both are broadcast.
+    ``keys`` identify a row; equal keys may trade places. There are ``parts`` source parts, doubled until none
+    holds over about ``rows`` rows, and a shard is permuted in pieces of that size at most. The matrix has parts x n_shards
+    entries and the slot offsets n_shards x pieces: 3 MB for 10**11 rows, which is broadcast.
     """
     spark = df.sparkSession
+    n_rows = df.count()
+    while parts * rows < n_rows:
+        parts *= 2
+    buckets = max(parts // n_shards, 16)
     row = F.struct(*[k.alias(f"k{i}") for i, k in enumerate(keys)])
     marked = df.withColumns(
         {
@@ -107,7 +147,7 @@ def shard_uniformly(
         marked.withColumn("__rank", F.row_number().over(in_part))
         .join(F.broadcast(cuts), "__part")
         .withColumn("shard", F.size(F.filter("__ends", lambda e: e < F.col("__rank"))))
-        .withColumn("__bucket", F.shiftrightunsigned("__second", 40) % buckets)
+        .withColumn("__bucket", F.pmod(F.shiftrightunsigned("__second", 20), F.lit(buckets)))
         .drop("__part", "__first", "__rank", "__ends")
     )
     offsets = (
