@@ -3,8 +3,9 @@
 Every source is a flow whose documents stand in a random, repeatable order, queued
 ``epochs`` times. A document's virtual finish time is the flow's words up to and with it,
 divided by the flow's target. All flows are merged by finish time and the stream is cut
-where the budget is reached. A cut point, not a list of rows, is what crosses the cluster:
-bucket sums find the bucket that holds it, and that bucket alone is sorted.
+where the budget is reached. A cut point, not a list of rows, is what crosses the cluster: sums over
+``GRAIN`` ranges of finish times find the range that holds it, which is divided again until few copies or
+one finish time are left; only those are sorted.
 
 Nulls: a null text has size 0; null sources form one source, the last. Empty texts are
 taken or not with size 0. Equal rows share one place in the order. An empty table gives none.
@@ -21,6 +22,8 @@ from pathcube.llm.store import materialise
 WEIGHTS = (3.0, 1.0, 2.0)
 SHARE = 1.5
 MOST = 2.0
+#: Ranges that a search step sums, and copies that are sorted at its end.
+GRAIN, FEW = 4096, 50_000
 WORD = "[^\\x20\\x09-\\x0D]+"
 
 
@@ -50,90 +53,95 @@ def source_targets(
     return filled.select("source", "source_size", F.least(cap, F.coalesce(F.col("common") * F.col("weight"), cap)).alias("target"))
 
 
+def _places(sized: DataFrame, pieces: int) -> DataFrame:
+    """``sized`` with __words: the words of its source up to and with each row, in the queue's order.
+
+    The queue is cut in ``pieces`` by its first digits; sums of pieces come first, so that no window holds a whole source.
+    """
+    cut = sized.withColumn("__at", F.conv(F.substring("__queue", 1, 8), 16, 10).cast("long") % F.lit(2**32) * F.lit(pieces) / F.lit(2**32)).withColumn("__at", F.floor("__at"))
+    before = (
+        cut.groupBy(F.col("__source").alias("__t"), F.col("__at").alias("__b"))
+        .agg(F.sum("size").alias("n"))
+        .withColumn("__before", F.sum("n").over(Window.partitionBy("__t").orderBy("__b")) - F.col("n"))
+        .drop("n")
+    )
+    inside = Window.partitionBy("__source", "__at").orderBy("__queue").rangeBetween(Window.unboundedPreceding, 0)
+    return (
+        cut.withColumn("__run", F.sum("size").over(inside))
+        .join(before, F.col("__source").eqNullSafe(F.col("__t")) & (F.col("__at") == F.col("__b")))
+        .withColumn("__words", F.col("__run") + F.col("__before"))
+        .drop("__t", "__b", "__run", "__before", "__at")
+    )
+
+
+def _cut(copies: DataFrame, budget: float, few: int = FEW) -> tuple | None:
+    """(finish, source is null, source, queue) of the last copy within the budget; None if all are. ``copies``: finish, source, queue, size > 0."""
+    low, high, below = 0.0, None, 0
+    top = copies.agg(F.max("finish"), F.sum("size")).first()
+    if top[0] is None or top[1] <= budget:
+        return None
+    high = top[0]
+    within = copies
+    while True:
+        # ranges of finish times, the last one closed; what they hold is a fixed number of rows
+        width = (high - low) / GRAIN
+        if width <= 0 or low + width == low:
+            break
+        bucket = F.least(F.floor((F.col("finish") - F.lit(low)) / F.lit(width)), F.lit(GRAIN - 1)).cast("int")
+        sums = within.groupBy(bucket.alias("b")).agg(F.sum("size").alias("n"), F.count(F.lit(1)).alias("c"), F.min("finish").alias("low"), F.max("finish").alias("high"))
+        for r in sorted(sums.collect(), key=lambda r: r["b"]):
+            if below + r["n"] > budget:
+                break
+            below += r["n"]
+        same = (r["low"], r["high"]) == (low, high)
+        low, high = r["low"], r["high"]
+        within = copies.where((F.col("finish") >= low) & (F.col("finish") <= high))
+        if r["c"] <= few or low == high or same:
+            break
+    order = [F.col("finish"), F.col("source").asc_nulls_last(), F.col("queue")]
+    placed = within.groupBy("finish", "source", "queue").agg(F.sum("size").alias("size")).withColumn("upto", F.lit(below) + F.sum("size").over(Window.orderBy(*order)))
+    last = placed.where(F.col("upto") <= budget).agg(F.max_by(F.struct("finish", F.col("source").isNull().cast("int").alias("none"), F.coalesce("source", F.lit("")).alias("source"), "queue"), "upto")).first()[0]
+    if last is not None:
+        return tuple(last)
+    return (low, -1, "", "")  # the first copy of this range is already too much: what finishes before it is taken
+
+
 def mix_sources(
-    docs: DataFrame, text: str = "text", source: str = "source", key: str = "doc_id", seed: int = 5, epochs: int = 2, grain: int = 1024
+    docs: DataFrame, text: str = "text", source: str = "source", key: str = "doc_id", seed: int = 5, epochs: int = 2, rows: int = 1 << 20
 ) -> DataFrame:
     """A row for each of ``docs``: its key and source, size, source_size, target and ``copies``, how often the mix takes it.
 
-    Only key, source and size are kept and moved; ``take`` joins them back to whole rows.
+    Only key, source and size are kept and moved; ``take`` joins them back to whole rows. A window sorts about ``rows`` rows at most.
     """
-    name = F.col(key).alias("__key")
     sized = materialise(
         docs.select(
-            name,
+            F.col(key).alias("__key"),
             F.col(source).alias("__source"),
             F.coalesce(F.regexp_count(F.col(text), F.lit(WORD)), F.lit(0)).cast("long").alias("size"),
             F.md5(F.concat_ws(":", F.lit(str(seed)), F.coalesce(F.col(key).cast("string"), F.lit("null")))).alias("__queue"),
         ),
         "mix",
-    ).withColumn("__at", F.substring("__queue", 1, 2))
-    slim = sized.select(F.col("__source").alias("source"), "__at", "size")
-    targets = source_targets(slim).withColumnRenamed("source", "__s")
-    before = (
-        slim.groupBy("source", "__at")
-        .agg(F.sum("size").alias("n"))
-        .withColumn("__before", F.sum("n").over(Window.partitionBy("source").orderBy("__at")) - F.col("n"))
-        .select(F.col("source").alias("__t"), F.col("__at").alias("__b"), "__before")
-    )
-    inside = Window.partitionBy("__source", "__at").orderBy("__queue").rangeBetween(Window.unboundedPreceding, 0)
-    timed = (
-        sized.withColumn("__run", F.sum("size").over(inside))
-        .join(before, F.col("__source").eqNullSafe(F.col("__t")) & (F.col("__at") == F.col("__b")))
-        .join(targets, F.col("__source").eqNullSafe(F.col("__s")))
-        .withColumn("__words", F.col("__run") + F.col("__before"))
-        .drop("__t", "__b", "__s", "__run", "__before", "__at")
     )
+    targets = materialise(source_targets(sized.select(F.col("__source").alias("source"), "size")).withColumnRenamed("source", "__s").repartition(1), "targets")
+    placed = _places(sized, max(16, -(-sized.count() // rows))).join(targets, F.col("__source").eqNullSafe(F.col("__s"))).drop("__s")
     for e in range(epochs):
-        timed = timed.withColumn(
+        placed = placed.withColumn(
             f"__f{e}",
             F.when(F.col("target") > 0, (F.col("__words") + F.lit(e) * F.col("source_size")) / F.col("target")),
         )
-    copies = timed.select(
-        "size",
-        F.explode(
-            F.array(*[F.struct(F.col(f"__f{e}").alias("finish"), F.col("__source").alias("source"), F.col("__queue").alias("queue")) for e in range(epochs)])
-        ).alias("at"),
-    ).where("at.finish is not null")
-    copies = copies.withColumn("bucket", F.least(F.floor(F.col("at.finish") * grain), F.lit(8 * grain)).cast("int"))
-    sums = copies.groupBy("bucket").agg(F.sum("size").alias("n"))
-    budget = targets.agg(F.sum("target").alias("budget"))
-    edge = (
-        sums.withColumn("upto", F.sum("n").over(Window.orderBy("bucket")))
-        .crossJoin(F.broadcast(budget))
-        .groupBy()
-        .agg(
-            F.min(F.when(F.col("upto") > F.col("budget"), F.col("bucket"))).alias("edge"),
-            F.max(F.when(F.col("upto") <= F.col("budget"), F.col("upto"))).alias("below"),
-            F.max("budget").alias("budget"),
-        )
-        .select(F.coalesce("edge", F.lit(2**31 - 1)).alias("edge"), F.coalesce("below", F.lit(0)).alias("below"), "budget")
-    )
-    last = (
-        copies.crossJoin(F.broadcast(edge))
-        .where("bucket = edge")
-        .groupBy("at")
-        .agg(F.sum("size").alias("n"), F.first("below").alias("below"), F.first("budget").alias("budget"))
-        .withColumn("upto", F.col("below") + F.sum("n").over(Window.orderBy("at.finish", F.col("at.source").asc_nulls_last(), "at.queue")))
-        .where("upto <= budget")
-        .groupBy()
-        .agg(F.max("upto").alias("__cut_words"), F.max_by("at", "upto").alias("__cut"))
-    )
-    cut = edge.crossJoin(F.broadcast(last)).select("edge", "__cut")
-    out = timed.crossJoin(F.broadcast(cut))
-    last_place = F.col("__source").isNull().cast("int")
-    cut_place = F.col("__cut.source").isNull().cast("int")
-    for e in range(epochs):
-        f = F.col(f"__f{e}")
-        b = F.least(F.floor(f * grain), F.lit(8 * grain)).cast("int")
-        inside = F.col("__cut").isNotNull() & (
-            F.struct(f, last_place, F.coalesce(F.col("__source"), F.lit("")), F.col("__queue"))
-            <= F.struct(F.col("__cut.finish"), cut_place, F.coalesce(F.col("__cut.source"), F.lit("")), F.col("__cut.queue"))
-        )
-        out = out.withColumn(f"__c{e}", F.when(f.isNull(), 0).when(b < F.col("edge"), 1).when((b == F.col("edge")) & inside, 1).otherwise(0))
+    timed = materialise(placed, "timed")
+    each = F.explode(F.array(*[F.col(f"__f{e}") for e in range(epochs)]))
+    copies = timed.where("size > 0").select("size", F.col("__source").alias("source"), F.col("__queue").alias("queue"), each.alias("finish")).where("finish is not null")
+    cut = _cut(copies, targets.agg(F.sum("target")).first()[0] or 0.0)
     total = F.lit(0)
     for e in range(epochs):
-        total = total + F.col(f"__c{e}")
-    return out.select(F.col("__key").alias(key), F.col("__source").alias(source), "size", "source_size", "target", total.alias("copies"))
+        f = F.col(f"__f{e}")
+        inside = F.lit(True)
+        if cut is not None:
+            at = F.struct(f.alias("finish"), F.col("__source").isNull().cast("int").alias("none"), F.coalesce("__source", F.lit("")).alias("source"), F.col("__queue").alias("queue"))
+            inside = at <= F.struct(*[F.lit(v).alias(n) for n, v in zip(("finish", "none", "source", "queue"), cut, strict=True)])
+        total = total + F.when(f.isNotNull() & inside, 1).otherwise(0)
+    return timed.select(F.col("__key").alias(key), F.col("__source").alias(source), "size", "source_size", "target", total.alias("copies"))
 
 
 def take(docs: DataFrame, mixed: DataFrame, key: str = "doc_id") -> DataFrame:
