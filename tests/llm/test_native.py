@@ -144,8 +144,7 @@ def test_chat_merges_neighbours_of_one_role(spark):
     rows = [(1, 0, "user", "a", None), (1, 1, "user", "b", None), (1, 2, "assistant", "c", None)]
     out = chat.format_conversations(spark.createDataFrame(rows, TURNS)).first()
     assert out.formatted == "### user:\na<next>b</turn>\n### assistant:\nc</turn>\n"
-    assert "".join(s.s for s in out.segments) == out.formatted
-    assert [s.s for s in out.segments if s.loss] == ["c"]
+    assert [out.formatted[s.start : s.start + s.length] for s in out.loss] == ["c"]
 
 
 def test_chat_of_nothing(spark):

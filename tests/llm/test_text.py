@@ -92,31 +92,74 @@ def test_robust_distance_rejects_what_is_apart(spark):
     assert quality.quality_report(df.limit(0)).count() == 0
 
 
-def mcd_by_hand(x, floor, share=0.75, steps=3):
-    mu = np.median(x, 0)
-    sd = np.maximum(1.4826 * np.median(np.abs(x - mu), 0), floor)
-    inv = np.diag(1 / sd**2)
-    for _ in range(steps):
-        d = np.einsum("ni,ij,nj->n", x - mu, inv, x - mu)
-        near = x[d <= np.quantile(d, share, method="inverted_cdf")]
-        mu = near.mean(0)
-        cov = np.cov(near.T, bias=True)
-        cov += np.diag(np.maximum(0, floor**2 - np.diag(cov)) + 1e-9)
-        inv = np.linalg.inv(cov)
-    d = np.einsum("ni,ij,nj->n", x - mu, inv, x - mu)
-    return d / max(1.0, np.median(d) / quality.chi_square_median(x.shape[1]))
-
-
-def test_concentration_steps_match_plain_numpy(spark):
+def mcd_by_hand(x, share=0.75, starts=300, seed=0):
+    """The smallest determinant over many random starts, and distances after reweighting, in plain numpy."""
+    rng = np.random.default_rng(seed)
+    h = int(np.ceil(share * len(x)))
+    best = None
+    for _ in range(starts):
+        some = x[rng.choice(len(x), x.shape[1] + 1, replace=False)]
+        mu, cov = some.mean(0), quality.solid(np.cov(some.T, bias=True))
+        for _ in range(30):
+            d = np.einsum("ni,ij,nj->n", x - mu, np.linalg.inv(cov), x - mu)
+            near = x[np.argsort(d, kind="stable")[:h]]
+            mu, last, cov = near.mean(0), cov, quality.solid(np.cov(near.T, bias=True))
+            if np.allclose(last, cov):
+                break
+        log_det = np.linalg.slogdet(cov)[1]
+        if best is None or log_det < best[0]:
+            best = (log_det, mu, cov)
+    log_det, mu, cov = best
+    d = np.einsum("ni,ij,nj->n", x - mu, np.linalg.inv(cov), x - mu)
+    near = x[d <= max(1.0, np.median(d) / quality.chi_square(x.shape[1], 0.0)) * quality.chi_square(x.shape[1], 1.96)]
+    mu, cov = near.mean(0), quality.solid(np.cov(near.T, bias=True))
+    return log_det, np.einsum("ni,ij,nj->n", x - mu, np.linalg.inv(cov), x - mu)
+
+
+def pools(spark, **groups):
+    return spark.createDataFrame([(g, [float(v) for v in r]) for g, x in groups.items() for r in x], "pool string, x array<double>")
+
+
+def test_the_smallest_determinant_is_found(spark):
+    """Against many random starts on data with a tight far cluster, a broad one, and none."""
     rng = np.random.default_rng(5)
-    x = rng.normal(size=(400, len(quality.VECTOR))) @ np.diag([1, 2, 1, 1, 3, 1])
-    x[:40] += 12
-    df = spark.createDataFrame([("g", *map(float, r)) for r in x], "pool string, " + ", ".join(f"{c} double" for c in quality.VECTOR))
-    params = quality.concentrate(df, "pool")
-    got = df.join(params, "pool").select((quality.mahalanobis() / F.col("scale")).alias("d"), *quality.VECTOR).toPandas()
-    want = mcd_by_hand(got[list(quality.VECTOR)].to_numpy(), np.array(list(quality.VECTOR.values())))
-    assert np.allclose(got["d"], want, rtol=0.05, atol=0.3)
-    assert (got["d"] > 36).sum() == 40
+    p = len(quality.VECTOR)
+    plain = rng.normal(size=(400, p)) @ np.diag([1, 2, 1, 1, 3, 1])
+    far = plain.copy()
+    far[:100] = 9 + 0.3 * rng.normal(size=(100, p))
+    broad = plain @ (np.eye(p) + 0.4)
+    broad[:70] += rng.normal(size=(70, p)) * 15
+    df = pools(spark, plain=plain, far=far, broad=broad)
+    found = {r.pool: r for r in quality.concentrate(df).collect()}
+    raw = spark.createDataFrame(list(found.values()))
+    final = {r.pool: r for r in quality.reweighted(df, raw).collect()}
+    for name, x in {"plain": plain, "far": far, "broad": broad}.items():
+        log_det, d = mcd_by_hand(x)
+        assert found[name].log_det <= log_det + 0.02, name
+        assert abs(found[name].n - 300) <= 3
+        mu, cov = np.array(final[name].mu), np.array(final[name].cov).reshape(p, p)
+        got = np.einsum("ni,ij,nj->n", x - mu, np.linalg.inv(cov), x - mu)
+        assert ((got > 36) == (d > 36)).mean() > 0.99
+    assert (np.einsum("ni,ij,nj->n", far - np.array(final["far"].mu), np.linalg.inv(np.array(final["far"].cov).reshape(p, p)), far - np.array(final["far"].mu))[:100] > 36).all()
+
+
+def test_ranks_are_exact(spark):
+    rng = random.Random(3)
+    rows = [("g" if i % 3 else "h", rng.randint(0, 50)) for i in range(500)]
+    df = spark.createDataFrame(rows, "pool string, code int").repartition(7)
+    for share in (0.5, 0.75, 1.0):
+        got = {r.pool: r.edge for r in quality._rank(df, share, "pool").collect()}
+        for g in "gh":
+            own = sorted(c for p, c in rows if p == g)
+            assert got[g] == own[int(np.ceil(share * len(own))) - 1]
+
+
+def test_small_groups_lean_on_wider_ones_without_a_jump():
+    p = len(quality.VECTOR)
+    wide = (np.zeros(p), np.eye(p))
+    at = [quality.leaning((n, np.ones(p), np.eye(p).ravel() * 4), wide, 200.0) for n in (1, 199, 200, 201, 10**6)]
+    means = [m[0] for m, _ in at]
+    assert means == sorted(means) and abs(means[2] - 0.5) < 1e-9 and means[3] - means[1] < 0.01 and means[0] < 0.01 and means[4] > 0.99
 
 
 def components_by_hand(rows, width, share):
