@@ -35,7 +35,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pathcube.llm import textkit as K
-from pathcube.llm.nodes import components
+from pathcube.llm.nodes import components, files_for
 from pathcube.llm.store import discard, materialise
 
 CHUNKS, PER_CHUNK, BITS, ERRORS, SECOND = 8, 4, 16, 1, 2
@@ -372,30 +372,33 @@ def _dealt(docs: DataFrame, placed: DataFrame, width: int, share: int) -> DataFr
     """Links (a, b) inside the groups (root, i, j) of ``placed`` (node, root, i, j, part). Always by shuffle: what is placed grows with the input."""
     texts = docs.join(placed.hint("merge"), "node").select("root", "i", "j", F.col("node").alias("rep"), "part", "text")
     dealt = texts.repartition("root", "i", "j").sortWithinPartitions("root", "i", "j", "rep")
-    return materialise(dealt.mapInArrow(_links(width, share), "a long, b long"), "links")
+    return dealt.mapInArrow(_links(width, share), "a long, b long")
 
 
 def confirm(docs: DataFrame, wide: DataFrame, width: int, share: int, block: int, words: int = 1 << 20) -> DataFrame:
     """Links (a, b), enough for the components of all links. ``docs``: node, text. ``wide``: node, root, n_shingles of every proposed class."""
     whole = F.lit(-1)
     sizes = wide.groupBy("root").agg(F.count(F.lit(1)).alias("n"), F.sum("n_shingles").alias("w"))
-    sizes = materialise(sizes.select("root", F.greatest(F.ceil(F.col("n") / block), F.ceil(F.col("w") / words)).cast("int").alias("blocks")), "wide")
+    sizes = sizes.select("root", "n", F.greatest(F.ceil(F.col("n") / block), F.ceil(F.col("w") / words)).cast("int").alias("blocks"))
     placed = wide.join(sizes, "root").withColumn("at", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
     links = _dealt(docs, placed.select("node", "root", F.col("at").alias("i"), F.col("at").alias("j"), whole.alias("part")), width, share)
-    large = sizes.where("blocks > 1")
-    if not large.head(1):
+    large = placed.where("blocks > 1")
+    many = large.count()
+    if not many:
         return links
+    files = files_for(many)
+    links = materialise(links, "links")
     # groups so far, in the components that were cut; a class without a link is a group of its own
-    rows = materialise(placed.join(large.select("root"), "root", "left_semi"), "large")
+    rows = materialise(large.repartition(files), "large")
     for again in (False, True):
-        found = components(links).select("node", F.col("root").alias("own"))
-        grouped = materialise(rows.join(found, "node", "left").withColumn("own", F.coalesce("own", "node")), "grouped")
+        found = components(links, written=True).select("node", F.col("root").alias("own"))
+        grouped = materialise(rows.join(found, "node", "left").withColumn("own", F.coalesce("own", "node")).repartition(files), "grouped")
         if again:
             break
         firsts = grouped.where("node = own")
         several = firsts.groupBy("root").agg(F.count(F.lit(1)).alias("m")).where("m > 1")
         cut = firsts.join(several, "root").withColumn("k", F.pmod(F.xxhash64("node"), F.ceil(F.col("m") / block)).cast("int"))
-        links = links.unionByName(_dealt(docs, cut.select("node", "root", F.col("k").alias("i"), F.col("k").alias("j"), whole.alias("part")), width, share))
+        links = links.unionByName(materialise(_dealt(docs, cut.select("node", "root", F.col("k").alias("i"), F.col("k").alias("j"), whole.alias("part")), width, share), "links"))
     groups = grouped.groupBy("root", "own").agg(F.count(F.lit(1)).alias("m"), F.sum("n_shingles").alias("w"))
     shape = groups.groupBy("root").agg(F.max(F.struct("m", F.col("own").alias("main"))).alias("top"), F.sum("m").alias("all"), F.sum("w").alias("all_w"), F.count(F.lit(1)).alias("groups"))
     half = max(1, block // 2)
@@ -403,7 +406,7 @@ def confirm(docs: DataFrame, wide: DataFrame, width: int, share: int, block: int
         shape.where("groups > 1").select(
             "root", F.col("top.main").alias("main"), F.greatest(F.ceil(F.col("all") / half), F.ceil(2 * F.col("all_w") / words)).cast("int").alias("rows"),
             F.greatest(F.ceil((F.col("all") - F.col("top.m")) / half), F.lit(1)).cast("int").alias("others"),
-        ),
+        ).repartition(files),
         "shape",
     )
     if not shape.head(1):
@@ -421,8 +424,8 @@ def near_duplicates(docs: DataFrame, width: int = 5, share: int = 80, text: str
     described = materialise(describe(docs, width, text, key), "shingles")
     classes = described.where("n_shingles > 0 and doc_id is not null").groupBy("s1", "s2", "n_shingles").agg(F.min("doc_id").alias("rep"), F.min("sig").alias("sig"))
     classes = materialise(classes, "classes")
-    wide = components(candidate_edges(classes)).join(classes.select(F.col("rep").alias("node"), "n_shingles"), "node")
-    wide = materialise(wide, "groups")
+    wide = components(candidate_edges(classes), written=True)
+    wide = materialise(wide.join(classes.select(F.col("rep").alias("node"), "n_shingles"), "node").repartition(files_for(wide.count())), "groups")
     texts = docs.select(F.col(key).cast("long").alias("node"), F.col(text).alias("text"))
     found = components(confirm(texts, wide, width, share, BLOCK))
     joined = (
@@ -437,19 +440,21 @@ def near_duplicates(docs: DataFrame, width: int = 5, share: int = 80, text: str
 def keep_one(docs: DataFrame, width: int = 5, share: int = 80, text: str = "text", key: str = "doc_id") -> DataFrame:
     """``docs`` with one row of each group of near-duplicates: the one of the smallest ``key``.
 
-    Rows whose key is null or repeated are documents of their own, told apart by a row number, and come after all others:
-    of rows that share a key but not their text none is lost, and copies without a key go like any others.
+    Rows alike in key and text are one document, of which one row stays. Rows that have no key, or share it but not the text, are
+    documents of their own, told apart by a row number, and come after all others: no text is lost to another one
+    of the same key, and copies without a key go like any others.
     """
-    odd = docs.groupBy(F.col(key).alias("__odd")).agg(F.count(F.lit(1)).alias("n")).where("n > 1 or __odd is null").select("__odd")
-    odd = materialise(odd, "odd")
+    of_text = F.xxhash64(F.col(text))
+    odd = docs.groupBy(F.col(key).alias("__odd")).agg((F.min(of_text) != F.max(of_text)).alias("several")).where("several or __odd is null").select("__odd")
     if odd.head(1):
+        odd = materialise(odd, "odd")
         shared = docs[key].eqNullSafe(F.col("__odd"))
         marked = docs.join(odd, shared, "left_semi").withColumn("__row", F.lit(2**62) + F.monotonically_increasing_id())
         keyed = docs.join(odd, shared, "left_anti").withColumn("__row", F.col(key).cast("long")).unionByName(materialise(marked, "marked"))
     else:
         keyed = docs.withColumn("__row", F.col(key).cast("long"))
     kept = near_duplicates(keyed, width, share, text, "__row").where("kept").select(F.col("doc_id").alias("__row"))
-    return keyed.join(kept.hint("merge"), "__row", "left_semi").select(*[F.col(f"`{c}`") for c in docs.columns])
+    return keyed.join(kept.hint("merge"), "__row", "left_semi").dropDuplicates(["__row"]).select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def neardup_report(docs: DataFrame) -> DataFrame:

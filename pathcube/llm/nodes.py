@@ -11,15 +11,21 @@ from pathcube.llm.store import discard, materialise
 ROWS = 500_000
 
 
-def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
+def files_for(rows: int) -> int:
+    return 1 + rows // ROWS
+
+
+def components(edges: DataFrame, most_rounds: int = 60, written: bool = False) -> DataFrame:
     """node, root (the smallest node that it reaches) of every node of ``edges`` (a, b).
 
     Each round hangs larger neighbours on a node's smallest neighbour, then smaller ones
     likewise. Minima are combined before the shuffle and the hub side of a join may be split
     by AQE, so a node with very many edges is no bottleneck. Rounds grow with the logarithm
-    of the longest path. Every round is written in as many files as its edges fill.
+    of the longest path. Every round is written in as many files as its edges fill. ``written``: ``edges`` come from a table
+    and cost little to read again.
     """
-    now = materialise(edges.where("a != b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "cc")
+    now = edges.where("a != b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
+    now, first = (now, True) if written else (materialise(now, "cc"), False)
     seen, files = None, None
     for _ in range(most_rounds):
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
@@ -30,11 +36,12 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         step = small.where("v != m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(low.select("u", F.col("m").alias("v"))).distinct()
         nxt = materialise(step if files is None else step.coalesce(files), "cc")
         state = nxt.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v") % 1000003)).first()
-        discard(now)
-        now = nxt
+        if not first:
+            discard(now)
+        now, first = nxt, False
         if state == seen:
             break
-        seen, files = state, 1 + state[0] // ROWS
+        seen, files = state, files_for(state[0])
     else:
         raise RuntimeError("components did not settle")
     return now.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(

@@ -220,27 +220,24 @@ def _starts(stats: DataFrame) -> DataFrame:
     return _written(plain.unionByName(_moments(rows, "pool", "start").select("pool", "start", "mu", "inv")))
 
 
-def concentrate(stats: DataFrame, share: float = 0.75, most: int = 30) -> DataFrame:
-    """pool, n, mu, cov, log_det: of each pool's h-subset with the smallest determinant that any start leads to."""
-    now, best = _starts(stats), None
-    keys = ["pool", "start"]
+def concentrate(stats: DataFrame, share: float = 0.75, most: int = 40, least: float = 1e-4) -> DataFrame:
+    """pool, n, mu, cov, inv, log_det: of each pool's h-subset with the smallest determinant that any start leads to.
+
+    A start goes on while the logarithm of its determinant falls by over ``least``.
+    """
+    keys, what = ["pool", "start"], ["n", "mu", "cov", "inv", "log_det"]
+    state = _starts(stats).select(*keys, F.lit(0).cast("long").alias("n"), "mu", F.col("inv").alias("cov"), "inv", F.lit(float("inf")).alias("log_det"), F.lit(True).alias("live"))
     for _ in range(most):
+        now = state.where("live").select(*keys, "mu", "inv")
         coded = stats.join(now, "pool").select(*keys, "x", distance_code(mahalanobis()).alias("code"))
         edge = _written(_rank(coded, share, *keys))
-        now = _moments(coded.join(edge, keys).where("code <= edge").select(*keys, "x"), *keys)
-        if best is not None:
-            last = best.select(*keys, F.col("log_det").alias("before"))
-            now = now.join(last, keys).withColumn("fell", F.col("log_det") < F.col("before") - 1e-7).drop("before")
-        else:
-            now = now.withColumn("fell", F.lit(True))
-        now = _written(now)
+        new = _moments(coded.join(edge, keys).where("code <= edge").select(*keys, "x"), *keys).select(*keys, *[F.col(c).alias(f"new_{c}") for c in what])
+        fell = F.coalesce(F.col("new_log_det") < F.col("log_det") - least, F.lit(False))
         # what no longer falls keeps the estimate it had and takes no further steps
-        done = now if best is None else best.join(now.where("fell").select(*keys), keys, "left_anti").unionByName(now.where("fell"))
-        best = _written(done) if best is not None else now
-        now = now.where("fell")
-        if not now.head(1):
+        state = _written(state.join(new, keys, "left").select(*keys, *[F.when(fell, F.col(f"new_{c}")).otherwise(F.col(c)).alias(c) for c in what], fell.alias("live")))
+        if not state.where("live").head(1):
             break
-    return best.groupBy("pool").agg(F.min_by(F.struct("n", "mu", "cov", "inv", "log_det"), F.struct("log_det", "start")).alias("b")).select("pool", "b.*")
+    return state.groupBy("pool").agg(F.min_by(F.struct(*what), F.struct("log_det", "start")).alias("b")).select("pool", "b.*")
 
 
 def reweighted(stats: DataFrame, raw: DataFrame) -> DataFrame:
