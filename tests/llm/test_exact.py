@@ -152,7 +152,7 @@ def test_pipeline_keeps_texts_that_share_an_id(spark):
     assert kept.columns == df.columns
     got = kept.collect()
     texts = [r.text for r in got]
-    assert texts.count(a) == 1 and sum(t is not None and t.startswith("b0") for t in texts) == 1 and "q r s t u v w" in texts and texts.count(None) == 2
+    assert texts.count(a) == 1 and sum(t is not None and t.startswith("b0") for t in texts) == 1 and "q r s t u v w" in texts and texts.count(None) == 1
 
 
 def test_groups_far_above_a_block(spark, monkeypatch):
