@@ -15,18 +15,16 @@ from pathcube.llm.store import materialise, small_batches, table
 
 
 def quality_rules(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the rules or the robust distance reject go. Whole rows travel as one column."""
+    """Documents that the rules or the robust distance reject go. A text travels once, all other columns as one."""
     small_batches(docs)
-    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__row")
-    judged = quality.judge(docs.select(row, "lang", "source", "text"), ["__row"])
-    return judged.where("kept").select("__row.*")
+    rest = F.struct(*[F.col(f"`{c}`") for c in docs.columns if c != "text"]).alias("__rest")
+    judged = quality.judge(docs.select(rest, "lang", "source", "text"), ["__rest", "text"])
+    return judged.where("kept").select(*[F.col(f"__rest.`{c}`") if c != "text" else F.col("text") for c in docs.columns])
 
 
 def near_duplicates(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The smallest doc_id of each group of near-duplicates stays (five words, 0.8); rows without an id stay."""
-    kept = neardup.near_duplicates(docs).where("kept and doc_id is not null").select(F.col("doc_id").alias("__kept")).distinct()
-    one = docs.join(kept.hint("merge"), docs["doc_id"].cast("long") == F.col("__kept"), "left_semi").dropDuplicates(["doc_id"])
-    return one.unionByName(docs.where(F.col("doc_id").isNull()))
+    """The smallest doc_id of each group of near-duplicates stays (five words, 0.8); rows that share or lack an id are documents of their own."""
+    return neardup.keep_one(docs)
 
 
 def secret_scan(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
