@@ -270,17 +270,22 @@ def redundant_cells(phi: DataFrame, tau: float) -> DataFrame:
     return phi.groupBy(*CELL).agg(F.min("phi").alias("phi")).where(F.col("phi") > tau)
 
 
-def redundant_against_kept(phi: DataFrame, tau: float, levels: list[tuple[int, ...]]) -> DataFrame:
+def rank_of(level: str) -> Column:
+    """How far down a named level is: the sum of its depths. What follows an @ in the name does not count."""
+    return F.aggregate(F.split(F.split_part(level, F.lit("@"), F.lit(1)), "\\|"), F.lit(0), lambda a, x: a + x.cast("int"))
+
+
+def redundant_against_kept(phi: DataFrame, tau: float) -> DataFrame:
     """Coarse to fine, compared with kept parents only; a cell all of whose parents went is kept."""
     gone = None
-    ranks = sorted({sum(x) for x in levels})
-    for rank in ranks[1:]:
-        mine = phi.where(F.col("level").isin([level_name(x) for x in levels if sum(x) == rank]))
+    phi = phi.withColumn("__rank", rank_of("level"))
+    for rank in sorted(r[0] for r in phi.select("__rank").distinct().collect()):
+        mine = phi.where(F.col("__rank") == rank).drop("__rank")
         if gone is not None:
             mine = mine.join(gone.select(F.col("level").alias("parent_level"), F.col("cell").alias("parent")), ["parent_level", "parent"], "left_anti")
         new = materialise(redundant_cells(mine, tau), "redundant")
         gone = new if gone is None else gone.unionByName(new)
-    return gone
+    return redundant_cells(phi, tau).limit(0) if gone is None else gone
 
 
 def prune_redundant(fc: DataFrame, redundant: DataFrame) -> DataFrame:

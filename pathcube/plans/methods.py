@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from pathcube.functions.paths import SEP, show
@@ -19,6 +19,7 @@ from pathcube.operators import tree as T
 from pathcube.sources import bases as B
 from pathcube.sources.store import materialise
 from pathcube.sources.tables import table
+from pathcube.spec import PathBase
 
 QUERIES, SQL = {}, {}
 FRACTION = 0.01
@@ -42,6 +43,12 @@ def top(base):
     return base.spec.cuts[1]
 
 
+def ship(spark, d):
+    """The shipments' base, made from the tables in one scan and written: for queries whose plans read it more than once."""
+    b = B.shipments(spark, d)
+    return PathBase(materialise(b.paths, "paths"), b.spec)
+
+
 SHIP = f"WITH {B.BASE_SQL['ship']}"
 SHIP_STAGES = f"{SHIP},\n{B.stage_ctes('ship')}"
 DEMO = f"WITH {B.BASE_SQL['demo']}"
@@ -173,8 +180,8 @@ def table2_cells(spark, d):
 # ---- trees ----------------------------------------------------------------------------------------
 
 
-def ship_top(spark, d, *keep):
-    b = B.shipments(spark, d)
+def ship_top(spark, d, base=None):
+    b = base or B.shipments(spark, d)
     return T.rolled(b.paths, b.spec, top(b)), b
 
 
@@ -235,7 +242,7 @@ nn AS (SELECT node, count(*) AS node_n FROM ship_top GROUP BY node)"""
 
 
 def _exceptions(spark, d, size):
-    paths, b = ship_top(spark, d)
+    paths, b = ship_top(spark, d, ship(spark, d))
     found = X.find_exceptions(paths, "0.03", delta_of(b), max_cond=size).where(F.size("cond") == size)
     return found.select("kind", "node", X.show_condition(F.col("cond")).alias("cond"), "outcome", "cond_n", "out_n", "base_n", "node_n")
 
@@ -370,7 +377,7 @@ def cells_grouping_sets(spark, d):
 
 def _ice(how):
     def run(spark, d):
-        b = B.shipments(spark, d)
+        b = ship(spark, d)
         return C.star_cells(b, delta_of(b)) if how == "star" else C.iceberg_cells(b, delta_of(b), how)
 
     return run
@@ -387,7 +394,7 @@ cube AS (SELECT level, cell, node, CAST(pos AS INTEGER) AS depth, loc, dur, next
 
 
 def ship_cube(spark, d, levels=None, path_levels=(("region", 1),)):
-    b = B.shipments(spark, d)
+    b = ship(spark, d)
     return materialise(C.materialize(b, delta_of(b), levels or _OBSERVED, list(path_levels)), "cube"), b
 
 
@@ -439,7 +446,7 @@ pairs AS (SELECT DISTINCT a.level, a.cell, b.level AS parent_level, b.cell AS pa
 SELECT x.level, x.cell, parent_level, parent, round(1 - (sum(abs(c.p - q.p)) + 1 - sum(q.p)) / 2, 6) AS phi FROM pairs x JOIN dist c USING (level, cell)
   JOIN dist q ON q.level = parent_level AND q.cell = parent AND q.path = c.path GROUP BY ALL""")
 def similarity_tv(spark, d):
-    b = B.shipments(spark, d)
+    b = ship(spark, d)
     cells = C.iceberg_cells(b, delta_of(b)).where(F.col("level").isin([C.level_name(x) for x in _OBSERVED]))
     return C.phi_tv(b, "region", ship_pairs(b, cells)).withColumn("phi", F.round("phi", 6))
 
@@ -458,7 +465,7 @@ def redundant_cells(spark, d):
 def redundant_against_kept(spark, d):
     fc, b = ship_cube(spark, d)
     phi = C.phi_kl(fc, ship_pairs(b, fc.select("level", "cell").distinct()))
-    return C.redundant_against_kept(phi, TAU, _OBSERVED).withColumn("phi", F.round("phi", 6))
+    return C.redundant_against_kept(phi, TAU).withColumn("phi", F.round("phi", 6))
 
 
 @query("read_through")
@@ -471,7 +478,7 @@ def read_through(spark, d):
 
 @query("layered_cells", f"{CELLS}, ice AS ({ICE}) SELECT level, cell, n FROM ice WHERE level IN ('2|1|1|0', '1|1|0|0', '0|0|0|0')")
 def layered_cells(spark, d):
-    b = B.shipments(spark, d)
+    b = ship(spark, d)
     plan = C.LayerPlan(b.spec, minimum=(2, 1, 1, 0), observed=(0, 0, 0, 0), popular=((1, 1, 0, 0),))
     return C.all_cells(b, plan.levels()).where(F.col("n") >= delta_of(b))
 
@@ -514,7 +521,7 @@ def cube_size(spark, d):
 
 @query("cube_exceptions")
 def cube_exceptions(spark, d):
-    b = B.shipments(spark, d)
+    b = ship(spark, d)
     got = C.cube_exceptions(b, delta_of(b), "0.03", "region", _OBSERVED, max_cond=1)
     return got.select("level", "cell", "kind", "node", X.show_condition(F.col("cond")).alias("cond"), "outcome", "cond_n", "out_n", "base_n", "node_n")
 
@@ -545,17 +552,17 @@ def whole_cube_size(spark, d):
 
 
 def _whole(f):
-    """``f`` (tree counts, pairs of cells and parents, levels) on each path level of the whole cube."""
+    """``f`` (tree counts, pairs of cells and parents) on the whole cube: all path levels in one run, each a part of its levels' names."""
 
     def run(spark, d):
         fc, b = whole_cube(spark, d)
-        pairs = materialise(C.parent_pairs(b, fc.select(*C.CELL).distinct()), "pairs")
-        parts = []
-        for c in b.spec.cuts:
-            for name in (f"{c.name}/1", f"{c.name}/0"):
-                got = f(fc.where(F.col("path_level") == name).drop("path_level"), pairs, b.spec.item_levels)
-                parts.append(got.withColumn("path_level", F.lit(name)))
-        got = reduce(DataFrame.unionByName, parts)
+        named = lambda c: F.concat_ws("@", c, "path_level")
+        at = spark.createDataFrame([(f"{c.name}/{keeps}",) for c in b.spec.cuts for keeps in (1, 0)], "path_level string")
+        pairs = C.parent_pairs(b, fc.select(*C.CELL).distinct()).crossJoin(F.broadcast(at))
+        pairs = materialise(pairs.withColumns({"level": named("level"), "parent_level": named("parent_level")}).drop("path_level"), "pairs")
+        got = f(fc.withColumn("level", named("level")).drop("path_level"), pairs)
+        got = got.withColumn("path_level", F.split_part("level", F.lit("@"), F.lit(2)))
+        got = got.withColumns({c: F.split_part(c, F.lit("@"), F.lit(1)) for c in got.columns if c in ("level", "parent_level", "from_level")})
         return got.withColumn("phi", F.round("phi", 6)) if "phi" in got.columns else got
 
     return run
@@ -565,22 +572,28 @@ def _whole_kl(fc, pairs):
     return materialise(C.phi_kl(fc, pairs), "phi")
 
 
-def _whole_read(fc, pairs, levels):
+def _whole_read(fc, pairs):
     gone = C.redundant_cells(_whole_kl(fc, pairs), TAU)
-    return C.read_through(fc.select(*C.CELL).distinct(), gone, pairs, max(map(sum, levels)))
+    return C.read_through(fc.select(*C.CELL).distinct(), gone, pairs, 6)
+
+
+def _whole_deviating(fc, pairs):
+    far = C.phi_kl(fc, pairs).groupBy(*C.CELL).agg(F.max("phi").alias("phi"))
+    order = Window.partitionBy(F.split_part("level", F.lit("@"), F.lit(2))).orderBy("phi", *C.CELL)
+    return far.withColumn("__r", F.row_number().over(order)).where("__r <= 5").drop("__r")
 
 
 for _name, _f in (("kl", C.phi_kl), ("js", C.phi_js), ("cos", C.phi_coemission)):
-    query(f"whole_similarity_{_name}")(_whole(lambda fc, pairs, levels, f=_f: f(fc, pairs)))
-query("whole_redundant_cells")(_whole(lambda fc, pairs, levels: C.redundant_cells(C.phi_kl(fc, pairs), TAU)))
-query("whole_redundant_against_kept")(_whole(lambda fc, pairs, levels: C.redundant_against_kept(_whole_kl(fc, pairs), TAU, levels)))
+    query(f"whole_similarity_{_name}")(_whole(_f))
+query("whole_redundant_cells")(_whole(lambda fc, pairs: C.redundant_cells(C.phi_kl(fc, pairs), TAU)))
+query("whole_redundant_against_kept")(_whole(lambda fc, pairs: C.redundant_against_kept(_whole_kl(fc, pairs), TAU)))
 query("whole_read_through")(_whole(_whole_read))
-query("whole_deviating_cells")(_whole(lambda fc, pairs, levels: C.deviating_cells(C.phi_kl(fc, pairs), 5)))
+query("whole_deviating_cells")(_whole(_whole_deviating))
 
 
 @query("whole_similarity_tv")
 def whole_similarity_tv(spark, d):
-    b = B.shipments(spark, d)
+    b = ship(spark, d)
     pairs = materialise(C.parent_pairs(b, C.iceberg_cells(b, delta_of(b))), "pairs")
     parts = [C.phi_tv(b, c.name, pairs).withColumn("path_level", F.lit(f"{c.name}/1")) for c in b.spec.cuts]
     return reduce(DataFrame.unionByName, parts).withColumn("phi", F.round("phi", 6))
@@ -589,7 +602,7 @@ def whole_similarity_tv(spark, d):
 @query("whole_cube_exceptions")
 def whole_cube_exceptions(spark, d):
     """Conditions of any size, in all frequent cells, on both cuts."""
-    b = B.shipments(spark, d)
+    b = ship(spark, d)
     parts = [C.cube_exceptions(b, delta_of(b), "0.03", c.name, b.spec.item_levels, max_cond=None).withColumn("path_level", F.lit(f"{c.name}/1")) for c in b.spec.cuts]
     got = reduce(DataFrame.unionByName, parts)
     return got.select("level", "cell", "path_level", "kind", "node", X.show_condition(F.col("cond")).alias("cond"), "outcome", "cond_n", "out_n", "base_n", "node_n")
@@ -622,7 +635,7 @@ def transactions_query(spark, d):
 
 @query("l1_tokens", f"{_L1} SELECT t AS token, support FROM l1")
 def l1_tokens(spark, d):
-    b = B.shipments(spark, d)
+    b = ship(spark, d)
     got = K.count_tokens(K.transactions(b)).where(F.col("support") >= delta_of(b))
     return got.select(name_of({c: F.col(c) for c in K.FIELDS}).alias("token"), "support")
 
@@ -638,7 +651,7 @@ def table3_tokens(spark, d):
 
 
 def ship_mined(spark, d, **more):
-    b = B.shipments(spark, d)
+    b = ship(spark, d)
     return M.mine_joint(b, delta_of(b), **more)
 
 
@@ -669,7 +682,7 @@ def joint_all(spark, d):
 
 @query("unpruned_k2", f"{_FT} SELECT a.t || ' & ' || b.t AS pattern, count(*) AS support FROM ft a JOIN ft b ON a.tid = b.tid AND a.t < b.t GROUP BY a.t, b.t HAVING count(*) >= {DELTA}")
 def unpruned_k2(spark, d):
-    b = B.shipments(spark, d)
+    b = ship(spark, d)
     return M.mine_unpruned(b, delta_of(b), max_k=2).table(spark).where("k = 2").select("pattern", "support")
 
 
@@ -679,7 +692,7 @@ st AS (SELECT * FROM ft WHERE kind >= 5)
 SELECT oc.cell, a.t AS stages, count(*) AS support FROM oc JOIN st a USING (tid) GROUP BY oc.cell, a.t HAVING count(*) >= {DELTA}
 UNION ALL SELECT oc.cell, a.t || ' & ' || b.t, count(*) FROM oc JOIN st a USING (tid) JOIN st b ON a.tid = b.tid AND {_PAIR.format(a='a', b='b')} GROUP BY oc.cell, a.t, b.t HAVING count(*) >= {DELTA}""")
 def percell_k2(spark, d):
-    b = B.shipments(spark, d)
+    b = ship(spark, d)
     got = M.mine_percell(b, delta_of(b), max_k=2)
     return spark.createDataFrame([(c, " & ".join(s), n) for (c, s), n in got.items()], "cell string, stages string, support long")
 
@@ -696,7 +709,7 @@ def mining_metrics(spark, d):
 
 @query("partitioned_k2", f"{_FT} SELECT a.t || ' & ' || b.t AS pattern, count(*) AS support FROM ft a JOIN ft b ON a.tid = b.tid AND {_PAIR.format(a='a', b='b')} GROUP BY a.t, b.t HAVING count(*) >= {DELTA}")
 def partitioned_k2(spark, d):
-    b = B.shipments(spark, d)
+    b = ship(spark, d)
     return M.mine_partitioned(b, delta_of(b)).table(spark).where("k = 2").select("pattern", "support")
 
 
@@ -714,11 +727,11 @@ def bruteforce_demo(spark, d):
 
 @query("prefixspan_places")
 def prefixspan_places(spark, d):
-    b = B.shipments(spark, d)
+    b = ship(spark, d)
     return M.mine_prefixspan(b, delta_of(b), "region", 3)
 
 
 @query("tid_volume", f"{CELLS}, ice AS ({ICE}) SELECT CAST(sum(n) AS BIGINT) AS tid_entries, count(*) AS n_cells, (SELECT count(*) FROM ship_dims) AS n_paths FROM ice")
 def tid_volume(spark, d):
-    b = B.shipments(spark, d)
+    b = ship(spark, d)
     return M.tid_volume(b, delta_of(b))

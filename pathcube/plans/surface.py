@@ -97,7 +97,7 @@ def join_range_ladder(spark, d):
     return stages.join(F.broadcast(lad), (F.col("units") >= F.col("low")) & (F.col("units") < F.col("high"))).groupBy("band").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("join_interval_copresence", f"""{SES}, s AS (SELECT split_part(tid, '|', 1) AS usr, loc, t_in, t_out FROM ses_stay WHERE n > 1)
+@query("join_interval_copresence", f"""{SES}, s AS (SELECT split_part(tid, '|', 1) AS usr, loc, t_in, t_out FROM ses_stay)
 SELECT a.usr AS a, b.usr AS b, a.loc, greatest(a.t_in, b.t_in) AS since FROM s a JOIN s b ON a.loc = b.loc AND a.usr < b.usr AND a.t_in <= b.t_out AND b.t_in <= a.t_out""")
 def join_interval_copresence(spark, d):
     """Stays are cut into day slots first, so that overlapping ones meet by equality; a pair is kept in its first common slot."""
@@ -121,10 +121,11 @@ def join_asof_last_place(spark, d):
 
 @query("join_asof_by_max", _ASOF)
 def join_asof_by_max(spark, d):
+    """The latest earlier row as a running maximum of (ts, event_id, event_type): one sort per user, no pairs."""
+    before = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
     e = table(spark, d, "events").select("event_id", "user_id", "ts", "event_type")
-    buy = e.where("event_type = 'purchase'").select(F.col("event_id").alias("id"), F.col("user_id").alias("u"), F.col("ts").alias("at"))
-    before = buy.join(e, (F.col("u") == F.col("user_id")) & (F.struct("ts", "event_id") < F.struct("at", "id")), "left")
-    return before.groupBy(F.col("id").alias("event_id")).agg(F.max_by("event_type", F.struct("ts", "event_id")).alias("prev"))
+    rows = e.withColumn("last", F.max(F.struct("ts", "event_id", "event_type")).over(before))
+    return rows.where("event_type = 'purchase'").select("event_id", F.col("last.event_type").alias("prev"))
 
 
 @query("join_cross_levels", "SELECT a.i AS item, b.i AS path FROM (VALUES (0), (1), (2)) a(i), (VALUES (0), (1), (2), (3)) b(i)")
@@ -185,9 +186,13 @@ _USERS = "(SELECT user_id, count(*) AS n FROM events GROUP BY user_id)"
 
 @query("win_rank", f"SELECT user_id, n, CAST(rank() OVER w AS INTEGER) AS r, CAST(dense_rank() OVER w AS INTEGER) AS dr, round(percent_rank() OVER w, 9) AS pr FROM {_USERS} WINDOW w AS (ORDER BY n DESC)")
 def win_rank(spark, d):
-    w = Window.orderBy(F.col("n").desc())
+    """Ranks of the distinct counts are windowed, not the users: a count is at most a user's events, whatever the number of users."""
     users = table(spark, d, "events").groupBy("user_id").agg(F.count(F.lit(1)).alias("n"))
-    return users.select("user_id", "n", F.rank().over(w).alias("r"), F.dense_rank().over(w).alias("dr"), F.round(F.percent_rank().over(w), 9).alias("pr"))
+    w = Window.orderBy(F.col("n").desc())
+    ranked = users.groupBy("n").agg(F.count(F.lit(1)).alias("m")).select(
+        "n", (F.sum("m").over(w) - F.col("m") + 1).cast("int").alias("r"), F.dense_rank().over(w).alias("dr"), F.sum("m").over(Window.partitionBy()).alias("all")
+    )
+    return users.join(ranked, "n").select("user_id", "n", "r", "dr", F.round(F.when(F.col("all") > 1, (F.col("r") - 1) / (F.col("all") - 1)).otherwise(0.0), 9).alias("pr"))
 
 
 _W = "WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)"
@@ -213,8 +218,17 @@ def win_range_frame(spark, d):
 
 @query("win_ntile", f"SELECT user_id, CAST(ntile(4) OVER (ORDER BY n DESC, user_id) AS INTEGER) AS band FROM {_USERS}")
 def win_ntile(spark, d):
+    """Users are numbered inside the windows of equal counts; sums over the distinct counts place the windows."""
     users = table(spark, d, "events").groupBy("user_id").agg(F.count(F.lit(1)).alias("n"))
-    return users.select("user_id", F.ntile(4).over(Window.orderBy(F.col("n").desc(), "user_id")).alias("band"))
+    w = Window.orderBy(F.col("n").desc())
+    sums = users.groupBy("n").agg(F.count(F.lit(1)).alias("m")).select("n", (F.sum("m").over(w) - F.col("m")).alias("before"), F.sum("m").over(Window.partitionBy()).alias("all"))
+    at = (F.col("before") + F.row_number().over(Window.partitionBy("n").orderBy("user_id")) - 1).alias("at")
+    placed = users.join(sums, "n").select("user_id", "all", at)
+    # the first all % 4 bands hold one more
+    small, rest = F.floor(F.col("all") / 4), F.col("all") % 4
+    long = rest * (small + 1)
+    band = F.when(F.col("at") < long, F.floor(F.col("at") / (small + 1))).otherwise(rest + F.floor((F.col("at") - long) / F.greatest(small, F.lit(1))))
+    return placed.select("user_id", (band + 1).cast("int").alias("band"))
 
 
 @query("topk_paths_global", f"{SHIP_STAGES}, p AS (SELECT tid, string_agg(loc, '>' ORDER BY pos) AS path FROM ship_top GROUP BY tid) SELECT path, count(*) AS n FROM p GROUP BY path ORDER BY n DESC, path LIMIT 10")
@@ -314,7 +328,7 @@ def udf_merge_runs(spark, d):
     return spark.sql("SELECT tid, array_join(merge_runs(places), '>') AS path FROM ship_places")
 
 
-@query("udtf_path_stages", f"{SHIP_STAGES} SELECT tid, CAST(pos AS INTEGER) AS pos, loc, dur FROM ship_top WHERE tid < 400")
+@query("udtf_path_stages", f"{SHIP_STAGES} SELECT tid, CAST(pos AS INTEGER) AS pos, loc, dur FROM ship_top")
 def udtf_path_stages(spark, d):
     udfs.register(spark)
     paths, _ = ship_top(spark, d)
@@ -322,7 +336,7 @@ def udtf_path_stages(spark, d):
     return spark.sql("SELECT t.tid, s.pos, s.loc, s.dur FROM ship_text t, LATERAL path_stages(t.path) s")
 
 
-_ENT = f"""{SHIP_STAGES}, m AS (SELECT node, coalesce(next, '<stop>') AS nxt, count(*) AS n FROM ship_top WHERE pos <= 2 GROUP BY ALL), s AS (SELECT *, n / sum(n) OVER (PARTITION BY node) AS p FROM m)
+_ENT = f"""{SHIP_STAGES}, m AS (SELECT node, coalesce(next, '<stop>') AS nxt, count(*) AS n FROM ship_top GROUP BY ALL), s AS (SELECT *, n / sum(n) OVER (PARTITION BY node) AS p FROM m)
 SELECT node, round(-sum(p * ln(p)), 6) AS entropy FROM s GROUP BY node"""
 
 
