@@ -369,8 +369,8 @@ def link_sets(token, offs, share: int, part, step: int = 64) -> list[tuple[int,
 
 
 def _dealt(docs: DataFrame, placed: DataFrame, width: int, share: int) -> DataFrame:
-    """Links (a, b) inside the groups (root, i, j) of ``placed`` (node, root, i, j, part). Always by shuffle: what is placed grows with the input."""
-    texts = docs.join(placed.hint("merge"), "node").select("root", "i", "j", F.col("node").alias("rep"), "part", "text")
+    """Links (a, b) inside the groups (root, i, j) of ``placed`` (node, root, i, j, part)."""
+    texts = docs.join(placed, "node").select("root", "i", "j", F.col("node").alias("rep"), "part", "text")
     dealt = texts.repartition("root", "i", "j").sortWithinPartitions("root", "i", "j", "rep")
     return dealt.mapInArrow(_links(width, share), "a long, b long")
 
@@ -381,7 +381,8 @@ def confirm(docs: DataFrame, wide: DataFrame, width: int, share: int, block: int
     sizes = wide.groupBy("root").agg(F.count(F.lit(1)).alias("n"), F.sum("n_shingles").alias("w"))
     sizes = sizes.select("root", "n", F.greatest(F.ceil(F.col("n") / block), F.ceil(F.col("w") / words)).cast("int").alias("blocks"))
     placed = wide.join(sizes, "root").withColumn("at", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
-    links = _dealt(docs, placed.select("node", "root", F.col("at").alias("i"), F.col("at").alias("j"), whole.alias("part")), width, share)
+    # by shuffle: what is placed grows with the input
+    links = _dealt(docs, placed.select("node", "root", F.col("at").alias("i"), F.col("at").alias("j"), whole.alias("part")).hint("merge"), width, share)
     large = placed.where("blocks > 1")
     many = large.count()
     if not many:
@@ -390,6 +391,8 @@ def confirm(docs: DataFrame, wide: DataFrame, width: int, share: int, block: int
     links = materialise(links, "links")
     # groups so far, in the components that were cut; a class without a link is a group of its own
     rows = materialise(large.repartition(files), "large")
+    # the later rounds read the texts of these components alone
+    docs = materialise(docs.join(rows.select("node"), "node"), "texts")
     for again in (False, True):
         found = components(links, written=True).select("node", F.col("root").alias("own"))
         grouped = materialise(rows.join(found, "node", "left").withColumn("own", F.coalesce("own", "node")).repartition(files), "grouped")
@@ -401,11 +404,10 @@ def confirm(docs: DataFrame, wide: DataFrame, width: int, share: int, block: int
         links = links.unionByName(materialise(_dealt(docs, cut.select("node", "root", F.col("k").alias("i"), F.col("k").alias("j"), whole.alias("part")), width, share), "links"))
     groups = grouped.groupBy("root", "own").agg(F.count(F.lit(1)).alias("m"), F.sum("n_shingles").alias("w"))
     shape = groups.groupBy("root").agg(F.max(F.struct("m", F.col("own").alias("main"))).alias("top"), F.sum("m").alias("all"), F.sum("w").alias("all_w"), F.count(F.lit(1)).alias("groups"))
-    half = max(1, block // 2)
     shape = materialise(
         shape.where("groups > 1").select(
-            "root", F.col("top.main").alias("main"), F.greatest(F.ceil(F.col("all") / half), F.ceil(2 * F.col("all_w") / words)).cast("int").alias("rows"),
-            F.greatest(F.ceil((F.col("all") - F.col("top.m")) / half), F.lit(1)).cast("int").alias("others"),
+            "root", F.col("top.main").alias("main"), F.greatest(F.ceil(F.col("all") / block), F.ceil(F.col("all_w") / words)).cast("int").alias("rows"),
+            F.greatest(F.ceil((F.col("all") - F.col("top.m")) / block), F.lit(1)).cast("int").alias("others"),
         ).repartition(files),
         "shape",
     )
