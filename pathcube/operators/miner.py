@@ -37,10 +37,6 @@ class Prune(Flag):
     ALL = PAPER | SAME_ATTR
 
 
-class Infeasible(RuntimeError):
-    """More candidates than allowed; the run ends with a status instead of exhausted memory."""
-
-
 @dataclass
 class Mined:
     dictionary: Dictionary
@@ -58,7 +54,7 @@ class Mined:
         return spark.createDataFrame(rows, "k int, ids array<int>, pattern string, support long")
 
     def metrics_table(self, spark: SparkSession) -> DataFrame:
-        cols = "k generated pruned_ancestor pruned_unlinkable pruned_same_attr pruned_mixing pruned_precount pruned_subset counted frequent".split()
+        cols = "k generated pruned_ancestor pruned_unlinkable pruned_same_attr pruned_mixing pruned_precount pruned_subset counted frequent scans precounted".split()
         rows = [tuple(int(m.get(c, 0)) for c in cols) + (float(m["seconds"]),) for m in self.metrics]
         return spark.createDataFrame(rows, ", ".join(f"{c} int" for c in cols) + ", seconds double")
 
@@ -135,21 +131,77 @@ class Rules:
         return t | {"depth": t["depth"] - 1, "code": t["code"].rpartition("/")[0]} if t["depth"] > 1 else t
 
     def matrices(self, mixing: str) -> dict[str, np.ndarray]:
+        """For i < j whether a rule excludes the pair. Ancestors are looked up by code; comparable places come from the prefixes of codes."""
         tokens = self.known.tokens
         n = len(tokens)
-        out = {k: np.zeros((n, n), bool) for k in ("ancestor", "unlinkable", "same_attr", "mixing")}
-        for i, x in enumerate(tokens):
-            for j in range(i + 1, n):
-                y = tokens[j]
-                if self.above(x, y) or self.above(y, x):
-                    out["ancestor"][i, j] = True
-                elif not self.linkable(x, y):
-                    out["unlinkable"][i, j] = True
-                elif x["kind"] == y["kind"] == "A" and x["owner"] == y["owner"]:
-                    out["same_attr"][i, j] = True
-                if x["kind"] == y["kind"] == "S" and mixing != "all" and (x["owner"] != y["owner"] or mixing == "none" and (x["dur"] is None) != (y["dur"] is None)):
-                    out["mixing"][i, j] = True
-        return out
+        is_stage = np.array([t["kind"] == "S" for t in tokens], bool)
+        owner = np.array([t["owner"] for t in tokens], object)
+        starred = np.array([t["dur"] is None for t in tokens], bool)
+        at = {(t["kind"], t["owner"], t["code"], t["dur"]): i for i, t in enumerate(tokens)}
+        over = np.zeros((n, n), bool)
+        for j, y in enumerate(tokens):
+            for key in self._above_keys(y):
+                i = at.get(key)
+                if i is not None and i != j and self.above(tokens[i], y):
+                    over[i, j] = True
+        over |= over.T
+        linked = np.ones((n, n), bool)
+        by_owner = {c.name: np.flatnonzero(is_stage & (owner == c.name)) for c in self.known.spec.cuts}
+        for name, mine in by_owner.items():
+            codes = [tokens[i]["code"] for i in mine]
+            near = _comparable(codes, codes)
+            same = np.array(codes, object)[:, None] == np.array(codes, object)[None, :]
+            linked[np.ix_(mine, mine)] = np.where(same, starred[mine][:, None] != starred[mine][None, :], near)
+            for other, theirs in by_owner.items():
+                if (name, other) in self.roll:
+                    both = _comparable([self.rolled(c, name, other) for c in codes], [tokens[i]["code"] for i in theirs])
+                    linked[np.ix_(mine, theirs)] = both
+                    linked[np.ix_(theirs, mine)] = both.T
+        same_owner = owner[:, None] == owner[None, :]
+        attrs = ~is_stage
+        mixed = np.zeros((n, n), bool)
+        if mixing != "all":
+            mixed = ~same_owner
+            if mixing == "none":
+                mixed = mixed | (starred[:, None] != starred[None, :])
+            mixed = mixed & is_stage[:, None] & is_stage[None, :]
+        upper = np.triu(np.ones((n, n), bool), 1)
+        return {
+            "ancestor": over & upper,
+            "unlinkable": ~linked & ~over & upper,
+            "same_attr": attrs[:, None] & attrs[None, :] & same_owner & linked & ~over & upper,
+            "mixing": mixed & upper,
+        }
+
+    def _above_keys(self, y: dict):
+        """Where tokens above y may stand in the dictionary."""
+        if y["kind"] == "A":
+            parts = y["code"].split("/")
+            yield "A", y["owner"], "*", None
+            for k in range(1, len(parts)):
+                yield "A", y["owner"], "/".join(parts[:k]), None
+            return
+        yield "S", y["owner"], y["code"], None
+        for c in self.known.spec.cuts:
+            r = self.rolled(y["code"], y["owner"], c.name)
+            if r is not None:
+                yield "S", c.name, r, None
+                if y["dur"] is not None:
+                    yield "S", c.name, r, y["dur"]
+
+
+def _comparable(rows: list[str], cols: list[str]) -> np.ndarray:
+    """Where one code is a prefix of the other, or both are equal."""
+    names = {c: i for i, c in enumerate(dict.fromkeys([*rows, *cols]))}
+    under = np.zeros((len(names), len(names)), bool)
+    for c, i in names.items():
+        parts = c.split(SEP)
+        for k in range(1, len(parts) + 1):
+            j = names.get(SEP.join(parts[:k]))
+            if j is not None:
+                under[i, j] = True
+    under |= under.T
+    return under[np.ix_([names[c] for c in rows], [names[c] for c in cols])] if rows and cols else np.zeros((len(rows), len(cols)), bool)
 
 
 def _extends(a: str, b: str) -> bool:
@@ -157,53 +209,74 @@ def _extends(a: str, b: str) -> bool:
 
 
 # ---- counting -----------------------------------------------------------------------------------
-def _dense(column, size: int) -> np.ndarray:
+def _bits(column, w: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
+    """(tokens, words) of 64 rows each, and (planes, words): the rows with each binary digit of their weight."""
     n = np.asarray(column.value_lengths())
-    x = np.zeros((len(n), size), np.float64)
-    x[np.repeat(np.arange(len(n)), n), np.asarray(column.flatten())] = 1.0
-    return x
-
-
-def _tally(x: np.ndarray, w: np.ndarray, cands: np.ndarray, totals: np.ndarray) -> None:
-    """Add to ``totals`` the weight of the rows that hold each candidate (rows of ``cands``, sorted)."""
-    k = cands.shape[1]
-    if k == 1:
-        totals += (w @ x)[cands[:, 0]]
-        return
-    if k == 2 and x.shape[1] <= 4096:
-        totals += (x.T @ (x * w[:, None]))[cands[:, 0], cands[:, 1]]
-        return
+    wide = -(-max(1, len(n)) // 64) * 64
+    held = np.zeros((size, wide), bool)
+    held[np.asarray(column.flatten()), np.repeat(np.arange(len(n)), n)] = True
+    planes = np.zeros((max(1, int(w.max(initial=1)).bit_length()), wide), bool)
+    for k in range(len(planes)):
+        planes[k, : len(w)] = (w >> k) & 1
+    return np.packbits(held, axis=1).view(np.uint64), np.packbits(planes, axis=1).view(np.uint64)
+
+
+def _tally(bits: np.ndarray, planes: np.ndarray, cands: np.ndarray, totals: np.ndarray, step: int = 1 << 21) -> None:
+    """Add to ``totals`` the weight of the rows that hold each candidate (rows of ``cands``, sorted): the shared beginning once, then one AND each."""
+    k, words = cands.shape[1], bits.shape[1]
     new = np.ones(len(cands), bool)
-    new[1:] = (cands[1:, :-1] != cands[:-1, :-1]).any(1)
-    edge = np.concatenate([np.flatnonzero(new), [len(cands)]])
-    for lo, hi in zip(edge[:-1], edge[1:], strict=True):
-        rows = np.flatnonzero(x[:, cands[lo, :-1]].all(1))
-        if len(rows):
-            totals[lo:hi] += w[rows] @ x[np.ix_(rows, cands[lo:hi, -1])]
-
-
-def count_by_kernel(tx: DataFrame, size: int, cands: np.ndarray, chunk: int = 2_000_000) -> np.ndarray:
-    """Supports of ``cands``. Above ``chunk`` entries they are sent and counted in several passes."""
+    if k > 1:
+        new[1:] = (cands[1:, :-1] != cands[:-1, :-1]).any(1)
+    group = np.cumsum(new) - 1
+    lead = cands[new, :-1]
+    some = max(1, step // words)
+    for lo in range(0, len(cands), some):
+        mine = slice(lo, min(lo + some, len(cands)))
+        first, last = group[mine][0], group[mine][-1] + 1
+        rows = np.full((last - first, words), ~np.uint64(0))
+        for j in range(k - 1):
+            rows &= bits[lead[first:last, j]]
+        hit = rows[group[mine] - first] & bits[cands[mine, -1]]
+        for b, plane in enumerate(planes):
+            totals[mine] += np.bitwise_count(hit & plane).sum(1, dtype=np.int64) << b
+
+
+def count_by_kernel(tx: DataFrame, size: int, cands: np.ndarray, chunk: int = 2_000_000, more: np.ndarray | None = None):
+    """Supports of ``cands`` and, if given, of ``more``, in one pass. Above ``chunk`` entries candidates are sent and counted in several passes."""
     spark = tx.sparkSession
-    out = np.zeros(len(cands), np.int64)
-    step = max(1, chunk // max(1, cands.shape[1]))
-    for first in range(0, len(cands), step):
-        sent = spark.sparkContext.broadcast(cands[first : first + step])
+    out = [np.zeros(len(c), np.int64) for c in ([cands] if more is None else [cands, more])]
+    jobs = []
+    for which, c in enumerate([cands] if more is None else [cands, more]):
+        step = max(1, chunk // max(1, c.shape[1]))
+        jobs += [(which, first, c[first : first + step]) for first in range(0, len(c), step)]
+    while jobs:
+        # what fits in one broadcast is counted in one scan
+        now, room = [], chunk
+        while jobs and (not now or jobs[0][2].size <= room):
+            now.append(jobs.pop(0))
+            room -= now[-1][2].size
+        sent = spark.sparkContext.broadcast([c for _, _, c in now])
 
         def run(batches, sent=sent):
-            mine = sent.value
-            totals = np.zeros(len(mine))
+            lists = sent.value
+            totals = [np.zeros(len(c), np.int64) for c in lists]
             for b in batches:
                 for lo in range(0, b.num_rows, 8192):
                     part = b.slice(lo, 8192)
-                    _tally(_dense(part.column("ids"), size), part.column("w").to_numpy().astype(float), mine, totals)
-            some = np.flatnonzero(totals)
-            yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(totals[some].astype(np.int64))], ["cand", "n"])
-
-        got = tx.select("w", "ids").mapInArrow(run, "cand long, n long").groupBy("cand").agg(F.sum("n").alias("n")).toArrow()
-        out[first + got["cand"].to_numpy()] = got["n"].to_numpy()
+                    bits, planes = _bits(part.column("ids"), part.column("w").to_numpy(), size)
+                    for c, t in zip(lists, totals, strict=True):
+                        _tally(bits, planes, c, t)
+            for k, t in enumerate(totals):
+                some = np.flatnonzero(t)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(some), k, np.int32)), pa.array(some), pa.array(t[some])], ["list", "cand", "n"])
+
+        got = tx.select("w", "ids").mapInArrow(run, "list int, cand long, n long").groupBy("list", "cand").agg(F.sum("n").alias("n")).toArrow()
         sent.destroy()
-    return out
+        which, at, n = (got[c].to_numpy() for c in ("list", "cand", "n"))
+        for k, (target, first, _) in enumerate(now):
+            mine = which == k
+            out[target][first + at[mine]] = n[mine]
+    return out[0] if more is None else tuple(out)
 
 
 class JoinCounter:
@@ -234,6 +307,61 @@ class JoinCounter:
         discard(self.held)
 
 
+class Coarse:
+    """Patterns of coarse tokens (attributes a depth up, stages without dwell), counted a round ahead.
+
+    A candidate whose image is a coarse pattern of the same length that turned out rare cannot be frequent.
+    """
+
+    def __init__(self, known: Dictionary, rules: Rules, names: dict, bars: dict):
+        self.size = known.size
+        images = [rules.image(i) for i in range(known.size)]
+        self.at = np.array([names.get((t["kind"], t["owner"], t["depth"], t["code"], t["dur"]), -1) for t in images], np.int32)
+        # coarse tokens that are implied by, or never meet, one another need no counts
+        self.bar = bars["ancestor"] | bars["unlinkable"] | bars["mixing"]
+        self.bar = self.bar | self.bar.T
+        self.level = np.unique(self.at[self.at >= 0]).astype(np.int32)[:, None]
+        self.rare: dict[int, np.ndarray] = {}
+
+    def grow(self) -> np.ndarray:
+        """Coarse patterns one longer than the frequent ones so far."""
+        k = self.level.shape[1]
+        if len(self.level) < 2:
+            return np.zeros((0, k + 1), np.int32)
+        cands, _, _ = join_prefix(self.level)
+        cands = cands[~self.bar[cands[:, -2], cands[:, -1]]]
+        return cands[_subsets_frequent(cands, self.level)] if k > 1 and len(cands) else cands
+
+    def learn(self, cands: np.ndarray, n: np.ndarray, delta: int) -> None:
+        self.rare[cands.shape[1]] = np.sort(_key(cands[n < delta], self.size)) if len(cands) else np.zeros(0, object)
+        self.level = cands[n >= delta]
+
+    def rules_out(self, cands: np.ndarray) -> np.ndarray:
+        """Candidates with a rare image: of the whole candidate, or of a pair of it."""
+        out = np.zeros(len(cands), bool)
+        for width in {2, cands.shape[1]} & set(self.rare):
+            rare = self.rare[width]
+            if not len(rare):
+                continue
+            for cols in [(i, j) for i in range(cands.shape[1]) for j in range(i)] if width == 2 < cands.shape[1] else [tuple(range(cands.shape[1]))]:
+                part = cands[:, cols]
+                image = np.sort(self.at[part], axis=1)
+                # an image in which tokens fall together is shorter; a candidate that is its own image is one like any other
+                ok = (image >= 0).all(1) & (image[:, 1:] != image[:, :-1]).all(1) & (image != np.sort(part, axis=1)).any(1)
+                key = _key(image, self.size)
+                out |= ok & (rare[np.minimum(np.searchsorted(rare, key), len(rare) - 1)] == key)
+        return out
+
+
+def _key(rows: np.ndarray, size: int) -> np.ndarray:
+    """One number for each sorted pattern, exact at every length."""
+    kind = np.int64 if rows.shape[1] * max(1, size).bit_length() < 62 else object
+    acc = np.zeros(len(rows), kind)
+    for j in range(rows.shape[1]):
+        acc = acc * size + np.maximum(rows[:, j], 0).astype(kind)
+    return acc
+
+
 # ---- candidates ---------------------------------------------------------------------------------
 def join_prefix(level: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Candidates one longer from sorted frequent patterns, and the two patterns that each is made of."""
@@ -250,14 +378,21 @@ def join_prefix(level: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return np.concatenate([level[left], level[right][:, -1:]], 1), left, right
 
 
+def _row_hash(rows: np.ndarray) -> np.ndarray:
+    acc = np.full(len(rows), 0x9E3779B97F4A7C15, np.uint64)
+    for j in range(rows.shape[1]):
+        acc = (acc ^ rows[:, j].astype(np.uint64)) * np.uint64(0xBF58476D1CE4E5B9)
+        acc ^= acc >> np.uint64(29)
+    return acc
+
+
 def _subsets_frequent(cands: np.ndarray, level: np.ndarray) -> np.ndarray:
-    """Whether every pattern one shorter is frequent (the two that a candidate is made of are)."""
-    known = {r.tobytes() for r in np.ascontiguousarray(level)}
+    """Whether every pattern one shorter is frequent (the two that a candidate is made of are). By hash: one kept by a collision is only counted in vain."""
+    known = np.sort(_row_hash(level))
     ok = np.ones(len(cands), bool)
     for drop in range(cands.shape[1] - 2):
-        part = np.ascontiguousarray(np.delete(cands, drop, 1))
-        for i in np.flatnonzero(ok):
-            ok[i] = part[i].tobytes() in known
+        h = _row_hash(np.delete(cands, drop, 1))
+        ok &= known[np.minimum(np.searchsorted(known, h), len(known) - 1)] == h
     return ok
 
 
@@ -281,23 +416,15 @@ def mine_joint(
     m = known.size
     names = {(t["kind"], t["owner"], t["depth"], t["code"], t["dur"]): i for i, t in enumerate(known.tokens)}
     patterns = [((i,), t["support"]) for i, t in enumerate(known.tokens)]
-    metrics = [{"k": 1, "generated": m, "counted": m, "frequent": m, "seconds": time.time() - began}]
+    metrics = [{"k": 1, "generated": m, "counted": m, "frequent": m, "scans": 1, "seconds": time.time() - began}]
     level = np.arange(m, dtype=np.int32)[:, None]
-    early = None
-    if Prune.PRECOUNT in prune and m:
-        # pairs of coarse tokens, counted ahead of the pairs that they stand over
-        img = [rules.image(i) for i in range(m)]
-        at = np.array([names.get((t["kind"], t["owner"], t["depth"], t["code"], t["dur"]), -1) for t in img])
-        coarse = np.unique(at[at >= 0])
-        a, b = np.triu_indices(len(coarse), 1)
-        pairs = np.stack([coarse[a], coarse[b]], 1).astype(np.int32)
-        n = count_by_kernel(tx, m, pairs) if len(pairs) else np.zeros(0, np.int64)
-        rare = np.zeros((m, m), bool)
-        low = n < delta
-        rare[pairs[low, 0], pairs[low, 1]] = rare[pairs[low, 1], pairs[low, 0]] = True
-        own = at == np.arange(m)
-        early = rare[at[:, None], at[None, :]] & (at[:, None] != at[None, :]) & (at >= 0)[:, None] & (at >= 0)[None, :]
-        early &= ~(own[:, None] & own[None, :])  # a pair that is its own image is a candidate like any other
+    coarse = Coarse(known, rules, names, bars) if Prune.PRECOUNT in prune and m else None
+    scans, ahead = 1, 0
+    if coarse:
+        # P_1: pairs of coarse tokens, counted ahead of the pairs that they stand over
+        pairs = coarse.grow()
+        coarse.learn(pairs, count_by_kernel(tx, m, pairs) if len(pairs) else np.zeros(0, np.int64), delta)
+        scans, ahead = scans + 1, len(pairs)
     counter = JoinCounter(tx) if strategy == "join" else None
     status = "ran"
     k = 1
@@ -317,8 +444,8 @@ def mine_joint(
                 row[f"pruned_{name}"] = int(drop.sum())
                 cands, left, right = cands[~drop], left[~drop], right[~drop]
                 pair = cands[:, -2], cands[:, -1]
-        if early is not None:
-            drop = early[pair]
+        if coarse:
+            drop = coarse.rules_out(cands)
             row["pruned_precount"] = int(drop.sum())
             cands, left, right = cands[~drop], left[~drop], right[~drop]
         if Prune.SUBSET in prune and k > 2 and len(cands):
@@ -330,13 +457,22 @@ def mine_joint(
             break
         row["counted"] = len(cands)
         if not len(cands):
-            metrics.append(row | {"frequent": 0, "seconds": time.time() - began})
+            metrics.append(row | {"frequent": 0, "scans": scans, "precounted": ahead, "seconds": time.time() - began})
             break
-        n = counter.count(left, right) if counter else count_by_kernel(tx, m, cands)
+        # P_k: coarse patterns one longer are counted in the same scan
+        nxt = coarse.grow() if coarse and not counter else np.zeros((0, k + 1), np.int32)
+        if counter:
+            n = counter.count(left, right)
+        else:
+            n, soon = count_by_kernel(tx, m, cands, more=nxt)
+        scans += 1
+        if coarse and not counter:
+            coarse.learn(nxt, soon, delta)
+            ahead += len(nxt)
         keep = np.flatnonzero(n >= delta)
         level = cands[keep]
         patterns += [(tuple(int(x) for x in p), int(s)) for p, s in zip(level, n[keep], strict=True)]
-        metrics.append(row | {"frequent": len(level), "seconds": time.time() - began})
+        metrics.append(row | {"frequent": len(level), "scans": scans, "precounted": ahead, "seconds": time.time() - began})
         if counter and len(level):
             counter.advance(keep)
     return Mined(known, patterns, metrics, delta, status)
@@ -378,43 +514,60 @@ def split_patterns(mined: Mined, spark: SparkSession) -> DataFrame:
 
 
 # ---- the cell-by-cell competitor ------------------------------------------------------------------
-def mine_percell(base: PathBase, delta: int, cuber: str = "buc", mixing: str = "cut", max_k: int = 12, how: str = "rows") -> dict[tuple[str, tuple[str, ...]], int]:
-    """(cell, stage tokens) -> support, each frequent cell mined on its own: no count is shared between cells.
+def percell_patterns(base: PathBase, delta: int, cuber: str = "buc", mixing: str = "cut", max_k: int | None = None) -> tuple[DataFrame, Dictionary, list[dict]]:
+    """(level, cell, k, pat, n) of the frequent stage sets of every frequent cell, the dictionary of ``pat``, and a row of counts per round.
 
-    ``rows`` keeps (cell, tid) pairs; a list of tids in one value grows with the data and is only reported (``tid_volume``).
+    Each cell is mined on its own: no count is shared between cells, and a stage that is rare everywhere is checked again in every cell
+    that it occurs in (``rechecked``). Cells come by iceberg, so an infrequent one is never entered. Instead of tid lists,
+    rows of a cell with equal stage sets are one row with a weight. Rounds stay DataFrames; the driver sees one row of counts each.
     """
     from pathcube.operators.cube import CELL, iceberg_cells, with_cells
 
     spec = base.spec
-    raw = transactions(base)
-    known = dictionary(raw.withColumn("tokens", F.filter("tokens", lambda t: t["kind"] == "S")), spec, delta)
-    stages = reindex(raw.withColumn("tokens", F.filter("tokens", lambda t: t["kind"] == "S")).select("tokens", F.col("tid").alias("w")), known, pack=False)
-    rules = Rules(known)
-    bars = rules.matrices(mixing)
-    pairs = [(i, j) for i in range(known.size) for j in range(i + 1, known.size) if not any(bars[b][i, j] for b in bars)]
     spark = base.paths.sparkSession
-    allowed = spark.createDataFrame(pairs or [(-1, -1)], "last int, t int")
+    raw = transactions(base)
+    raw = raw.select("tid", "w", F.filter("tokens", lambda t: t["kind"] == "S").alias("tokens"))
+    known = dictionary(raw, spec, delta)
+    stages = reindex(raw.select("tokens", F.col("tid").alias("w")), known, pack=False).select(F.col("w").alias("tid"), "ids")
+    bars = Rules(known).matrices(mixing)
+    barred = bars["ancestor"] | bars["unlinkable"] | bars["same_attr"] | bars["mixing"]
+    # for each token the smaller ones that it may stand with: metadata of the dictionary's size squared at most
+    allowed = spark.createDataFrame([(int(t), np.flatnonzero(~barred[:t, t]).tolist()) for t in range(known.size)], "t int, with array<int>")
+    finest = base.paths.select("tid", "w", *spec.columns()).join(stages, "tid").groupBy(*spec.columns(), "ids").agg(F.sum("w").alias("w"))
     cells = iceberg_cells(base, delta, cuber).select(*CELL)
-    rows = with_cells(base.paths, spec, spec.item_levels, "tid", "w").join(cells, CELL, "left_semi")
-    occ = rows.join(stages.select(F.col("w").alias("tid"), "ids"), "tid").select(*CELL, "w", "ids", F.expr("cast(array() as array<int>)").alias("pat"))
-    ok = {(i, j) for i, j in pairs}
-    out: dict[tuple[str, tuple[str, ...]], int] = {}
-    for k in range(1, max_k + 1):
-        last = F.try_element_at("pat", F.lit(-1))
-        grown = occ.withColumn("t", F.explode(F.filter("ids", lambda x: x > F.coalesce(last, F.lit(-1)))))
+    occ = with_cells(finest, spec, spec.item_levels, "ids", "w").join(cells, CELL, "left_semi").groupBy(*CELL, "ids").agg(F.sum("w").alias("w"))
+    occ = materialise(occ.withColumn("pat", F.expr("cast(array() as array<int>)")), "percell")
+    parts, rounds, k = [], [], 0
+    while max_k is None or k < max_k:
+        began = time.time()
+        k += 1
+        last = F.coalesce(F.try_element_at("pat", F.lit(-1)), F.lit(-1))
+        grown = occ.withColumn("t", F.explode(F.filter("ids", lambda x: x > last)))
         if k > 1:
-            grown = grown.withColumn("last", last).join(F.broadcast(allowed), ["last", "t"]).drop("last")
+            grown = grown.join(F.broadcast(allowed), "t").where(F.size(F.array_except("pat", "with")) == 0).drop("with")
         grown = grown.withColumn("pat", F.concat("pat", F.array("t"))).drop("t")
-        counted = grown.groupBy(*CELL, "pat").agg(F.sum("w").alias("n")).where(F.col("n") >= delta)
-        counted = materialise(counted, "percell")
-        found = counted.collect()
-        if not found:
+        counted = materialise(grown.groupBy(*CELL, "pat").agg(F.sum("w").alias("n")), "percell")
+        frequent = counted.where(F.col("n") >= delta)
+        seen = counted.agg(F.count(F.lit(1)).alias("c"), F.count_if(F.col("n") >= delta).alias("f"), F.count_distinct("pat").alias("p")).first()
+        if seen["c"]:
+            rounds.append({"k": k, "counted": seen["c"], "frequent": seen["f"], "rechecked": seen["c"] - seen["p"], "seconds": time.time() - began})
+        if not seen["f"]:
             break
-        for r in found:
-            if all(p in ok for p in combinations(r["pat"], 2)):
-                out[f"{r['level']}#{r['cell']}", tuple(sorted(known.show(i) for i in r["pat"]))] = r["n"]
-        occ = materialise(grown.join(counted.select(*CELL, "pat"), [*CELL, "pat"], "left_semi"), "percell")
-    return out
+        parts.append(frequent.select(*CELL, F.lit(k).alias("k"), "pat", "n"))
+        old, occ = occ, materialise(grown.join(frequent.select(*CELL, "pat"), [*CELL, "pat"], "left_semi"), "percell")
+        discard(old)
+    if not parts:
+        return cells.limit(0).select(*CELL, F.lit(0).alias("k"), F.expr("cast(array() as array<int>)").alias("pat"), F.lit(0).cast("long").alias("n")), known, rounds
+    out = parts[0]
+    for x in parts[1:]:
+        out = out.unionByName(x)
+    return out, known, rounds
+
+
+def mine_percell(base: PathBase, delta: int, cuber: str = "buc", mixing: str = "cut", max_k: int | None = None) -> dict[tuple[str, tuple[str, ...]], int]:
+    """``percell_patterns`` on the driver, named: (cell, stage tokens) -> support. For comparisons of small results."""
+    found, known, _ = percell_patterns(base, delta, cuber, mixing, max_k)
+    return {(f"{r['level']}#{r['cell']}", tuple(sorted(known.show(i) for i in r["pat"]))): r["n"] for r in found.collect()}
 
 
 def cell_of(mined: Mined) -> dict[tuple[str, tuple[str, ...]], int]:
@@ -480,11 +633,12 @@ def mine_bruteforce(base: PathBase, delta: int, apex: bool = False, longest: int
     return {tuple(sorted(known.show(i) for i in c)): n for c, n in out.items() if n >= delta}
 
 
-def _local_frequent(x: np.ndarray, w: np.ndarray, least: float, bar: np.ndarray):
+def _local_frequent(bits: np.ndarray, planes: np.ndarray, least: float, bar: np.ndarray):
     """Frequent sets of one part, by the same rounds in memory."""
-    m = x.shape[1]
-    n = w @ x
-    level = np.flatnonzero(n >= least)[:, None].astype(np.int32)
+    every = np.arange(len(bits), dtype=np.int32)[:, None]
+    n = np.zeros(len(bits), np.int64)
+    _tally(bits, planes, every, n)
+    level = every[n >= least]
     while len(level):
         yield from (tuple(int(i) for i in r) for r in level)
         if len(level) < 2:
@@ -493,10 +647,9 @@ def _local_frequent(x: np.ndarray, w: np.ndarray, least: float, bar: np.ndarray)
         cands = cands[~bar[cands[:, -2], cands[:, -1]]]
         if not len(cands):
             return
-        totals = np.zeros(len(cands))
-        _tally(x, w, cands, totals)
+        totals = np.zeros(len(cands), np.int64)
+        _tally(bits, planes, cands, totals)
         level = cands[totals >= least]
-    assert m >= 0
 
 
 def mine_partitioned(base: PathBase, delta: int, parts: int = 4, mixing: str = "cut") -> Mined:
@@ -513,8 +666,8 @@ def mine_partitioned(base: PathBase, delta: int, parts: int = 4, mixing: str = "
         if tables:
             t = pa.Table.from_batches(tables).combine_chunks()
             ids = t["ids"].chunk(0)
-            w = t["w"].to_numpy().astype(float)
-            found = list(_local_frequent(_dense(ids, size), w, delta * w.sum() / total - 1e-9, bar))
+            w = t["w"].to_numpy()
+            found = list(_local_frequent(*_bits(ids, w, size), delta * float(w.sum()) / total - 1e-9, bar))
             yield pa.RecordBatch.from_arrays([pa.array(found, pa.list_(pa.int32()))], ["ids"])
 
     local = tx.repartition(parts).mapInArrow(run, "ids array<int>").distinct().collect()

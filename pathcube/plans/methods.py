@@ -693,8 +693,10 @@ SELECT oc.cell, a.t AS stages, count(*) AS support FROM oc JOIN st a USING (tid)
 UNION ALL SELECT oc.cell, a.t || ' & ' || b.t, count(*) FROM oc JOIN st a USING (tid) JOIN st b ON a.tid = b.tid AND {_PAIR.format(a='a', b='b')} GROUP BY oc.cell, a.t, b.t HAVING count(*) >= {DELTA}""")
 def percell_k2(spark, d):
     b = ship(spark, d)
-    got = M.mine_percell(b, delta_of(b), max_k=2)
-    return spark.createDataFrame([(c, " & ".join(s), n) for (c, s), n in got.items()], "cell string, stages string, support long")
+    got, known, _ = M.percell_patterns(b, delta_of(b), max_k=2)
+    names = F.array(*[F.lit(known.show(i)) for i in range(known.size)])
+    stages = F.array_join(F.array_sort(F.transform("pat", lambda i: F.get(names, i))), " & ")
+    return got.select(F.concat_ws("#", "level", "cell").alias("cell"), stages.alias("stages"), F.col("n").alias("support"))
 
 
 @query("cell_segments")

@@ -59,11 +59,8 @@ def run(base: PathBase, fraction: float, algo: str, max_candidates: int = 300_00
     delta = M.threshold(n, fraction)
     began = time.time()
     if algo == "percell":
-        found = M.mine_percell(base, delta)
-        sizes: dict[int, int] = {}
-        for _, stages in found:
-            sizes[len(stages)] = sizes.get(len(stages), 0) + 1
-        return "ran", time.time() - began, [{"k": k, "counted": v, "frequent": v} for k, v in sorted(sizes.items())]
+        _, _, rounds = M.percell_patterns(base, delta)
+        return "ran", time.time() - began, rounds
     if algo == "joint":
         got = M.mine_joint(base, delta, max_candidates=max_candidates)
     else:
