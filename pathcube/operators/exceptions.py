@@ -48,8 +48,11 @@ def _grow(rows: DataFrame, cell, delta: int, max_cond: int | None, longest: int)
     return out or [(now, counted)]
 
 
-def frequent_conditions(paths: DataFrame, delta: int, *cell: str, max_cond: int | None = None, longest: int = 32) -> DataFrame:
-    rows = _contents(paths, cell)
+def frequent_conditions(paths: DataFrame, delta: int, *cell: str, max_cond: int | None = None, longest: int | None = None) -> DataFrame:
+    """cell..., node, cond, cond_n of every frequent condition, up to the longest path's length."""
+    if longest is None:
+        longest = paths.agg(F.max(F.size("path"))).first()[0] or 1
+    rows = materialise(_contents(paths, cell), "contents")
     parts = [c for _, c in _grow(rows, cell, delta, max_cond, longest)]
     out = parts[0]
     for p in parts[1:]:
@@ -71,6 +74,22 @@ def find_exceptions(
     at, conds = levels[0]
     for a, c in levels[1:]:
         at, conds = at.unionByName(a), conds.unionByName(c)
+    return _tested(rows, at, conds, eps, cell, inclusive, minimal)
+
+
+def exceptions_from_patterns(paths: DataFrame, conds: DataFrame, eps: float | str, *cell: str, inclusive: bool = False, minimal: bool = False) -> DataFrame:
+    """The same of conditions that mining found (cell..., node, cond, cond_n): none is grown or counted again.
+
+    What remains is one pass over the compacted contents, in which each row meets the conditions of its node.
+    """
+    rows = materialise(_contents(paths, cell), "contents")
+    holds = F.forall("cond", lambda c: F.get("durs", c["pos"] - 1) == c["dur"])
+    at = materialise(rows.join(conds.drop("cond_n"), [*cell, "node"]).where(holds), "conditions")
+    return _tested(rows, at, conds, eps, cell, inclusive, minimal)
+
+
+def _tested(rows: DataFrame, at: DataFrame, conds: DataFrame, eps: float | str, cell: tuple[str, ...], inclusive: bool, minimal: bool) -> DataFrame:
+    """``at``: contents with each frequent condition that they meet; ``conds``: those conditions and their counts."""
     here = F.get("durs", F.col("depth") - 1).cast("string")
     keys = [*cell, "node"]
 

@@ -513,6 +513,31 @@ def split_patterns(mined: Mined, spark: SparkSession) -> DataFrame:
     return spark.createDataFrame(rows, "cell string, cut string, node string, cond string, support long").distinct()
 
 
+def pattern_conditions(mined: Mined, spark: SparkSession, cut: str, cells: bool = False) -> DataFrame:
+    """Patterns read as conditions of exceptions on one cut: node, cond, cond_n, with level and cell if ``cells``, else of the whole base.
+
+    A condition is a set of dwells on the way to a node; its pattern holds those stages and, where the node's own
+    dwell is not among them, the node with any dwell. Patterns of other shapes say nothing new.
+    """
+    spec = mined.dictionary.spec
+    rows = []
+    for ids, n in mined.patterns:
+        tokens = [mined.dictionary.tokens[i] for i in ids]
+        stages = [t for t in tokens if t["kind"] == "S"]
+        attrs = {t["owner"]: t for t in tokens if t["kind"] == "A"}
+        if len(attrs) + len(stages) != len(tokens) or attrs and not cells or any(t["owner"] != cut for t in stages):
+            continue
+        told = sorted((t["depth"], t["dur"]) for t in stages if t["dur"] is not None)
+        node = max(stages, key=lambda t: t["depth"], default=None)
+        if not told or any(t["dur"] is None and t is not node for t in stages) or len({t["depth"] for t in stages}) != len(stages):
+            continue
+        level = "|".join(str(attrs[d.name]["depth"] if d.name in attrs else 0) for d in spec.dims)
+        cell = "|".join(attrs[d.name]["code"].rpartition("/")[2] if d.name in attrs else "*" for d in spec.dims)
+        rows.append((level, cell, node["code"], told, n))
+    out = spark.createDataFrame(rows, "level string, cell string, node string, cond array<struct<pos:int,dur:int>>, cond_n long")
+    return out if cells else out.drop("level", "cell")
+
+
 # ---- the cell-by-cell competitor ------------------------------------------------------------------
 def percell_patterns(base: PathBase, delta: int, cuber: str = "buc", mixing: str = "cut", max_k: int | None = None) -> tuple[DataFrame, Dictionary, list[dict]]:
     """(level, cell, k, pat, n) of the frequent stage sets of every frequent cell, the dictionary of ``pat``, and a row of counts per round.

@@ -97,7 +97,7 @@ def path_probability(paths: DataFrame, fc: DataFrame, rules: DataFrame | None =
 
 
 def typical_paths(fc: DataFrame, k: int, *cell: str) -> DataFrame:
-    """The k places sequences that most paths take in full: share, and mean total dwell of those that pass."""
+    """The k sequences of places that most paths take in full, with their share of all paths."""
     n = nodes(fc, *cell)
     root = n.where("depth = 1").groupBy(*cell).agg(F.sum("n").alias("all_n")) if cell else n.where("depth = 1").agg(F.sum("n").alias("all_n"))
     stops = n.where("n_stop > 0").select(*cell, "node", "n_stop")
@@ -110,6 +110,23 @@ def typical_paths(fc: DataFrame, k: int, *cell: str) -> DataFrame:
     return rows.select(*cell, F.col("rank").cast("int").alias("rank"), "node", F.col("n_stop").alias("n"), (F.col("n_stop") / F.col("all_n")).alias("p"))
 
 
+def typical_times(paths: DataFrame, k: int) -> DataFrame:
+    """rank, node, n, p, pos, loc, mean_dwell, lead: the k commonest whole sequences, the mean dwell of each stage and of the whole.
+
+    Dwells that are not known (null or below 0) count 0, as in ``lead_time``.
+    """
+    known = lambda s: F.greatest(F.coalesce(s["dur"], F.lit(0)), F.lit(0)).cast("long")
+    rows = paths.select("w", F.array_join(places(F.col("path")), SEP).alias("node"), "path", F.aggregate("path", F.lit(0).cast("long"), lambda a, s: a + known(s)).alias("total"))
+    best = rows.groupBy("node").agg(F.sum("w").alias("n"), F.sum(F.col("w") * F.col("total")).alias("all_dwell")).orderBy(F.col("n").desc(), "node").limit(k)
+    best = best.withColumn("rank", F.row_number().over(Window.orderBy(F.col("n").desc(), "node")))
+    whole = paths.agg(F.sum("w").alias("all_n"))
+    stages = rows.join(F.broadcast(best.select("node")), "node").select("node", "w", F.posexplode("path").alias("i", "s"))
+    means = stages.groupBy("node", (F.col("i") + 1).alias("pos"), F.col("s.loc").alias("loc")).agg(F.sum(F.col("w") * known(F.col("s"))).alias("dwell"))
+    return best.join(means, "node").crossJoin(F.broadcast(whole)).select(
+        "rank", "node", "n", (F.col("n") / F.col("all_n")).alias("p"), "pos", "loc", (F.col("dwell") / F.col("n")).alias("mean_dwell"), (F.col("all_dwell") / F.col("n")).alias("lead")
+    )
+
+
 def lead_time(fc: DataFrame, *cell: str) -> DataFrame:
     """Per node the mean dwell, the expected dwell still to come (this stage and later) and n; ends count 0.
 

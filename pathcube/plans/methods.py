@@ -216,29 +216,33 @@ def tree_locdur_size(spark, d):
     return big.crossJoin(F.broadcast(T.flow_counts(paths).agg(F.count_distinct("node").alias("by_place"))))
 
 
-_COND1 = """
-steps AS (SELECT s.tid, s.node, s.pos, s.dur, coalesce(s.next, '<stop>') AS nxt, c.pos AS cp, CAST(c.pos AS VARCHAR) || '=' || CAST(c.dur AS VARCHAR) AS cond
-  FROM ship_top s JOIN ship_top c ON s.tid = c.tid AND c.pos <= s.pos),
-cn AS (SELECT node, cond, count(*) AS cond_n FROM steps GROUP BY node, cond HAVING count(*) >= {delta}),
-nn AS (SELECT node, count(*) AS node_n FROM ship_top GROUP BY node)"""
-_FOUND = """
+def exceptions_sql(delta: str, size: int = 1, eps: tuple[int, int] = (3, 100), of: str = "ship_top", key: str = "", ending: str = "SELECT * FROM dev") -> str:
+    """CTEs and SELECT of the exceptions of ``of`` (stages with tid) with conditions of ``size``; ``key``: columns of a cell, each followed by a comma."""
+    on = lambda x, y: " AND ".join([f"{x}.node = {y}.node", *[f"{x}.{c.strip()} = {y}.{c.strip()}" for c in key.split(",") if c.strip()]])
+    same = "".join(f" AND s.{c.strip()} = {{0}}.{c.strip()}" for c in key.split(",") if c.strip())
+    show = lambda c: f"CAST({c}.pos AS VARCHAR) || '=' || CAST({c}.dur AS VARCHAR)"
+    if size == 1:
+        cond, joins, last = show("c1"), f"JOIN {of} c1 ON s.tid = c1.tid AND c1.pos <= s.pos{same.format('c1')}", "c1.pos"
+    else:
+        cond = f"{show('c1')} || ',' || {show('c2')}"
+        joins, last = f"JOIN {of} c1 ON s.tid = c1.tid{same.format('c1')} JOIN {of} c2 ON s.tid = c2.tid AND c1.pos < c2.pos AND c2.pos <= s.pos{same.format('c2')}", "c2.pos"
+    k = "".join(f"s.{c.strip()}, " for c in key.split(",") if c.strip())
+    b = k.replace("s.", "b.")
+    return f"""
+steps AS (SELECT {k}s.node, s.pos, s.dur, coalesce(s.next, '<stop>') AS nxt, {last} AS cp, {cond} AS cond FROM {of} s {joins}),
+cn AS (SELECT {key}node, cond, max(cp) AS cp, count(*) AS cond_n FROM steps GROUP BY {key}node, cond HAVING count(*) >= {delta}),
+nn AS (SELECT {key}node, count(*) AS node_n FROM {of} GROUP BY {key}node),
 dev AS (
-  SELECT 'dwell' AS kind, b.node, c.cond, b.outcome, c.cond_n, coalesce(h.out_n, 0) AS out_n, b.base_n, nn.node_n
-  FROM (SELECT node, pos, CAST(dur AS VARCHAR) AS outcome, count(*) AS base_n FROM ship_top GROUP BY ALL) b
-    JOIN cn c ON c.node = b.node AND {last} < b.pos JOIN nn ON nn.node = b.node
-    LEFT JOIN (SELECT node, cond, CAST(dur AS VARCHAR) AS outcome, count(*) AS out_n FROM steps GROUP BY ALL) h ON h.node = b.node AND h.cond = c.cond AND h.outcome = b.outcome
+  SELECT {b}'dwell' AS kind, b.node, c.cond, b.outcome, c.cond_n, coalesce(h.out_n, 0) AS out_n, b.base_n, nn.node_n
+  FROM (SELECT {key}node, pos, CAST(dur AS VARCHAR) AS outcome, count(*) AS base_n FROM {of} GROUP BY ALL) b
+    JOIN cn c ON {on('c', 'b')} AND c.cp < b.pos JOIN nn ON {on('nn', 'b')}
+    LEFT JOIN (SELECT {key}node, cond, CAST(dur AS VARCHAR) AS outcome, count(*) AS out_n FROM steps GROUP BY ALL) h ON {on('h', 'b')} AND h.cond = c.cond AND h.outcome = b.outcome
   UNION ALL
-  SELECT 'move', b.node, c.cond, b.outcome, c.cond_n, coalesce(h.out_n, 0), b.base_n, nn.node_n
-  FROM (SELECT node, coalesce(next, '<stop>') AS outcome, count(*) AS base_n FROM ship_top GROUP BY ALL) b
-    JOIN cn c ON c.node = b.node JOIN nn ON nn.node = b.node
-    LEFT JOIN (SELECT node, cond, nxt AS outcome, count(*) AS out_n FROM steps GROUP BY ALL) h ON h.node = b.node AND h.cond = c.cond AND h.outcome = b.outcome)
-SELECT * FROM dev WHERE abs(out_n * node_n - base_n * cond_n) * 100 > 3 * cond_n * node_n"""
-_COND2 = """
-steps AS (SELECT s.tid, s.node, s.pos, s.dur, coalesce(s.next, '<stop>') AS nxt, c2.pos AS cp,
-    CAST(c1.pos AS VARCHAR) || '=' || CAST(c1.dur AS VARCHAR) || ',' || CAST(c2.pos AS VARCHAR) || '=' || CAST(c2.dur AS VARCHAR) AS cond
-  FROM ship_top s JOIN ship_top c1 ON s.tid = c1.tid JOIN ship_top c2 ON s.tid = c2.tid AND c1.pos < c2.pos AND c2.pos <= s.pos),
-cn AS (SELECT node, cond, count(*) AS cond_n FROM steps GROUP BY node, cond HAVING count(*) >= {delta}),
-nn AS (SELECT node, count(*) AS node_n FROM ship_top GROUP BY node)"""
+  SELECT {b}'move', b.node, c.cond, b.outcome, c.cond_n, coalesce(h.out_n, 0), b.base_n, nn.node_n
+  FROM (SELECT {key}node, coalesce(next, '<stop>') AS outcome, count(*) AS base_n FROM {of} GROUP BY ALL) b
+    JOIN cn c ON {on('c', 'b')} JOIN nn ON {on('nn', 'b')}
+    LEFT JOIN (SELECT {key}node, cond, nxt AS outcome, count(*) AS out_n FROM steps GROUP BY ALL) h ON {on('h', 'b')} AND h.cond = c.cond AND h.outcome = b.outcome)
+{ending} WHERE abs(out_n * node_n - base_n * cond_n) * {eps[1]} > {eps[0]} * cond_n * node_n"""
 
 
 def _exceptions(spark, d, size):
@@ -247,16 +251,31 @@ def _exceptions(spark, d, size):
     return found.select("kind", "node", X.show_condition(F.col("cond")).alias("cond"), "outcome", "cond_n", "out_n", "base_n", "node_n")
 
 
-@query("exceptions_1cond", f"{SHIP_STAGES},{_COND1.format(delta=DELTA)},{_FOUND.format(last="CAST(split_part(c.cond, '=', 1) AS INTEGER)")}")
+@query("exceptions_1cond", f"{SHIP_STAGES},{exceptions_sql(DELTA)}")
 def exceptions_1cond(spark, d):
     return _exceptions(spark, d, 1)
 
 
-@query("exceptions_2cond", f"{SHIP_STAGES},{_COND2.format(delta=DELTA)},{_FOUND.format(last="CAST(split_part(split_part(c.cond, ',', 2), '=', 1) AS INTEGER)")}")
+@query("exceptions_2cond", f"{SHIP_STAGES},{exceptions_sql(DELTA, 2)}")
 def exceptions_2cond(spark, d):
     return _exceptions(spark, d, 2)
 
 
+def _pattern_exceptions(size):
+    def run(spark, d):
+        b = ship(spark, d)
+        mined = M.mine_joint(b, delta_of(b), max_k=size + 1)
+        conds = M.pattern_conditions(mined, spark, "region").where(F.size("cond") == size)
+        found = X.exceptions_from_patterns(ship_top(spark, d, b)[0], conds, "0.03")
+        return found.select("kind", "node", X.show_condition(F.col("cond")).alias("cond"), "outcome", "cond_n", "out_n", "base_n", "node_n")
+
+    return run
+
+
+query("exceptions_from_patterns", f"{SHIP_STAGES},{exceptions_sql(DELTA)}")(_pattern_exceptions(1))
+query("exceptions_from_patterns_2cond", f"{SHIP_STAGES},{exceptions_sql(DELTA, 2)}")(_pattern_exceptions(2))
+
+
 @query("exceptions_minimal")
 def exceptions_minimal(spark, d):
     b = B.demo(spark, 1)
@@ -291,6 +310,14 @@ def typical_paths(spark, d):
     return T.typical_paths(T.flow_counts(ship_top(spark, d)[0]), 10)
 
 
+@query("typical_times", f"""{SHIP_STAGES}, p AS (SELECT tid, string_agg(loc, '>' ORDER BY pos) AS node, sum(greatest(dur, 0)) AS total FROM ship_top GROUP BY tid),
+t AS (SELECT node, count(*) AS n, sum(total) AS all_dwell, row_number() OVER (ORDER BY count(*) DESC, node) AS rank FROM p GROUP BY node ORDER BY n DESC, node LIMIT 5)
+SELECT CAST(rank AS INTEGER) AS rank, t.node, n, n / (SELECT count(*) FROM p) AS p, CAST(pos AS INTEGER) AS pos, loc, sum(greatest(dur, 0)) / n AS mean_dwell, all_dwell / n AS lead
+FROM t JOIN p ON p.node = t.node JOIN ship_top s ON s.tid = p.tid GROUP BY rank, t.node, n, pos, loc, all_dwell""")
+def typical_times(spark, d):
+    return T.typical_times(ship_top(spark, d)[0], 5)
+
+
 @query("lead_time", f"""{SHIP_STAGES},
 o AS (SELECT node, count(*) AS n, sum(CASE WHEN dur > 0 THEN dur ELSE 0 END) AS dwell FROM ship_top GROUP BY node),
 r AS (SELECT a.node, sum(CASE WHEN b.dur > 0 THEN b.dur ELSE 0 END) AS rest FROM ship_top a JOIN ship_top b ON a.tid = b.tid AND b.pos >= a.pos GROUP BY a.node)
@@ -435,7 +462,21 @@ query("similarity_js", f"""{_OUT},
 e AS (SELECT level, cell, parent_level, parent, node, kind, max(total) AS reach,
   (sum(n / total * log2(2 * (n / total) / (n / total + pn / pt)) + pn / pt * log2(2 * (pn / pt) / (n / total + pn / pt))) + 1 - sum(pn / pt)) / 2 AS js FROM mat GROUP BY ALL)
 SELECT level, cell, parent_level, parent, round(1 - sum(js * reach) / sum(reach), 6) AS phi FROM e GROUP BY ALL""")(_phi(C.phi_js))
-query("similarity_cos")(_phi(C.phi_coemission))
+_CO = f"""{_OUT},
+pr AS (SELECT * FROM pairs UNION SELECT DISTINCT level, cell, level, cell FROM cube),
+mm AS (SELECT p.*, c.node, c.kind, c.outcome, CAST(c.n AS DOUBLE) * q.n / (CAST(c.total AS DOUBLE) * q.total) AS pq FROM pr p JOIN outc c USING (level, cell)
+  JOIN outc q ON q.level = p.parent_level AND q.cell = p.parent AND q.node = c.node AND q.kind = c.kind AND q.outcome = c.outcome),
+dw AS (SELECT level, cell, parent_level, parent, node, ln(sum(pq)) AS l FROM mm WHERE kind = 'dwell' GROUP BY ALL),
+mv AS (SELECT level, cell, parent_level, parent, CASE WHEN node = '' THEN outcome ELSE node || '>' || outcome END AS node, ln(pq) AS m FROM mm WHERE kind = 'move' AND outcome <> '<stop>'),
+st AS (SELECT level, cell, parent_level, parent, node, l + m AS l FROM dw JOIN mv USING (level, cell, parent_level, parent, node)),
+sp AS (SELECT level, cell, parent_level, parent, node AS stop, ln(pq) AS ls,
+  unnest(list_transform(range(1, len(string_split(node, '>')) + 1), lambda i: array_to_string(list_slice(string_split(node, '>'), 1, i), '>'))) AS node FROM mm WHERE kind = 'move' AND outcome = '<stop>'),
+wh AS (SELECT level, cell, parent_level, parent, stop, sum(l) + min(ls) AS l FROM sp JOIN st USING (level, cell, parent_level, parent, node) GROUP BY ALL),
+co AS (SELECT level, cell, parent_level, parent, sum(exp(l)) AS co FROM wh GROUP BY ALL)
+SELECT p.level, p.cell, p.parent_level, p.parent, round(c.co / sqrt(a.co * b.co), 6) AS phi FROM pairs p JOIN co c USING (level, cell, parent_level, parent)
+  JOIN co a ON a.level = p.level AND a.cell = p.cell AND a.parent_level = p.level AND a.parent = p.cell
+  JOIN co b ON b.level = p.parent_level AND b.cell = p.parent AND b.parent_level = p.parent_level AND b.parent = p.parent"""
+query("similarity_cos", _CO)(_phi(C.phi_coemission))
 
 
 @query("similarity_tv", f"""{SHIP_STAGES},{LEVELS}, ice AS ({ICE}),
@@ -461,14 +502,28 @@ def redundant_cells(spark, d):
     return C.redundant_cells(phi, TAU).withColumn("phi", F.round("phi", 6))
 
 
-@query("redundant_against_kept")
+_AGAINST = f"""{_KL}, r1 AS (SELECT level, cell, min(phi) AS phi FROM kl WHERE level IN ('1|0|0|0', '0|1|0|0') GROUP BY level, cell HAVING min(phi) > {TAU}),
+r2 AS (SELECT level, cell, min(phi) AS phi FROM kl WHERE level = '1|1|0|0' AND (parent_level, parent) NOT IN (SELECT (level, cell) FROM r1) GROUP BY level, cell HAVING min(phi) > {TAU})
+SELECT level, cell, round(phi, 6) AS phi FROM (SELECT * FROM r1 UNION ALL SELECT * FROM r2)"""
+
+
+@query("redundant_against_kept", _AGAINST)
 def redundant_against_kept(spark, d):
     fc, b = ship_cube(spark, d)
     phi = C.phi_kl(fc, ship_pairs(b, fc.select("level", "cell").distinct()))
     return C.redundant_against_kept(phi, TAU).withColumn("phi", F.round("phi", 6))
 
 
-@query("read_through")
+_THROUGH = f"""{_KL}, red AS (SELECT level, cell FROM kl GROUP BY level, cell HAVING min(phi) > {TAU}),
+up AS (SELECT level, cell, min({{'l': parent_level, 'c': parent}}) AS u FROM pairs GROUP BY level, cell),
+s0 AS (SELECT DISTINCT level, cell, level AS fl, cell AS fc FROM cube),
+s1 AS (SELECT s0.level, s0.cell, CASE WHEN red.cell IS NULL OR u IS NULL THEN fl ELSE u.l END AS fl, CASE WHEN red.cell IS NULL OR u IS NULL THEN fc ELSE u.c END AS fc
+  FROM s0 LEFT JOIN red ON red.level = fl AND red.cell = fc LEFT JOIN up ON up.level = fl AND up.cell = fc)
+SELECT s1.level, s1.cell, CASE WHEN red.cell IS NULL OR u IS NULL THEN fl ELSE u.l END AS from_level, CASE WHEN red.cell IS NULL OR u IS NULL THEN fc ELSE u.c END AS from_cell
+  FROM s1 LEFT JOIN red ON red.level = fl AND red.cell = fc LEFT JOIN up ON up.level = fl AND up.cell = fc"""
+
+
+@query("read_through", _THROUGH)
 def read_through(spark, d):
     fc, b = ship_cube(spark, d)
     cells = fc.select("level", "cell").distinct()
@@ -519,7 +574,23 @@ def cube_size(spark, d):
     return C.cube_size(ship_cube(spark, d)[0])
 
 
-@query("cube_exceptions")
+_IN_CELLS = f"""{SHIP_STAGES},{LEVELS}, ice AS ({ICE}),
+top_cells AS (SELECT c.level, c.cell, s.* FROM ship_top s JOIN ship_cells c USING (tid) WHERE c.level IN {_PICK} AND (c.level, c.cell) IN (SELECT (level, cell) FROM ice))"""
+
+
+@query("cube_exceptions_from_patterns", f"{_IN_CELLS},{exceptions_sql(DELTA, of='top_cells', key='level, cell, ')}")
+def cube_exceptions_from_patterns(spark, d):
+    """The exceptions of all cells of four cuboids, their conditions read off the jointly mined patterns."""
+    b = ship(spark, d)
+    mined = M.mine_joint(b, delta_of(b), max_k=4)
+    conds = M.pattern_conditions(mined, spark, "region", cells=True).where((F.size("cond") == 1) & F.col("level").isin([C.level_name(x) for x in _OBSERVED]))
+    cells = C.iceberg_cells(b, delta_of(b)).select(*C.CELL)
+    rows = C.with_cells(ship_top(spark, d, b)[0], b.spec, _OBSERVED, "w", "path").join(cells, C.CELL, "left_semi")
+    got = X.exceptions_from_patterns(rows, conds, "0.03", *C.CELL)
+    return got.select("level", "cell", "kind", "node", X.show_condition(F.col("cond")).alias("cond"), "outcome", "cond_n", "out_n", "base_n", "node_n")
+
+
+@query("cube_exceptions", f"{_IN_CELLS},{exceptions_sql(DELTA, of='top_cells', key='level, cell, ')}")
 def cube_exceptions(spark, d):
     b = ship(spark, d)
     got = C.cube_exceptions(b, delta_of(b), "0.03", "region", _OBSERVED, max_cond=1)
@@ -541,6 +612,32 @@ whole AS (SELECT level, cell, node, depth, loc, CAST(dur AS VARCHAR) AS dur, nxt
   UNION ALL SELECT level, cell, node, depth, loc, '*', nxt, CAST(sum(n) AS BIGINT), 'region/0' FROM top GROUP BY level, cell, node, depth, loc, nxt)"""
 
 
+def _parents() -> str:
+    """Every level with each of its parents, as SQL pairs."""
+    from itertools import product
+
+    depths = [d.depth for d in B.SHIP_DIMS]
+    return ", ".join(f"('{C.level_name(x)}', '{C.level_name(x[:i] + (x[i] - 1,) + x[i + 1 :])}')" for x in product(*[range(k + 1) for k in depths]) for i in range(len(x)) if x[i])
+
+
+_WHOLE_KL = f"""{_WHOLE},
+raw AS (SELECT path_level, level, cell, node, 'dwell' AS kind, dur AS outcome, n FROM whole UNION ALL SELECT path_level, level, cell, node, 'move', coalesce(nxt, '<stop>'), n FROM whole
+  UNION ALL SELECT path_level, level, cell, '', 'move', loc, n FROM whole WHERE depth = 1),
+outc AS (SELECT path_level, level, cell, node, kind, outcome, sum(n) AS n, sum(sum(n)) OVER (PARTITION BY path_level, level, cell, node, kind) AS total FROM raw GROUP BY ALL),
+roots AS (SELECT path_level, level, cell, sum(n) AS root_n FROM whole WHERE depth = 1 GROUP BY ALL),
+pairs AS (SELECT DISTINCT a.level, a.cell, b.level AS parent_level, b.cell AS parent FROM ship_cells a JOIN ship_cells b ON a.tid = b.tid
+  AND (a.level, b.level) IN ({_parents()}) WHERE (a.level, a.cell) IN (SELECT (level, cell) FROM ice)),
+kl AS (SELECT c.path_level, p.level, p.cell, p.parent_level, p.parent, exp(-greatest(sum(c.n * ln(c.n * q.total / (c.total * q.n))) / max(root_n), 0)) AS phi
+  FROM pairs p JOIN outc c USING (level, cell) JOIN outc q ON q.path_level = c.path_level AND q.level = p.parent_level AND q.cell = p.parent AND q.node = c.node AND q.kind = c.kind AND q.outcome = c.outcome
+  JOIN roots r ON r.path_level = c.path_level AND r.level = c.level AND r.cell = c.cell GROUP BY ALL)"""
+_WHOLE_SQL = {
+    "whole_similarity_kl": f"{_WHOLE_KL} SELECT path_level, level, cell, parent_level, parent, round(phi, 6) AS phi FROM kl",
+    "whole_redundant_cells": f"{_WHOLE_KL} SELECT path_level, level, cell, round(min(phi), 6) AS phi FROM kl GROUP BY path_level, level, cell HAVING min(phi) > {TAU}",
+    "whole_deviating_cells": f"""{_WHOLE_KL}, f AS (SELECT path_level, level, cell, max(phi) AS phi FROM kl GROUP BY ALL)
+SELECT path_level, level, cell, round(phi, 6) AS phi FROM f QUALIFY row_number() OVER (PARTITION BY path_level ORDER BY phi, level, cell) <= 5""",
+}
+
+
 @query("whole_cube_flow_counts", f"{_WHOLE} SELECT * FROM whole")
 def whole_cube_flow_counts(spark, d):
     return whole_cube(spark, d)[0].withColumn("dur", F.coalesce(F.col("dur").cast("string"), F.lit("*")))
@@ -584,11 +681,11 @@ def _whole_deviating(fc, pairs):
 
 
 for _name, _f in (("kl", C.phi_kl), ("js", C.phi_js), ("cos", C.phi_coemission)):
-    query(f"whole_similarity_{_name}")(_whole(_f))
-query("whole_redundant_cells")(_whole(lambda fc, pairs: C.redundant_cells(C.phi_kl(fc, pairs), TAU)))
+    query(f"whole_similarity_{_name}", _WHOLE_SQL.get(f"whole_similarity_{_name}"))(_whole(_f))
+query("whole_redundant_cells", _WHOLE_SQL["whole_redundant_cells"])(_whole(lambda fc, pairs: C.redundant_cells(C.phi_kl(fc, pairs), TAU)))
 query("whole_redundant_against_kept")(_whole(lambda fc, pairs: C.redundant_against_kept(_whole_kl(fc, pairs), TAU)))
 query("whole_read_through")(_whole(_whole_read))
-query("whole_deviating_cells")(_whole(_whole_deviating))
+query("whole_deviating_cells", _WHOLE_SQL["whole_deviating_cells"])(_whole(_whole_deviating))
 
 
 @query("whole_similarity_tv")
@@ -640,7 +737,17 @@ def l1_tokens(spark, d):
     return got.select(name_of({c: F.col(c) for c in K.FIELDS}).alias("token"), "support")
 
 
-@query("table3_tokens")
+def _table3() -> str:
+    """The rows written out from the running example's own values."""
+    rows = []
+    for tid, product, brand, text in B.DEMO_ROWS:
+        stages = text.split()
+        names = "".join(x[0] for x in stages)
+        rows.append((tid, ",".join([B.DEMO_CODES[product], B.DEMO_CODES[brand], *[f"({names[: i + 1]},{x[1:]})" for i, x in enumerate(stages)]])))
+    return "SELECT CAST(tid AS BIGINT) AS tid, tokens FROM (VALUES " + ", ".join(f"({t}, '{x}')" for t, x in rows) + ") t(tid, tokens)"
+
+
+@query("table3_tokens", _table3())
 def table3_tokens(spark, d):
     """The running example in digits: attributes by dimension and depth digits, stages by place prefix and dwell."""
     rows = B.demo(spark, 1).paths
@@ -675,7 +782,19 @@ def joint_by_join(spark, d):
     return ship_mined(spark, d, strategy="join", max_k=2).table(spark).where("k = 2").select("pattern", "support")
 
 
-@query("joint_all")
+_ALL = f"""{_K3}, l3 AS (SELECT p.x, p.y, q.y AS z, count(*) AS n FROM tw p JOIN tw q ON p.tid = q.tid AND p.x = q.x AND p.y < q.y JOIN l2 ON l2.x = p.y AND l2.y = q.y GROUP BY p.x, p.y, q.y HAVING count(*) >= {DELTA}),
+th AS (SELECT p.tid, p.x, p.y, q.y AS z FROM tw p JOIN tw q ON p.tid = q.tid AND p.x = q.x AND p.y < q.y JOIN l3 ON l3.x = p.x AND l3.y = p.y AND l3.z = q.y),
+l4 AS (SELECT a.x, a.y, a.z, b.z AS u, count(*) AS n FROM th a JOIN th b ON a.tid = b.tid AND a.x = b.x AND a.y = b.y AND a.z < b.z JOIN l2 ON l2.x = a.z AND l2.y = b.z GROUP BY ALL HAVING count(*) >= {DELTA}),
+fo AS (SELECT a.tid, a.x, a.y, a.z, b.z AS u FROM th a JOIN th b ON a.tid = b.tid AND a.x = b.x AND a.y = b.y AND a.z < b.z JOIN l4 ON l4.x = a.x AND l4.y = a.y AND l4.z = a.z AND l4.u = b.z),
+l5 AS (SELECT a.x, a.y, a.z, a.u, b.u AS v, count(*) AS n FROM fo a JOIN fo b ON a.tid = b.tid AND a.x = b.x AND a.y = b.y AND a.z = b.z AND a.u < b.u JOIN l2 ON l2.x = a.u AND l2.y = b.u GROUP BY ALL HAVING count(*) >= {DELTA})
+SELECT CAST(1 AS INTEGER) AS k, t AS pattern, support FROM l1
+UNION ALL SELECT 2, a.t || ' & ' || b.t, count(*) FROM ft a JOIN ft b ON a.tid = b.tid AND {_PAIR.format(a='a', b='b')} GROUP BY a.t, b.t HAVING count(*) >= {DELTA}
+UNION ALL SELECT 3, x || ' & ' || y || ' & ' || z, n FROM l3
+UNION ALL SELECT 4, x || ' & ' || y || ' & ' || z || ' & ' || u, n FROM l4
+UNION ALL SELECT 5, x || ' & ' || y || ' & ' || z || ' & ' || u || ' & ' || v, n FROM l5"""
+
+
+@query("joint_all", _ALL)
 def joint_all(spark, d):
     return ship_mined(spark, d).table(spark).select("k", "pattern", "support")
 
@@ -727,7 +846,14 @@ def bruteforce_demo(spark, d):
     return spark.createDataFrame([(len(p), " & ".join(p), n) for p, n in got.items()], "k int, pattern string, support long")
 
 
-@query("prefixspan_places")
+_SEQ = f"""{SHIP_STAGES},
+s1 AS (SELECT DISTINCT tid, loc AS sequence FROM ship_top),
+s2 AS (SELECT DISTINCT a.tid, a.loc || '>' || b.loc AS sequence FROM ship_top a JOIN ship_top b ON a.tid = b.tid AND a.pos < b.pos),
+s3 AS (SELECT DISTINCT a.tid, a.loc || '>' || b.loc || '>' || c.loc AS sequence FROM ship_top a JOIN ship_top b ON a.tid = b.tid AND a.pos < b.pos JOIN ship_top c ON a.tid = c.tid AND b.pos < c.pos)
+SELECT sequence, count(*) AS n FROM (SELECT * FROM s1 UNION ALL SELECT * FROM s2 UNION ALL SELECT * FROM s3) GROUP BY sequence HAVING count(*) >= {DELTA}"""
+
+
+@query("prefixspan_places", _SEQ)
 def prefixspan_places(spark, d):
     b = ship(spark, d)
     return M.mine_prefixspan(b, delta_of(b), "region", 3)

@@ -12,7 +12,8 @@ from pathcube.operators import tree as T
 from pathcube.plans.methods import CELLS, ICE, SHIP, SHIP_STAGES, delta_of, ship_top
 from pathcube.sources import bases as B
 from pathcube.sources import synth as S
-from pathcube.sources.tables import table
+from pathcube.sources.store import materialise
+from pathcube.sources.tables import as_struct_json, read_readings, table, write_bucketed, write_cube, write_json
 from pathcube.streaming import stream
 
 QUERIES, SQL = {}, {}
@@ -351,7 +352,12 @@ def node_entropy(spark, d):
     return T.entropy(T.flow_counts(ship_top(spark, d)[0])).select("node", F.round(F.col("entropy"), 6).alias("entropy"))
 
 
-@query("pandas_phi")
+_TV = f"""{SHIP_STAGES}, m AS (SELECT home_1, next, count(*) AS n FROM ship_top JOIN ship_dims USING (tid) WHERE pos = 1 AND next IS NOT NULL GROUP BY home_1, next),
+p AS (SELECT h.home_1, r.r_name, coalesce(n, 0) / sum(coalesce(n, 0)) OVER (PARTITION BY h.home_1) AS p FROM (SELECT DISTINCT home_1 FROM m) h CROSS JOIN region r LEFT JOIN m ON m.home_1 = h.home_1 AND m.next = r.r_name)
+SELECT a.home_1, b.home_1 AS other, round(1 - sum(abs(a.p - b.p)) / 2, 6) AS phi FROM p a JOIN p b ON a.home_1 < b.home_1 AND a.r_name = b.r_name GROUP BY a.home_1, b.home_1"""
+
+
+@query("pandas_phi", _TV)
 def pandas_phi(spark, d):
     paths, b = ship_top(spark, d)
     regions = sorted(set(b.spec.cuts[1].mapping.values()))
@@ -429,9 +435,89 @@ def stream_counts_upkeep(spark, d):
     return stream.CountsUpkeep(spark).run(arriving)
 
 
-@query("stream_late_rows", "SELECT event_type, count(*) AS n FROM events GROUP BY event_type")
+_LATE = """WITH b AS (SELECT (min(epoch_us(ts)) + max(epoch_us(ts))) // 2 AS middle FROM events),
+w AS (SELECT max(epoch_us(ts)) // 1000 - 3600000 AS mark FROM events, b WHERE epoch_us(ts) <= middle AND event_type <> 'error')
+SELECT event_type, count(*) AS n FROM events, b, w WHERE NOT (event_type = 'error' AND epoch_us(ts) <= middle AND epoch_us(ts) <= mark * 1000) GROUP BY event_type"""
+
+
+@query("stream_late_rows", _LATE)
 def stream_late_rows(spark, d):
-    """Rows inside the watermark are all counted once, copies not twice."""
-    folder = stream.split_events(spark, d)
-    seen = stream.distinct_readings(stream.read_events(spark, folder, 100))
-    return stream.replay(seen.select("event_id", "event_type")).groupBy("event_type").agg(F.count_distinct("event_id").alias("n"))
+    """Copies of one batch count once; rows that come a batch late and lie before the watermark are gone."""
+    seen = stream.distinct_readings(stream.read_events(spark, stream.late_events(spark, d)))
+    return stream.replay(seen.select("event_id", "event_type")).groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("stream_join_static", "SELECT user_id, c_mktsegment AS segment, count(*) AS n FROM events LEFT JOIN customer ON user_id = c_custkey GROUP BY user_id, c_mktsegment")
+def stream_join_static(spark, d):
+    dims = table(spark, d, "customer").select(F.col("c_custkey").cast("long").alias("user_id"), F.col("c_mktsegment").alias("segment"))
+    joined = stream.with_dims(stream.read_events(spark, stream.split_events(spark, d)).select("user_id"), dims, "user_id")
+    return stream.replay(joined).groupBy("user_id", "segment").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("stream_join_stream", """SELECT a.user_id, b.user_id AS other, a.event_type, a.ts, b.ts AS ts2 FROM events a JOIN events b ON a.event_type = b.event_type AND a.user_id < b.user_id
+AND abs(epoch_us(a.ts) - epoch_us(b.ts)) <= 600000000""")
+def stream_join_stream(spark, d):
+    got = stream.replay(stream.copresence(stream.read_events(spark, stream.split_events(spark, d))))
+    return got.withColumns({c: F.col(c).cast("timestamp_ntz") for c in ("ts", "ts2")})
+
+
+# ---- sources and sinks ----------------------------------------------------------------------------
+_READ = "SELECT CAST(user_id AS VARCHAR) AS epc, event_type AS loc, ts FROM events"
+
+
+def _readings_through(fmt):
+    def run(spark, d):
+        at = f"{stream.shared_dir(spark)}/readings-{stream.uuid.uuid4().hex}"
+        rows = table(spark, d, "events").select(F.col("user_id").cast("string").alias("epc"), F.col("event_type").alias("loc"), "ts")
+        if fmt == "csv":
+            rows.write.option("header", "true").csv(at)
+        else:
+            write_json(rows, at)
+        return read_readings(spark, at, fmt)
+
+    return run
+
+
+query("source_csv", _READ)(_readings_through("csv"))
+query("source_json", _READ)(_readings_through("json"))
+
+
+@query("sink_bucketed", "SELECT o_orderpriority, count(*) AS n FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY o_orderpriority")
+def sink_bucketed(spark, d):
+    """Both sides written in buckets of the tag: their join moves no rows."""
+    tag = stream.uuid.uuid4().hex
+    for name, key in (("orders", "o_orderkey"), ("lineitem", "l_orderkey")):
+        write_bucketed(table(spark, d, name).select(*([key, "o_orderpriority"] if name == "orders" else [key])), f"{name}_{tag}", key, 8)
+    o, line = spark.table(f"orders_{tag}"), spark.table(f"lineitem_{tag}")
+    got = o.hint("merge").join(line, F.col("o_orderkey") == F.col("l_orderkey")).groupBy("o_orderpriority").agg(F.count(F.lit(1)).alias("n"))
+    out = materialise(got, "bucketed")
+    for name in ("orders", "lineitem"):
+        spark.sql(f"DROP TABLE {name}_{tag}")
+    return out
+
+
+@query("sink_cube", f"{CELLS}, c AS (SELECT level, cell, count(*) AS n FROM ship_cells GROUP BY level, cell) SELECT cell, n FROM c WHERE level = '1|1|0|0'")
+def sink_cube(spark, d):
+    """Cells in a folder for each level: a query of one level reads its folder alone."""
+    from pathcube.operators import cube as C
+
+    at = f"{stream.shared_dir(spark)}/cube-{stream.uuid.uuid4().hex}"
+    write_cube(C.all_cells(B.shipments(spark, d)), at, ("level",))
+    return spark.read.parquet(at).where("level = '1|1|0|0'").select("cell", "n")
+
+
+@query("sink_struct_json", "SELECT event_type, to_json({n: count(*), users: count(DISTINCT user_id)}) AS json FROM events GROUP BY event_type")
+def sink_struct_json(spark, d):
+    rows = table(spark, d, "events").groupBy("event_type").agg(F.count(F.lit(1)).alias("n"), F.count_distinct("user_id").alias("users"))
+    return as_struct_json(rows, "event_type")
+
+
+@query("join_lateral_asof", _ASOF)
+def join_lateral_asof(spark, d):
+    """The row before each purchase by a lateral subquery over the user's own rows, gathered once per user."""
+    e = table(spark, d, "events").select("event_id", "user_id", "ts", "event_type")
+    rows = e.groupBy("user_id").agg(F.array_sort(F.collect_list(F.struct("ts", "event_id", "event_type"))).alias("r"))
+    name = f"asof_{stream.uuid.uuid4().hex}"
+    rows.createOrReplaceTempView(name)
+    return spark.sql(f"""SELECT x.event_id, x.prev FROM {name}, LATERAL (
+        SELECT s.c.event_id AS event_id, get(r, s.pos - 1).event_type AS prev, s.c.event_type AS kind FROM (SELECT posexplode(r) AS (pos, c)) s) x WHERE x.kind = 'purchase'""")

@@ -13,7 +13,7 @@ from pathcube.operators import cube as C
 from pathcube.operators import exceptions as X
 from pathcube.operators import miner as M
 from pathcube.operators import tree as T
-from pathcube.plans.methods import CELLS, SHIP_STAGES, delta_of, ship_cube, ship_pairs, ship_top
+from pathcube.plans.methods import _KL, CELLS, DELTA, SHIP_STAGES, delta_of, exceptions_sql, ship_cube, ship_pairs, ship_top
 from pathcube.sources import bases as B
 from pathcube.sources import synth as S
 from pathcube.sources.store import materialise
@@ -146,7 +146,11 @@ def w9_question1(spark, d):
     return T.typical_paths(T.flow_counts(paths.where("segment_1 = 'BUILDING' and home_1 = 'ASIA'")), 5)
 
 
-@query("w9_slow_exceptions")
+_SLOW = f"""{SHIP_STAGES},{exceptions_sql(DELTA, eps=(2, 100), ending="SELECT node, cond, outcome, cond_n, (out_n / cond_n - base_n / node_n) * CAST(outcome AS INTEGER) * cond_n AS gain FROM (SELECT * FROM dev WHERE kind = 'dwell')")}
+ORDER BY gain DESC, node, cond, outcome LIMIT 10"""
+
+
+@query("w9_slow_exceptions", _SLOW)
 def w9_slow_exceptions(spark, d):
     paths, b = ship_top(spark, d)
     found = X.slow_exceptions(X.find_exceptions(paths, "0.02", delta_of(b), max_cond=1), 10)
@@ -170,7 +174,8 @@ def w9_question3(spark, d):
     return T.contrast(of("1996"), of("2000")).withColumn("shift", F.round("shift", 9))
 
 
-@query("w10_compaction")
+@query("w10_compaction", f"""{_KL}, m AS (SELECT level, cell, min(phi) AS p FROM kl GROUP BY level, cell), c AS (SELECT DISTINCT level, cell FROM cube)
+SELECT tau, (SELECT count(*) FROM c) AS cells, CAST(sum((p > tau)::INT) AS BIGINT) AS redundant FROM m, (VALUES (0.5::DOUBLE), (0.8::DOUBLE), (0.9::DOUBLE), (0.95::DOUBLE), (0.99::DOUBLE)) t(tau) GROUP BY tau""")
 def w10_compaction(spark, d):
     """Cells kept as the similarity threshold moves."""
     fc, b = ship_cube(spark, d)

@@ -34,19 +34,39 @@ def split_events(spark: SparkSession, sf_dir: str, files: int = 4) -> str:
     edges = [None, *bounds, None]
     for low, high in zip(edges[:-1], edges[1:], strict=True):
         part = df if low is None else df.where(F.col("__us") > low)
-        part = part if high is None else part.where(F.col("__us") <= high)
+        part = part if high is None else part.where((F.col("__us") <= high) | (F.col("__us").isNull() if low is None else F.lit(False)))
         part.drop("__us").coalesce(1).write.mode("append").parquet(path)
     return path
 
 
+def late_events(spark: SparkSession, sf_dir: str, late: str = "error") -> str:
+    """Two files: the first half of time without its ``late`` rows, all others twice; then the second half and those that came late."""
+    path = f"{shared_dir(spark)}/late-{uuid.uuid4().hex}"
+    df = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("__us", F.unix_micros(F.col("ts").cast("timestamp")))
+    ends = df.agg(F.min("__us"), F.max("__us")).first()
+    middle = (ends[0] + ends[1]) // 2 if ends[0] is not None else 0
+    first = (F.col("__us") <= middle) & (F.col("event_type") != late)
+    early = df.where(first)
+    early.unionByName(early).drop("__us").coalesce(1).write.mode("append").parquet(path)
+    df.where(~first).drop("__us").coalesce(1).write.mode("append").parquet(path)
+    return path
+
+
 def replay(stream: DataFrame, mode: str = "append") -> DataFrame:
     """Run to the end of what is there; rows of the last complete state, or all appended ones."""
     spark = stream.sparkSession
-    name = f"s{uuid.uuid4().hex}"
-    at = f"{shared_dir(spark)}/stream-{name}"
-    query = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", at).trigger(availableNow=True).start()
+    at = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+    seen = []
+
+    def keep(batch: DataFrame, i: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{at}/out/{i}")
+        seen.append(i)
+
+    query = stream.writeStream.foreachBatch(keep).outputMode(mode).option("checkpointLocation", f"{at}/log").trigger(availableNow=True).start()
     query.awaitTermination()
-    return spark.table(name)
+    if not seen:
+        return spark.createDataFrame([], stream.schema)
+    return spark.read.schema(stream.schema).parquet(*[f"{at}/out/{i}" for i in (seen[-1:] if mode == "complete" else sorted(set(seen)))])
 
 
 def distinct_readings(events: DataFrame, delay: str = "1 hour") -> DataFrame:
@@ -160,6 +180,11 @@ class CountsUpkeep:
         return self.current()
 
 
+def with_dims(events: DataFrame, dims: DataFrame, key: str) -> DataFrame:
+    """Stream-static join: the table is read anew for every batch; it may be changed between batches."""
+    return events.join(dims, key, "left")
+
+
 def copresence(events: DataFrame, within: str = "10 minutes", delay: str = "1 hour") -> DataFrame:
     """Stream-stream join: two users' readings at one place within an interval."""
     a = events.select("user_id", "event_type", "ts").withWatermark("ts", delay)
