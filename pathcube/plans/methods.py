@@ -623,7 +623,7 @@ def _parents() -> str:
 _WHOLE_KL = f"""{_WHOLE},
 raw AS (SELECT path_level, level, cell, node, 'dwell' AS kind, dur AS outcome, n FROM whole UNION ALL SELECT path_level, level, cell, node, 'move', coalesce(nxt, '<stop>'), n FROM whole
   UNION ALL SELECT path_level, level, cell, '', 'move', loc, n FROM whole WHERE depth = 1),
-outc AS (SELECT path_level, level, cell, node, kind, outcome, sum(n) AS n, sum(sum(n)) OVER (PARTITION BY path_level, level, cell, node, kind) AS total FROM raw GROUP BY ALL),
+outc AS (SELECT path_level, level, cell, node, kind, outcome, sum(n) AS n, sum(sum(n)) OVER (PARTITION BY path_level, level, cell, node, kind) AS total FROM raw GROUP BY path_level, level, cell, node, kind, outcome),
 roots AS (SELECT path_level, level, cell, sum(n) AS root_n FROM whole WHERE depth = 1 GROUP BY ALL),
 pairs AS (SELECT DISTINCT a.level, a.cell, b.level AS parent_level, b.cell AS parent FROM ship_cells a JOIN ship_cells b ON a.tid = b.tid
   AND (a.level, b.level) IN ({_parents()}) WHERE (a.level, a.cell) IN (SELECT (level, cell) FROM ice)),

@@ -13,7 +13,7 @@ from pathcube.plans.methods import CELLS, ICE, SHIP, SHIP_STAGES, delta_of, ship
 from pathcube.sources import bases as B
 from pathcube.sources import synth as S
 from pathcube.sources.store import materialise
-from pathcube.sources.tables import as_struct_json, read_readings, table, write_bucketed, write_cube, write_json
+from pathcube.sources.tables import as_struct_json, read_readings, table, write_bucketed, write_csv, write_cube, write_json
 from pathcube.streaming import stream
 
 QUERIES, SQL = {}, {}
@@ -469,10 +469,7 @@ def _readings_through(fmt):
     def run(spark, d):
         at = f"{stream.shared_dir(spark)}/readings-{stream.uuid.uuid4().hex}"
         rows = table(spark, d, "events").select(F.col("user_id").cast("string").alias("epc"), F.col("event_type").alias("loc"), "ts")
-        if fmt == "csv":
-            rows.write.option("header", "true").csv(at)
-        else:
-            write_json(rows, at)
+        (write_csv if fmt == "csv" else write_json)(rows, at)
         return read_readings(spark, at, fmt)
 
     return run

@@ -9,6 +9,8 @@ NAMES = (
     "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 )
 READINGS = "epc string, loc string, ts timestamp_ntz"
+#: Text files keep microseconds.
+TIMES = {"timestampNTZFormat": "yyyy-MM-dd'T'HH:mm:ss.SSSSSS"}
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -17,7 +19,7 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 def read_readings(spark: SparkSession, path: str, fmt: str = "csv") -> DataFrame:
     """Readings from text files, never inferring a schema."""
-    reader = spark.read.schema(READINGS)
+    reader = spark.read.schema(READINGS).options(**TIMES)
     return reader.option("header", "true").csv(path) if fmt == "csv" else reader.json(path)
 
 
@@ -35,7 +37,11 @@ def write_noop(df: DataFrame) -> None:
 
 
 def write_json(df: DataFrame, path: str) -> None:
-    df.write.mode("overwrite").json(path)
+    df.write.mode("overwrite").options(**TIMES).json(path)
+
+
+def write_csv(df: DataFrame, path: str) -> None:
+    df.write.mode("overwrite").options(**TIMES).option("header", "true").csv(path)
 
 
 def as_struct_json(df: DataFrame, *keys: str, name: str = "json") -> DataFrame:

@@ -40,15 +40,20 @@ def split_events(spark: SparkSession, sf_dir: str, files: int = 4) -> str:
 
 
 def late_events(spark: SparkSession, sf_dir: str, late: str = "error") -> str:
-    """Two files: the first half of time without its ``late`` rows, all others twice; then the second half and those that came late."""
+    """Three files: the first half of time without its ``late`` rows, every row twice; the next quarter; the last quarter and those that came late.
+
+    A batch's late rows are told by the watermark that the batch before it began with, so a batch lies between.
+    """
     path = f"{shared_dir(spark)}/late-{uuid.uuid4().hex}"
     df = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("__us", F.unix_micros(F.col("ts").cast("timestamp")))
     ends = df.agg(F.min("__us"), F.max("__us")).first()
-    middle = (ends[0] + ends[1]) // 2 if ends[0] is not None else 0
+    middle, third = ((ends[0] + ends[1]) // 2, (ends[0] + 3 * ends[1]) // 4) if ends[0] is not None else (0, 0)
     first = (F.col("__us") <= middle) & (F.col("event_type") != late)
     early = df.where(first)
     early.unionByName(early).drop("__us").coalesce(1).write.mode("append").parquet(path)
-    df.where(~first).drop("__us").coalesce(1).write.mode("append").parquet(path)
+    between = (F.col("__us") > middle) & (F.col("__us") <= third)
+    for rows in (df.where(between), df.where(~first & ~between)):
+        rows.drop("__us").coalesce(1).write.mode("append").parquet(path)
     return path
 
 
