@@ -37,6 +37,25 @@ def with_cells(df: DataFrame, spec: PathSpec, levels: list[tuple[int, ...]], *ke
     return df.select(*keep, F.explode(cells).alias("__c")).select(F.col("__c.level").alias("level"), F.col("__c.cell").alias("cell"), *keep)
 
 
+def frequent_cells(rows: DataFrame, spec: PathSpec, delta: int, *keep: str) -> DataFrame:
+    """level, cell, keep... of ``rows`` (w, the attribute columns) for every cell of at least ``delta``, one attribute after another.
+
+    After each attribute the cells so far are counted and infrequent ones go, with all that would be made of them: rows are
+    never multiplied by the whole lattice, only by the frequent part of it.
+    """
+    columns = spec.columns()
+    now = rows.select(*keep, *columns, F.lit(None).cast("string").alias("level"), F.lit(None).cast("string").alias("cell"))
+    for d in spec.dims:
+        value = lambda k, d=d: F.lit(ANY) if k == 0 else F.coalesce(F.col(d.column(k)).cast("string"), F.lit("null"))
+        depths = F.array(*[F.struct(F.lit(str(k)).alias("k"), value(k).alias("v")) for k in range(d.depth + 1)])
+        columns = [c for c in columns if c not in {d.column(k) for k in range(1, d.depth + 1)}]
+        now = now.select(*keep, *now.columns[len(keep) : -2], "level", "cell", F.explode(depths).alias("__d"))
+        now = now.select(*keep, *columns, F.concat_ws("|", "level", "__d.k").alias("level"), F.concat_ws("|", "cell", "__d.v").alias("cell"))
+        often = now.groupBy(*CELL).agg(F.sum("w").alias("n")).where(F.col("n") >= delta).select(*CELL)
+        now = materialise(now.join(materialise(often, "cells"), CELL, "left_semi").select(*keep, *columns, *CELL), "grown")
+    return now.select(*CELL, *keep)
+
+
 def all_cells(base: PathBase, levels: list[tuple[int, ...]] | None = None) -> DataFrame:
     """level, cell, n of all cells: the finest cuboid once, the others summed from it."""
     finest = base.paths.groupBy(*base.spec.columns()).agg(F.sum("w").alias("n"))

@@ -539,14 +539,14 @@ def pattern_conditions(mined: Mined, spark: SparkSession, cut: str, cells: bool
 
 
 # ---- the cell-by-cell competitor ------------------------------------------------------------------
-def percell_patterns(base: PathBase, delta: int, cuber: str = "buc", mixing: str = "cut", max_k: int | None = None) -> tuple[DataFrame, Dictionary, list[dict]]:
+def percell_patterns(base: PathBase, delta: int, cuber: str = "grown", mixing: str = "cut", max_k: int | None = None) -> tuple[DataFrame, Dictionary, list[dict]]:
     """(level, cell, k, pat, n) of the frequent stage sets of every frequent cell, the dictionary of ``pat``, and a row of counts per round.
 
     Each cell is mined on its own: no count is shared between cells, and a stage that is rare everywhere is checked again in every cell
     that it occurs in (``rechecked``). Cells come by iceberg, so an infrequent one is never entered. Instead of tid lists,
     rows of a cell with equal stage sets are one row with a weight. Rounds stay DataFrames; the driver sees one row of counts each.
     """
-    from pathcube.operators.cube import CELL, iceberg_cells, with_cells
+    from pathcube.operators.cube import CELL, frequent_cells, iceberg_cells, with_cells
 
     spec = base.spec
     spark = base.paths.sparkSession
@@ -559,8 +559,9 @@ def percell_patterns(base: PathBase, delta: int, cuber: str = "buc", mixing: str
     # for each token the smaller ones that it may stand with: metadata of the dictionary's size squared at most
     allowed = spark.createDataFrame([(int(t), np.flatnonzero(~barred[:t, t]).tolist()) for t in range(known.size)], "t int, with array<int>")
     finest = base.paths.select("tid", "w", *spec.columns()).join(stages, "tid").groupBy(*spec.columns(), "ids").agg(F.sum("w").alias("w"))
-    cells = iceberg_cells(base, delta, cuber).select(*CELL)
-    occ = with_cells(finest, spec, spec.item_levels, "ids", "w").join(cells, CELL, "left_semi").groupBy(*CELL, "ids").agg(F.sum("w").alias("w"))
+    cells = iceberg_cells(base, delta, cuber).select(*CELL) if cuber != "grown" else None
+    occ = frequent_cells(finest, spec, delta, "ids", "w") if cells is None else with_cells(finest, spec, spec.item_levels, "ids", "w").join(cells, CELL, "left_semi")
+    occ = occ.groupBy(*CELL, "ids").agg(F.sum("w").alias("w"))
     occ = materialise(occ.withColumn("pat", F.expr("cast(array() as array<int>)")), "percell")
     parts, rounds, k = [], [], 0
     while max_k is None or k < max_k:
@@ -582,14 +583,75 @@ def percell_patterns(base: PathBase, delta: int, cuber: str = "buc", mixing: str
         old, occ = occ, materialise(grown.join(frequent.select(*CELL, "pat"), [*CELL, "pat"], "left_semi"), "percell")
         discard(old)
     if not parts:
-        return cells.limit(0).select(*CELL, F.lit(0).alias("k"), F.expr("cast(array() as array<int>)").alias("pat"), F.lit(0).cast("long").alias("n")), known, rounds
+        return occ.limit(0).select(*CELL, F.lit(0).alias("k"), F.expr("cast(array() as array<int>)").alias("pat"), F.lit(0).cast("long").alias("n")), known, rounds
     out = parts[0]
     for x in parts[1:]:
         out = out.unionByName(x)
     return out, known, rounds
 
 
-def mine_percell(base: PathBase, delta: int, cuber: str = "buc", mixing: str = "cut", max_k: int | None = None) -> dict[tuple[str, tuple[str, ...]], int]:
+def percell_vector(base: PathBase, delta: int, mixing: str = "cut", max_candidates: int = 5_000_000) -> tuple[list[np.ndarray], list[np.ndarray], list[str], Dictionary, list[dict], str]:
+    """The cell-by-cell miner with the joint miner's way of counting: patterns and supports per round (cell number, stage ids...), cell names, dictionary, counts, status.
+
+    A path's frequent cells are numbers in its transaction, found attribute by attribute. All cells advance together, but each has candidates
+    of its own: what is frequent or rare in one cell says nothing about another, and nothing of the path levels
+    prunes a cell. ``rechecked`` counts stage sets that were counted in more than one cell.
+    """
+    from pathcube.operators.cube import CELL, frequent_cells
+
+    spec, spark = base.spec, base.paths.sparkSession
+    began = time.time()
+    raw = transactions(base)
+    raw = raw.select("tid", "w", F.filter("tokens", lambda t: t["kind"] == "S").alias("tokens"))
+    known = dictionary(raw, spec, delta)
+    stages = reindex(raw.select("tokens", F.col("tid").alias("w")), known, pack=False).select(F.col("w").alias("tid"), "ids")
+    bars = Rules(known).matrices(mixing)
+    barred = bars["ancestor"] | bars["unlinkable"] | bars["same_attr"] | bars["mixing"]
+    occ = frequent_cells(base.paths.select("tid", "w", *spec.columns()), spec, delta, "tid", "w")
+    names = sorted(f"{r['level']}#{r['cell']}" for r in occ.select(*CELL).distinct().collect())
+    number = spark.createDataFrame([(*x.split("#", 1), i) for i, x in enumerate(names)], "level string, cell string, c int")
+    held = occ.join(F.broadcast(number), CELL).groupBy("tid", "w").agg(F.collect_list("c").alias("cells"))
+    # cells first, then stages: a candidate is a cell and a sorted stage set
+    n_cells, m = len(names), known.size
+    tx = held.join(stages, "tid").select("w", F.concat("cells", F.transform("ids", lambda i: i + n_cells)).alias("ids"))
+    tx = materialise(tx.withColumn("ids", F.array_sort("ids")).groupBy("ids").agg(F.sum("w").alias("w")).select("w", "ids"), "percell")
+    level = np.stack([np.repeat(np.arange(n_cells), m), np.tile(np.arange(m) + n_cells, n_cells)], 1).astype(np.int32)
+    patterns, supports, rounds, status, k = [], [], [], "ran", 1
+    while len(level):
+        if len(level) > max_candidates:
+            status = "infeasible"
+            break
+        n = count_by_kernel(tx, n_cells + m, level)
+        keep = n >= delta
+        distinct = len(np.unique(_row_hash(level[:, 1:])))
+        rounds.append({"k": k, "counted": len(level), "frequent": int(keep.sum()), "rechecked": len(level) - distinct, "seconds": time.time() - began})
+        level, began = level[keep], time.time()
+        patterns.append(level)
+        supports.append(n[keep])
+        if len(level) < 2:
+            break
+        k += 1
+        sizes = np.unique(_row_hash(level[:, :-1]), return_counts=True)[1].astype(np.int64)
+        if int((sizes * (sizes - 1) // 2).sum()) > 4 * max_candidates:
+            status = "infeasible"
+            break
+        level, _, _ = join_prefix(level)
+        if level.shape[1] > 2:
+            level = level[~barred[level[:, -2] - n_cells, level[:, -1] - n_cells]]
+    return patterns, supports, names, known, rounds, status
+
+
+def named_vector(found) -> dict[tuple[str, tuple[str, ...]], int]:
+    """What ``percell_vector`` found, keyed like ``mine_percell``."""
+    patterns, supports, names, known, _, _ = found
+    out = {}
+    for level, n in zip(patterns, supports, strict=True):
+        for row, s in zip(level.tolist(), n.tolist(), strict=True):
+            out[names[row[0]], tuple(sorted(known.show(i - len(names)) for i in row[1:]))] = s
+    return out
+
+
+def mine_percell(base: PathBase, delta: int, cuber: str = "grown", mixing: str = "cut", max_k: int | None = None) -> dict[tuple[str, tuple[str, ...]], int]:
     """``percell_patterns`` on the driver, named: (cell, stage tokens) -> support. For comparisons of small results."""
     found, known, _ = percell_patterns(base, delta, cuber, mixing, max_k)
     return {(f"{r['level']}#{r['cell']}", tuple(sorted(known.show(i) for i in r["pat"]))): r["n"] for r in found.collect()}

@@ -1,6 +1,8 @@
 """The experiments: run time and candidates of the joint, the cell-by-cell and the unpruned miner as one parameter moves.
 
-Rows are (setting, algo, status, k, counted, frequent); seconds are taken by ``bench.py``. Sizes follow the folder's scale.
+Rows are (setting, algo, status, k, counted, frequent, scans, rechecked); seconds are taken by ``bench.py``. Sizes follow the folder's scale.
+``scans`` counts the passes over the transactions up to and with a round, ``rechecked`` the stage sets that the cell-by-cell miner
+counted in more than one cell. A run with too many candidates ends with a status row.
 """
 
 from __future__ import annotations
@@ -21,7 +23,7 @@ from pathcube.sources.tables import table
 from pathcube.spec import PathBase
 
 QUERIES, SQL = {}, {}
-ROWS = "setting string, algo string, status string, k int, counted int, frequent int"
+ROWS = "setting string, algo string, status string, k int, counted long, frequent long, scans int, rechecked long"
 #: Fixed values of the experiments.
 FANOUTS = {"a": (2, 2, 5), "b": (4, 4, 6), "c": (5, 5, 10)}
 
@@ -36,10 +38,6 @@ def query(name, sql=None):
     return keep
 
 
-#: Cell by cell is run up to so many cuboids; five attributes of three depths make 1 024.
-MOST_CUBOIDS = 64
-
-
 def scale_rows(spark, sf_dir: str) -> int:
     """Rows of ``lineitem``, the size that the synthetic base takes at a scale."""
     return table(spark, sf_dir, "lineitem").count()
@@ -50,17 +48,14 @@ def synth_base(spark, **spec) -> PathBase:
     return PathBase(materialise(base.paths, "synth"), base.spec)
 
 
-def run(base: PathBase, fraction: float, algo: str, max_candidates: int = 300_000):
+def run(base: PathBase, fraction: float, algo: str, max_candidates: int = 1_500_000):
     """(status, seconds, metrics) of one algorithm; too many candidates end it with a status."""
-    cuboids = len(base.spec.item_levels)
-    if algo == "percell" and cuboids > MOST_CUBOIDS:
-        return f"not run: {cuboids} cuboids", 0.0, [{"k": 0}]
     n = base.paths.agg(F.sum("w")).first()[0]
     delta = M.threshold(n, fraction)
     began = time.time()
     if algo == "percell":
-        _, _, rounds = M.percell_patterns(base, delta)
-        return "ran", time.time() - began, rounds
+        *_, rounds, status = M.percell_vector(base, delta, max_candidates=max_candidates)
+        return status, time.time() - began, rounds or [{"k": 0}]
     if algo == "joint":
         got = M.mine_joint(base, delta, max_candidates=max_candidates)
     else:
@@ -71,7 +66,7 @@ def run(base: PathBase, fraction: float, algo: str, max_candidates: int = 300_00
 def rows_of(spark, runs):
     out = []
     for setting, algo, (status, _, metrics) in runs:
-        out += [(setting, algo, status, int(m["k"]), int(m.get("counted", 0)), int(m.get("frequent", 0))) for m in metrics]
+        out += [(setting, algo, status, int(m["k"]), int(m.get("counted", 0)), int(m.get("frequent", 0)), int(m.get("scans", 0)), int(m.get("rechecked", 0))) for m in metrics]
     return spark.createDataFrame(out, ROWS)
 
 
@@ -93,9 +88,22 @@ def _sweep(name: str, settings):
 _sweep("w1_size", lambda n: [(f"n={k}", 0.01, {"n": k}) for k in (n // 4, n)])
 _sweep("w1_three_miners", lambda n: [(f"n={n}", 0.02, {"n": n, "d": 2, "n_seq": 10})])
 _sweep("w2_support", lambda n: [(f"delta={p}%", p / 100, {"n": n}) for p in (0.3, 0.5, 1.0, 1.5, 2.0)])
-_sweep("w3_attributes", lambda n: [(f"d={d}", 0.01, {"n": n, "d": d, "fanout": (5, 5, 10)}) for d in (2, 5, 10)])
+_sweep("w3_attributes", lambda n: [(f"d={d}", 0.01, {"n": n, "d": d, "fanout": (5, 5, 10)}) for d in (2, 4, 6, 8, 10)])
 _sweep("w4_item_density", lambda n: [(k, 0.01, {"n": n, "fanout": f}) for k, f in FANOUTS.items()])
-_sweep("w5_path_density", lambda n: [(f"n_seq={q}", 0.01, {"n": n, "n_seq": q}) for q in (10, 50, 150)])
+_sweep("w5_path_density", lambda n: [(f"n_seq={q}", 0.01, {"n": n, "n_seq": q}) for q in (10, 25, 50, 100, 150)])
+
+
+@query("base_bytes")
+def base_bytes(spark, d):
+    """Size on disk of the path base as Parquet, by number of paths."""
+    from pathcube.sources.store import bytes_of
+
+    n = scale_rows(spark, d)
+    out = [(f"synth n={k}", k, bytes_of(synth_base(spark, n=k).paths)) for k in (n // 10, n)]
+    b = B.shipments(spark, d)
+    paths = materialise(b.paths, "paths")
+    out.append(("shipments", paths.count(), bytes_of(paths)))
+    return spark.createDataFrame(out, "base string, n long, bytes long")
 
 
 @query("w6_pruning")

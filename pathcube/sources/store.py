@@ -33,6 +33,13 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def bytes_of(df: DataFrame) -> int:
+    """Bytes on disk of a table read from files."""
+    spark = df.sparkSession
+    path, conf = spark.sparkContext._jvm.org.apache.hadoop.fs.Path, spark.sparkContext._jsc.hadoopConfiguration()
+    return sum(at.getFileSystem(conf).getFileStatus(at).getLen() for at in map(path, df.inputFiles()))
+
+
 def discard(df: DataFrame | None) -> None:
     """Delete a table of ``materialise`` that no later plan reads."""
     if df is None:
