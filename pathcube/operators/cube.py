@@ -359,12 +359,19 @@ class PathCube:
         return self.counts.where((F.col("level") == level_name(down)) & (F.col("path_level") == path_level)).join(mine, "cell", "left_semi")
 
     def rollup(self, level: tuple[int, ...], to: tuple[int, ...], path_level: str) -> DataFrame:
-        """A coarser level summed from a built finer one; exact only if the finer level holds all of its cells."""
+        """A coarser level summed from a built finer one. Refused if the finer level lacks cells: their paths would be missing."""
         spec = self.base.spec
+        if not self.complete(level, path_level):
+            raise ValueError(f"{level_name(level)} lacks cells below the support; sum {level_name(to)} from a level that is complete")
         names = self.base.paths.select(cell_name(spec, level).alias("cell"), cell_name(spec, to).alias("up")).distinct()
         rows = self.counts.where((F.col("level") == level_name(level)) & (F.col("path_level") == path_level)).join(names, "cell")
         return rows.groupBy(F.lit(level_name(to)).alias("level"), F.col("up").alias("cell"), "path_level", *BASE).agg(F.sum("n").alias("n"))
 
+    def complete(self, level: tuple[int, ...], path_level: str) -> bool:
+        """Whether the built cells of a level hold all paths."""
+        held = self.counts.where((F.col("level") == level_name(level)) & (F.col("path_level") == path_level) & (F.col("depth") == 1))
+        return (held.agg(F.sum("n")).first()[0] or 0) == (self.base.paths.agg(F.sum("w")).first()[0] or 0)
+
     def route(self, to: tuple[int, ...], built: list[tuple[int, ...]]) -> tuple[int, ...] | None:
         """The built level from which ``to`` is summed at least cost: the coarsest one at or below it."""
         able = [x for x in built if ItemLattice.coarser(to, x)]

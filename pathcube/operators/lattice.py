@@ -38,6 +38,8 @@ class Hierarchy:
             if not level.head(1):
                 break
             found = found.unionByName(level)
+        else:
+            raise ValueError(f"{name} is deeper than {most} levels, or its edges form a circle")
         leaves = found.join(edges.select(F.col("parent").alias("p")).where("p is not null").distinct(), F.col("at") == F.col("p"), "left_anti")
         rows = leaves.select(F.col("at").alias("leaf"), F.posexplode(F.concat(F.array(F.lit(ANY)), "chain")).alias("depth", "code"))
         return cls(rows.select(F.lit(name).alias("dim"), "leaf", F.col("depth").cast("int").alias("depth"), "code"), name)
