@@ -28,7 +28,13 @@ def queries():
 
 
 def oracle_sql():
-    sql = {"op5_fair_queueing_mix": mix.MIX_SQL, "op6_relational_chat": chat.CHAT_SQL, "op9_exact_topk": topk.TOPK_SQL}
+    sql = {
+        "op4_suffix_dedup": substrings.SUBSTRING_SQL,
+        "op5_fair_queueing_mix": mix.MIX_SQL,
+        "op6_relational_chat": chat.CHAT_SQL,
+        "op9_exact_topk": topk.TOPK_SQL,
+        "op10_minhash_neardup": neardup.NEARDUP_SQL,
+    }
     if corpus_pipeline.ORACLE_SQL:
         sql["pipeline"] = corpus_pipeline.ORACLE_SQL
     return sql

@@ -462,3 +462,27 @@ def keep_one(docs: DataFrame, width: int = 5, share: int = 80, text: str = "text
 def neardup_report(docs: DataFrame) -> DataFrame:
     """Four-word shingles and 80 of 100, as the contract of op10 fixes."""
     return near_duplicates(docs, width=4, share=80)
+
+
+#: Classes of equal sets; pairs that share one of their rarest fifth of shingles, as all links do, are compared; components by passing on the smallest id.
+NEARDUP_SQL = r"""
+WITH RECURSIVE words AS (
+  SELECT row_number() OVER () AS id, doc_id, coalesce(regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+'), []) AS w FROM documents),
+runs AS (
+  SELECT id, len(w) AS m, t, concat_ws(' ', t, lead(t) OVER p, lead(t, 2) OVER p, lead(t, 3) OVER p) AS s, lead(t, 3) OVER p AS last, row_number() OVER p AS i
+  FROM (SELECT id, w, unnest(w) AS t, generate_subscripts(w, 1) AS j FROM words) WINDOW p AS (PARTITION BY id ORDER BY j)),
+sets AS MATERIALIZED (
+  SELECT doc_id, coalesce(s, []) AS s FROM words LEFT JOIN (
+    SELECT id, list_sort(list(DISTINCT s)) AS s FROM runs WHERE last IS NOT NULL OR (m < 4 AND i = 1) GROUP BY id) USING (id)),
+classes AS MATERIALIZED (SELECT s, len(s) AS n, min(doc_id) AS rep FROM sets WHERE len(s) > 0 AND doc_id IS NOT NULL GROUP BY s),
+lists AS (SELECT rep, n, unnest(s) AS t FROM classes),
+often AS (SELECT t, count(*) AS f FROM lists GROUP BY t),
+rare AS (SELECT rep, n, t FROM lists JOIN often USING (t) QUALIFY row_number() OVER (PARTITION BY rep ORDER BY f, t) <= n // 5 + 1),
+meet AS (SELECT DISTINCT x.rep AS a, y.rep AS b FROM rare x JOIN rare y ON x.t = y.t AND x.rep < y.rep WHERE 100 * least(x.n, y.n) >= 80 * greatest(x.n, y.n)),
+shared AS (SELECT a, b, x.n AS na, y.n AS nb, len(list_intersect(x.s, y.s)) AS k FROM meet JOIN classes x ON x.rep = a JOIN classes y ON y.rep = b),
+near AS (SELECT a, b FROM shared WHERE 100 * k >= 80 * (na + nb - k)),
+links AS MATERIALIZED (SELECT a, b FROM near UNION ALL SELECT b, a FROM near),
+reach(node, root) AS (SELECT rep, rep FROM classes UNION SELECT l.b, r.root FROM reach r JOIN links l ON l.a = r.node WHERE l.b > r.root),
+roots AS (SELECT node, min(root) AS root FROM reach GROUP BY node)
+SELECT d.doc_id, len(d.s) AS n_shingles, coalesce(r.root, d.doc_id) AS component_id, d.doc_id IS NOT DISTINCT FROM coalesce(r.root, d.doc_id) AS kept
+FROM sets d LEFT JOIN classes c ON c.s = d.s AND d.doc_id IS NOT NULL LEFT JOIN roots r ON r.node = c.rep"""

@@ -518,3 +518,19 @@ def remove_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", byt
 
 def substring_report(docs: DataFrame) -> DataFrame:
     return remove_repeats(docs, bytes_too=False)
+
+
+#: Every 100-byte string of every text, grouped by its bytes; all but the first of a group are covered.
+SUBSTRING_SQL = """
+WITH d AS (SELECT doc_id, encode(coalesce(text, '')) AS b FROM documents),
+w AS (SELECT doc_id, p, b[p : p + 99] AS s FROM (SELECT doc_id, b, unnest(range(1, octet_length(b) - 98)) AS p FROM d WHERE octet_length(b) >= 100)),
+later AS (SELECT doc_id, p FROM w QUALIFY row_number() OVER (PARTITION BY s ORDER BY doc_id, p) > 1),
+marked AS (SELECT doc_id, p, CASE WHEN p - lag(p) OVER (PARTITION BY doc_id ORDER BY p) <= 100 THEN 0 ELSE 1 END AS new FROM later),
+numbered AS (SELECT doc_id, p, sum(new) OVER (PARTITION BY doc_id ORDER BY p) AS run FROM marked),
+runs AS (SELECT doc_id, min(p) AS a, max(p) + 99 AS z FROM numbered GROUP BY doc_id, run),
+sums AS (SELECT doc_id, CAST(sum(z - a + 1) AS BIGINT) AS n_removed, count(*) AS n_spans FROM runs GROUP BY doc_id),
+stops AS (SELECT doc_id, a, z FROM runs UNION ALL SELECT doc_id, octet_length(b) + 1, octet_length(b) + 1 FROM d),
+gaps AS (SELECT doc_id, coalesce(lag(z) OVER (PARTITION BY doc_id ORDER BY a), 0) + 1 AS f, a - 1 AS t FROM stops),
+kept AS (SELECT doc_id, string_agg(CASE WHEN f <= t THEN hex(b[f : t]) ELSE '' END, '' ORDER BY f) AS h FROM gaps JOIN d USING (doc_id) GROUP BY doc_id)
+SELECT doc_id, octet_length(b) AS n_bytes, coalesce(n_removed, 0) AS n_removed, coalesce(n_spans, 0) AS n_spans, sha256(unhex(h)) AS kept_sha256
+FROM d LEFT JOIN sums USING (doc_id) JOIN kept USING (doc_id)"""
