@@ -284,6 +284,39 @@ def phi_tv(base: PathBase, cut: str, pairs: DataFrame) -> DataFrame:
     return got.select(*PAIR, (1 - (F.col("s") + 1 - F.col("q")) / 2).alias("phi"))
 
 
+def phi_by(fc: DataFrame, pairs: DataFrame, distance: Callable[[Column, Column], Column]) -> DataFrame:
+    """1 - a distance of the caller's: ``distance(p, q)`` of an outcome's shares in child and parent, summed over the parent's
+    outcomes of a distribution and weighted by how often the child reaches it. Any function that gives level, cell, parent_level,
+    parent and phi can take the place of these measures in all that follows.
+    """
+    o = materialise(outcome_counts(fc), "outcomes")
+    reached = o.groupBy(*CELL, "node", "kind").agg(F.max("total").alias("total"))
+    parent = o.select(F.col("level").alias("parent_level"), F.col("cell").alias("parent"), "node", "kind", "outcome", (F.col("n") / F.col("total")).alias("q"))
+    faced = pairs.select(*PAIR).join(reached, CELL).join(parent, ["parent_level", "parent", "node", "kind"])
+    met = faced.join(o.select(*CELL, "node", "kind", "outcome", "n"), [*CELL, "node", "kind", "outcome"], "left")
+    p = F.coalesce("n", F.lit(0)) / F.col("total")
+    each = met.groupBy(*PAIR, "node", "kind").agg(F.sum(distance(p, F.col("q"))).alias("far"), F.max("total").alias("reach"))
+    return each.groupBy(*PAIR).agg((1 - F.sum(F.col("far") * F.col("reach")) / F.sum("reach")).alias("phi"))
+
+
+def with_exceptions(phi: DataFrame, found: DataFrame, share: float) -> DataFrame:
+    """``phi`` with the cells' exceptions as ``share`` of it.
+
+    Two cells agree on exceptions by the common part of their deviations over all of them: of each kind, node, condition, outcome and
+    direction the smaller deviation over the larger one, summed. Cells without any exception agree.
+    """
+    key = ["kind", "node", "cond", "outcome", "way"]
+    e = found.select(*CELL, *key[:3], "outcome", F.signum("dev").alias("way"), F.abs("dev").alias("far"))
+    up = [F.col("level").alias("parent_level"), F.col("cell").alias("parent")]
+    total = e.groupBy(*CELL).agg(F.sum("far").alias("own"))
+    same = phi.select(*PAIR).join(e, CELL).join(e.select(*up, *key, F.col("far").alias("other_far")), ["parent_level", "parent", *key])
+    both = same.groupBy(*PAIR).agg(F.sum(F.least("far", "other_far")).alias("both"))
+    rows = phi.join(total, CELL, "left").join(total.select(*up, F.col("own").alias("other")), ["parent_level", "parent"], "left").join(both, PAIR, "left").na.fill(0.0, ["own", "other", "both"])
+    every = F.col("own") + F.col("other") - F.col("both")
+    agreed = F.when(every > 0, F.col("both") / every).otherwise(1.0)
+    return rows.select(*PAIR, ((1 - share) * F.col("phi") + share * agreed).alias("phi"))
+
+
 def redundant_cells(phi: DataFrame, tau: float) -> DataFrame:
     """level, cell, phi: cells more alike than ``tau`` to every parent. The apex has none and is never redundant."""
     return phi.groupBy(*CELL).agg(F.min("phi").alias("phi")).where(F.col("phi") > tau)

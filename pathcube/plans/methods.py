@@ -492,6 +492,13 @@ def similarity_tv(spark, d):
     return C.phi_tv(b, "region", ship_pairs(b, cells)).withColumn("phi", F.round("phi", 6))
 
 
+#: Hellinger's distance as a user's measure: half the squared difference of roots; the SQL has its closed form over shared outcomes.
+query("similarity_user", f"""{_OUT}, e AS (SELECT level, cell, parent_level, parent, node, kind, max(total) AS reach, 1 - sum(sqrt(n / total * pn / pt)) AS far FROM mat GROUP BY ALL)
+SELECT level, cell, parent_level, parent, round(1 - sum(far * reach) / sum(reach), 6) AS phi FROM e GROUP BY ALL""")(
+    _phi(lambda fc, pairs: C.phi_by(fc, pairs, lambda p, q: F.pow(F.sqrt(p) - F.sqrt(q), 2) / 2))
+)
+
+
 TAU = 0.3
 
 
@@ -597,6 +604,28 @@ def cube_exceptions(spark, d):
     return got.select("level", "cell", "kind", "node", X.show_condition(F.col("cond")).alias("cond"), "outcome", "cond_n", "out_n", "base_n", "node_n")
 
 
+_WITH_EXC = f"""{_KL},
+top_cells AS (SELECT c.level, c.cell, s.* FROM ship_top s JOIN ship_cells c USING (tid) WHERE c.level IN {_PICK} AND (c.level, c.cell) IN (SELECT (level, cell) FROM ice)),
+{exceptions_sql(DELTA, of='top_cells', key='level, cell, ', ending=', ex AS (SELECT * FROM dev')}),
+xs AS (SELECT level, cell, kind, node, cond, outcome, out_n / cond_n - base_n / node_n AS far FROM ex),
+own AS (SELECT level, cell, sum(abs(far)) AS t FROM xs GROUP BY ALL),
+same AS (SELECT p.level, p.cell, p.parent_level, p.parent, sum(least(abs(c.far), abs(q.far))) AS m FROM kl p JOIN xs c USING (level, cell)
+  JOIN xs q ON q.level = p.parent_level AND q.cell = p.parent AND q.kind = c.kind AND q.node = c.node AND q.cond = c.cond AND q.outcome = c.outcome AND sign(q.far) = sign(c.far) GROUP BY ALL),
+sums AS (SELECT p.level, p.cell, p.parent_level, p.parent, p.phi, coalesce(s.m, 0) AS m, coalesce(c.t, 0) + coalesce(q.t, 0) - coalesce(s.m, 0) AS every FROM kl p
+  LEFT JOIN own c USING (level, cell) LEFT JOIN own q ON q.level = p.parent_level AND q.cell = p.parent LEFT JOIN same s ON s.level = p.level AND s.cell = p.cell AND s.parent_level = p.parent_level AND s.parent = p.parent)
+SELECT level, cell, parent_level, parent, round(0.8::DOUBLE * phi + 0.2::DOUBLE * CASE WHEN every > 0 THEN m / every ELSE 1 END, 6) AS phi FROM sums"""
+
+
+@query("similarity_with_exceptions", _WITH_EXC)
+def similarity_with_exceptions(spark, d):
+    """Similarity over the full measure: a fifth of it is how far two cells agree on exceptions of one condition."""
+    fc, b = ship_cube(spark, d)
+    fc = fc.drop("path_level")
+    phi = C.phi_kl(fc, ship_pairs(b, fc.select("level", "cell").distinct()))
+    found = materialise(C.cube_exceptions(b, delta_of(b), "0.03", "region", _OBSERVED, max_cond=1), "exceptions")
+    return C.with_exceptions(phi, found, 0.2).withColumn("phi", F.round("phi", 6))
+
+
 # ---- the whole lattice: all item levels on all path levels ----------------------------------------
 def whole_cube(spark, d):
     b = B.shipments(spark, d)
