@@ -7,6 +7,7 @@ counted in more than one cell. A run with too many candidates ends with a status
 
 from __future__ import annotations
 
+import dataclasses
 import time
 
 from pyspark.sql import functions as F
@@ -93,6 +94,57 @@ _sweep("w4_item_density", lambda n: [(k, 0.01, {"n": n, "fanout": f}) for k, f i
 _sweep("w5_path_density", lambda n: [(f"n_seq={q}", 0.01, {"n": n, "n_seq": q}) for q in (10, 25, 50, 100, 150)])
 
 
+@query("path_base_wide", f"""WITH {B.WIDE_SQL.strip()}, p AS (SELECT tid, string_agg(loc, '>' ORDER BY pos) AS places FROM ship_raw GROUP BY tid)
+SELECT * FROM wide_dims JOIN p USING (tid)""")
+def path_base_wide(spark, d):
+    """Orders with ten attributes."""
+    base = B.shipments_wide(spark, d)
+    return base.paths.select("tid", *base.spec.columns(), F.array_join(F.transform("path", lambda s: s["loc"]), ">").alias("places"))
+
+
+@query("w3_shipments")
+def w3_shipments(spark, d):
+    """The three miners on orders as attributes are added."""
+    whole = B.shipments_wide(spark, d)
+    paths, spec = materialise(whole.paths, "wide"), whole.spec
+    runs = []
+    for k in (2, 6, 10):
+        some = dataclasses.replace(spec, dims=spec.dims[:k])
+        base = PathBase(paths.select("tid", "w", "path", *some.columns()), some)
+        runs += [(f"d={k}", a, run(base, 0.01, a)) for a in ALGOS]
+    return rows_of(spark, runs)
+
+
+#: Regions that line items come from, and how many the slices take.
+REGIONS = ("AFRICA", "AMERICA", "ASIA", "EUROPE", "MIDDLE EAST")
+SLICES = (1, 3, 5)
+_SLICE = "SELECT {k} AS regions, count(*) AS n_paths, count(DISTINCT priority || '>' || source || '>' || flag) AS n_sequences FROM ful WHERE region IN ({names})"
+
+
+def _slice_sql() -> str:
+    return " UNION ALL ".join(_SLICE.format(k=k, names=", ".join(f"'{r}'" for r in REGIONS[:k])) for k in SLICES)
+
+
+@query("fulfilment_slices", f"WITH {B.FULFIL_SQL.strip()} {_slice_sql()}")
+def fulfilment_slices(spark, d):
+    """Paths and distinct place sequences as more regions take part."""
+    base = B.fulfilment(spark, d)
+    out = None
+    for k in SLICES:
+        places = F.array_join(F.transform("path", lambda s: s["loc"]), ">")
+        row = B.of_regions(base, list(REGIONS[:k])).paths.agg(F.lit(k).alias("regions"), F.count(F.lit(1)).alias("n_paths"), F.count_distinct(places).alias("n_sequences"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query("w5_fulfilment")
+def w5_fulfilment(spark, d):
+    """The three miners on line items as more regions, hence more distinct sequences, take part."""
+    base = B.fulfilment(spark, d)
+    base = PathBase(materialise(base.paths, "fulfilment"), base.spec)
+    return rows_of(spark, [(f"regions={k}", a, run(B.of_regions(base, list(REGIONS[:k])), 0.01, a)) for k in SLICES for a in ALGOS])
+
+
 @query("base_bytes")
 def base_bytes(spark, d):
     """Size on disk of the path base as Parquet, by number of paths."""
@@ -221,3 +273,25 @@ def planted_exceptions(spark, d):
     b = S.synth(spark, spec)
     found = X.find_exceptions(b.paths, "0.3", 50, max_cond=1, longest=4)
     return found.where(F.col("kind") == "dwell").select("node", X.show_condition(F.col("cond")).alias("cond"), "outcome", "cond_n", "dev")
+
+
+#: The generator's planted base: rows of one value of the first attribute swap their two commonest sequences.
+PLANTED = S.SynthSpec(n=20_000, d=2, n_seq=8, plant=True)
+
+
+@query("planted_scores")
+def planted_scores(spark, d):
+    """Planted exceptions and deviating cells sought: as many cells are asked for as were planted, exceptions by (node, condition)."""
+    levels = [(0, 0), (1, 0), (0, 1)]
+    base = S.synth(spark, PLANTED)
+    base = PathBase(materialise(base.paths, "planted"), base.spec)
+    fc = materialise(C.materialize(base, 200, levels, [("place", 1)]), "cube").drop("path_level")
+    phi = C.phi_kl(fc, C.parent_pairs(base, fc.select(*C.CELL).distinct(), levels))
+    cells = C.deviating_cells(phi, 1).select(F.lit("cell").alias("kind"), F.concat_ws(" ", "level", "cell").alias("what"))
+    found = X.find_exceptions(base.paths, "0.3", 200, max_cond=1)
+    _, node = PLANTED.planted()
+    told = found.where("kind = 'dwell'").select(F.lit("exception").alias("kind"), F.concat_ws(" ", "node", X.show_condition(F.col("cond"))).alias("what")).distinct()
+    truth = spark.createDataFrame([("cell", f"{C.level_name((1, 0))} v1|*"), ("exception", f"{node} 1=1")], "kind string, what string").withColumn("true", F.lit(1))
+    both = cells.unionByName(told).withColumn("said", F.lit(1)).join(truth, ["kind", "what"], "full").na.fill(0, ["said", "true"])
+    hits = F.sum(F.col("said") * F.col("true"))
+    return both.groupBy("kind").agg(F.sum("true").alias("planted"), F.sum("said").alias("found"), hits.alias("hits"), (hits / F.sum("said")).alias("precision"), (hits / F.sum("true")).alias("recall"))

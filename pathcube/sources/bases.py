@@ -110,6 +110,39 @@ ship_dims AS (
   WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem))"""
 
 
+#: Ten attributes of an order; a run over d of them takes the first d.
+WIDE_DIMS = (*SHIP_DIMS, *(Dim(name, 1) for name in ("status", "price", "balance", "brand", "type", "size")))
+
+
+def shipments_wide(spark: SparkSession, sf_dir: str, d: int = 10) -> PathBase:
+    """``shipments`` with the first ``d`` of ten attributes: the four, the order's status and price, the customer's balance, the first line's part."""
+    base = shipments(spark, sf_dir)
+    more = (
+        table(spark, sf_dir, "orders")
+        .join(table(spark, sf_dir, "customer"), F.col("o_custkey") == F.col("c_custkey"))
+        .select(
+            F.col("o_orderkey").alias("tid"),
+            F.col("o_orderstatus").alias("status_1"),
+            F.floor(F.col("o_totalprice") / 100000).cast("string").alias("price_1"),
+            F.floor(F.col("c_acctbal") / 2000).cast("string").alias("balance_1"),
+        )
+    )
+    lines = table(spark, sf_dir, "lineitem").groupBy(F.col("l_orderkey").alias("tid")).agg(F.min(F.struct("l_shipdate", "l_linenumber", "l_partkey")).alias("line"))
+    part = table(spark, sf_dir, "part").select("p_partkey", F.col("p_brand").alias("brand_1"), F.col("p_type").alias("type_1"), F.floor((F.col("p_size") - 1) / 10).cast("string").alias("size_1"))
+    first = lines.join(part, F.col("line.l_partkey") == F.col("p_partkey")).drop("line", "p_partkey")
+    spec = PathSpec("shipments_wide", WIDE_DIMS[:d], base.spec.cuts, base.spec.ladder, base.spec.merge)
+    return PathBase(base.paths.join(more, "tid").join(first, "tid").select("tid", "w", "path", *spec.columns()), spec)
+
+
+WIDE_SQL = SHIP_SQL + """,
+wide_dims AS (
+  SELECT d.*, o_orderstatus AS status_1, CAST(CAST(floor(o_totalprice / 100000) AS BIGINT) AS VARCHAR) AS price_1, CAST(CAST(floor(c_acctbal / 2000) AS BIGINT) AS VARCHAR) AS balance_1,
+    p_brand AS brand_1, p_type AS type_1, CAST((p_size - 1) // 10 AS VARCHAR) AS size_1
+  FROM ship_dims d JOIN orders ON o_orderkey = d.tid JOIN customer ON c_custkey = o_custkey
+    JOIN (SELECT l_orderkey, l_partkey FROM lineitem QUALIFY row_number() OVER (PARTITION BY l_orderkey ORDER BY l_shipdate, l_linenumber, l_partkey) = 1) l ON l_orderkey = d.tid
+    JOIN part ON p_partkey = l_partkey)"""
+
+
 # ---- sessions: users moving between kinds of events ---------------------------------------------
 EVENT_GROUPS = {"view": "browse", "click": "browse", "signup": "commit", "purchase": "commit", "error": "fault"}
 
@@ -192,6 +225,13 @@ def fulfilment(spark: SparkSession, sf_dir: str) -> PathBase:
     return PathBase(paths, spec)
 
 
+def of_regions(base: PathBase, regions: list[str]) -> PathBase:
+    """``fulfilment`` from sources in some regions: fewer distinct sequences of places."""
+    groups = base.spec.cut("group").mapping
+    inside = [place for place, group in groups.items() if group in regions]
+    return PathBase(base.paths.where(F.get("path", F.lit(1))["loc"].isin(inside)), base.spec)
+
+
 FULFIL_SQL = """
 ful AS (
   SELECT least(date_diff('day', o_orderdate, l_shipdate) // 365, 3) AS lead, CAST(least(floor((l_quantity - 1) / 10), 4) AS BIGINT) AS band,
