@@ -553,7 +553,7 @@ def percell_patterns(base: PathBase, delta: int, cuber: str = "grown", mixing: s
     raw = transactions(base)
     raw = raw.select("tid", "w", F.filter("tokens", lambda t: t["kind"] == "S").alias("tokens"))
     known = dictionary(raw, spec, delta)
-    stages = reindex(raw.select("tokens", F.col("tid").alias("w")), known, pack=False).select(F.col("w").alias("tid"), "ids")
+    stages = reindex(raw, known, by="tid")
     bars = Rules(known).matrices(mixing)
     barred = bars["ancestor"] | bars["unlinkable"] | bars["same_attr"] | bars["mixing"]
     # for each token the smaller ones that it may stand with: metadata of the dictionary's size squared at most
@@ -604,7 +604,7 @@ def percell_vector(base: PathBase, delta: int, mixing: str = "cut", max_candidat
     raw = transactions(base)
     raw = raw.select("tid", "w", F.filter("tokens", lambda t: t["kind"] == "S").alias("tokens"))
     known = dictionary(raw, spec, delta)
-    stages = reindex(raw.select("tokens", F.col("tid").alias("w")), known, pack=False).select(F.col("w").alias("tid"), "ids")
+    stages = reindex(raw, known, by="tid")
     bars = Rules(known).matrices(mixing)
     barred = bars["ancestor"] | bars["unlinkable"] | bars["same_attr"] | bars["mixing"]
     occ = frequent_cells(base.paths.select("tid", "w", *spec.columns()), spec, delta, "tid", "w")

@@ -98,8 +98,11 @@ def dictionary(tx: DataFrame, spec: PathSpec, delta: int) -> Dictionary:
     return Dictionary(rows, spec)
 
 
-def reindex(tx: DataFrame, known: Dictionary, pack: bool = True) -> DataFrame:
-    """w, ids (sorted array<int>) of frequent tokens only; equal rows become one. The dictionary is what is sent to executors."""
+def reindex(tx: DataFrame, known: Dictionary, pack: bool = True, by: str = "w") -> DataFrame:
+    """w, ids (sorted array<int>) of frequent tokens only; equal rows become one. The dictionary is what is sent to executors.
+
+    ``by``: the column to carry in place of w, whatever its type; such rows are not packed.
+    """
     keys = np.array([t["key"] for t in known.tokens], np.int64)
     order = np.argsort(keys)
     sent = tx.sparkSession.sparkContext.broadcast((keys[order], order.astype(np.int32)))
@@ -120,10 +123,10 @@ def reindex(tx: DataFrame, known: Dictionary, pack: bool = True) -> DataFrame:
             got, row = ids[at[hit]], row[hit]
             order = np.lexsort((got, row))
             cut = np.concatenate([[0], np.cumsum(np.bincount(row, minlength=len(n)))]).astype(np.int32)
-            yield pa.RecordBatch.from_arrays([b.column("w"), pa.ListArray.from_arrays(pa.array(cut), pa.array(got[order]))], ["w", "ids"])
+            yield pa.RecordBatch.from_arrays([b.column(by), pa.ListArray.from_arrays(pa.array(cut), pa.array(got[order]))], [by, "ids"])
 
     hashed = F.transform("tokens", lambda t: F.xxhash64(*[t[c] for c in FIELDS]))
-    out = tx.select("w", hashed.alias("keys")).mapInArrow(run, "w long, ids array<int>")
-    if pack:
+    out = tx.select(by, hashed.alias("keys")).mapInArrow(run, f"{by} {tx.schema[by].dataType.simpleString()}, ids array<int>")
+    if pack and by == "w":
         out = out.groupBy("ids").agg(F.sum("w").alias("w")).select("w", "ids")
     return materialise(out, "transactions")

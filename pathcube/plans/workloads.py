@@ -139,10 +139,10 @@ def fulfilment_slices(spark, d):
 
 @query("w5_fulfilment")
 def w5_fulfilment(spark, d):
-    """The three miners on line items as more regions, hence more distinct sequences, take part."""
+    """The joint and the cell-by-cell miner on line items as more regions, hence more distinct sequences, take part."""
     base = B.fulfilment(spark, d)
     base = PathBase(materialise(base.paths, "fulfilment"), base.spec)
-    return rows_of(spark, [(f"regions={k}", a, run(B.of_regions(base, list(REGIONS[:k])), 0.01, a)) for k in SLICES for a in ALGOS])
+    return rows_of(spark, [(f"regions={k}", a, run(B.of_regions(base, list(REGIONS[:k])), 0.01, a)) for k in SLICES for a in ALGOS[:2]])
 
 
 @query("base_bytes")
