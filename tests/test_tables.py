@@ -28,3 +28,7 @@ def test_tree_json(spark, duck):
 
     got = json.dumps([r.asDict(True) for r in entry.queries()["tree_json"](spark, SF).collect()], default=str)
     assert all(r[0] in got for r in duck.sql("SELECT DISTINCT role FROM conversations").fetchall())
+
+
+def test_w8_running_example(spark, duck):
+    same(spark, duck, "w8_running_example")
