@@ -32,3 +32,7 @@ def test_tree_json(spark, duck):
 
 def test_w8_running_example(spark, duck):
     same(spark, duck, "w8_running_example")
+
+
+def test_table2_cells(spark, duck):
+    same(spark, duck, "table2_cells")
