@@ -36,3 +36,7 @@ def test_w8_running_example(spark, duck):
 
 def test_table2_cells(spark, duck):
     same(spark, duck, "table2_cells")
+
+
+def test_table3_tokens(spark, duck):
+    same(spark, duck, "table3_tokens")
