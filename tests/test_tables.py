@@ -40,3 +40,7 @@ def test_table2_cells(spark, duck):
 
 def test_table3_tokens(spark, duck):
     same(spark, duck, "table3_tokens")
+
+
+def test_item_lattice(spark, duck):
+    same(spark, duck, "item_lattice")
