@@ -44,3 +44,7 @@ def test_table3_tokens(spark, duck):
 
 def test_item_lattice(spark, duck):
     same(spark, duck, "item_lattice")
+
+
+def test_set_union_levels(spark, duck):
+    same(spark, duck, "set_union_levels")
