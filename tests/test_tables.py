@@ -48,3 +48,7 @@ def test_item_lattice(spark, duck):
 
 def test_set_union_levels(spark, duck):
     same(spark, duck, "set_union_levels")
+
+
+def test_join_cross_levels(spark, duck):
+    same(spark, duck, "join_cross_levels")
