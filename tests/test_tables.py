@@ -52,3 +52,7 @@ def test_set_union_levels(spark, duck):
 
 def test_join_cross_levels(spark, duck):
     same(spark, duck, "join_cross_levels")
+
+
+def test_synth_paths(spark, duck):
+    same(spark, duck, "synth_paths")
