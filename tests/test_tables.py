@@ -56,3 +56,7 @@ def test_join_cross_levels(spark, duck):
 
 def test_synth_paths(spark, duck):
     same(spark, duck, "synth_paths")
+
+
+def test_synth_source(spark, duck):
+    same(spark, duck, "synth_source")
