@@ -60,3 +60,11 @@ def test_synth_paths(spark, duck):
 
 def test_synth_source(spark, duck):
     same(spark, duck, "synth_source")
+
+
+def test_bruteforce_demo(spark, duck):
+    got = {r.pattern: r.support for r in entry.queries()["bruteforce_demo"](spark, SF).collect()}
+    want = duck.sql("""SELECT 'segment=' || c_mktsegment || ' & region:' || r_name || ':*', count(*) FROM customer JOIN nation ON c_nationkey = n_nationkey
+        JOIN region ON n_regionkey = r_regionkey GROUP BY ALL HAVING count(*) >= (SELECT ceil(count(*) * 0.01) FROM customer)""").fetchall()
+    found = {" & ".join(sorted(k.split(" & "))): v for k, v in got.items()}
+    assert want and all(found[" & ".join(sorted(k.split(" & ")))] == n for k, n in want)
