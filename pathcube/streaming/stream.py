@@ -191,8 +191,16 @@ def with_dims(events: DataFrame, dims: DataFrame, key: str) -> DataFrame:
 
 
 def copresence(events: DataFrame, within: str = "10 minutes", delay: str = "1 hour") -> DataFrame:
-    """Stream-stream join: two users' readings at one place within an interval."""
-    a = events.select("user_id", "event_type", "ts").withWatermark("ts", delay)
-    b = events.select(F.col("user_id").alias("other"), F.col("event_type").alias("place"), F.col("ts").alias("ts2")).withWatermark("ts2", delay)
+    """Stream-stream join: two users' readings at one place within an interval.
+
+    Readings meet by equality on place and slot of time, of which the second one stands in every slot that it reaches: a pair meets once, in
+    the first one's slot, and a row is compared with its slot's rows instead of all that a place has in state.
+    """
+    width = F.unix_micros(F.timestamp_seconds(F.lit(0)) + F.expr(f"interval {within}"))
+    slot = lambda us: F.floor(us / width)
+    a = events.select("user_id", "event_type", "ts", slot(F.unix_micros("ts")).alias("slot")).withWatermark("ts", delay)
+    reached = F.sequence(slot(F.unix_micros("ts") - width), slot(F.unix_micros("ts") + width))
+    b = events.select(F.col("user_id").alias("other"), F.col("event_type").alias("place"), F.col("ts").alias("ts2"), F.explode(reached).alias("slot2")).withWatermark("ts2", delay)
     near = (F.col("ts2") >= F.col("ts") - F.expr(f"interval {within}")) & (F.col("ts2") <= F.col("ts") + F.expr(f"interval {within}"))
-    return a.join(b, (F.col("event_type") == F.col("place")) & (F.col("user_id") < F.col("other")) & near).select("user_id", "other", "event_type", "ts", "ts2")
+    met = a.join(b, (F.col("event_type") == F.col("place")) & (F.col("slot") == F.col("slot2")) & (F.col("user_id") < F.col("other")) & near)
+    return met.select("user_id", "other", "event_type", "ts", "ts2")

@@ -175,3 +175,20 @@ def test_late_rows_are_left_out(spark, tmp_path):
     got = {str(r.start): r.n for r in stream.replay(stream.tumbling_places(stream.read_events(spark, f"{tmp_path}/all"))).collect()}
     # reading 3 comes before the watermark that batch 1 sets is in force, reading 5 after it
     assert got == {"2024-01-01 00:00:00": 2, "2024-01-03 00:00:00": 2}
+
+
+def test_stream_join_meets_by_slot_and_loses_no_pair(spark):
+    from pathcube.plans import surface
+
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW events AS SELECT * FROM '{SF}/events.parquet'")
+    want = con.sql(surface.SQL["stream_join_stream"]).fetchall()
+    assert want and sorted(map(tuple, surface.stream_join_stream(spark, SF).collect())) == sorted(want)
+    # on the edges of slots, in both directions and before 1970, over a table of nothing but edges
+    edges = spark.sql("SELECT id AS user_id, 'x' AS event_type, timestamp_micros((id - 6) * 300000000 - id % 3) AS ts FROM range(12)").cache()
+    met = stream.copresence(edges)
+    rows = [(r.user_id, r.ts.timestamp()) for r in edges.collect()]
+    pairs = sorted((a, b) for a, t in rows for b, u in rows if a < b and abs(round((t - u) * 1e6)) <= 600_000_000)
+    assert sorted((r.user_id, r.other) for r in met.collect()) == pairs
+    join = next(x for x in met._jdf.queryExecution().optimizedPlan().toString().splitlines() if "Join Inner" in x)
+    assert "slot" in join and met.count() == len(pairs)
