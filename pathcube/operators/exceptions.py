@@ -20,7 +20,7 @@ STOP = "<stop>"
 COND = "array<struct<pos:int,dur:int>>"
 
 
-def _contents(paths: DataFrame, cell: tuple[str, ...]) -> DataFrame:
+def contents(paths: DataFrame, cell: tuple[str, ...]) -> DataFrame:
     durs = F.transform("path", lambda s: s["dur"])
     rows = explode_nodes(paths.withColumn("__d", durs), *cell, "__d")
     return (
@@ -52,7 +52,7 @@ def frequent_conditions(paths: DataFrame, delta: int, *cell: str, max_cond: int
     """cell..., node, cond, cond_n of every frequent condition, up to the longest path's length."""
     if longest is None:
         longest = paths.agg(F.max(F.size("path"))).first()[0] or 1
-    rows = materialise(_contents(paths, cell), "contents")
+    rows = materialise(contents(paths, cell), "contents")
     parts = [c for _, c in _grow(rows, cell, delta, max_cond, longest)]
     out = parts[0]
     for p in parts[1:]:
@@ -69,7 +69,15 @@ def find_exceptions(
     """
     if longest is None:
         longest = paths.agg(F.max(F.size("path"))).first()[0] or 1
-    rows = materialise(_contents(paths, cell), "contents")
+    return exceptions_of(materialise(contents(paths, cell), "contents"), eps, delta, *cell, max_cond=max_cond, inclusive=inclusive, minimal=minimal, longest=longest)
+
+
+def exceptions_of(
+    rows: DataFrame, eps: float | str, delta: int, *cell: str, max_cond: int | None = None, inclusive: bool = False, minimal: bool = False, longest: int | None = None
+) -> DataFrame:
+    """The same of compacted contents (cell..., node, depth, durs, nxt, w), which are read several times."""
+    if longest is None:
+        longest = rows.agg(F.max("depth")).first()[0] or 1
     levels = _grow(rows, cell, delta, max_cond, longest)
     at, conds = levels[0]
     for a, c in levels[1:]:
@@ -77,12 +85,18 @@ def find_exceptions(
     return _tested(rows, at, conds, eps, cell, inclusive, minimal)
 
 
+def frequent_nodes(rows: DataFrame, delta: int, *cell: str) -> DataFrame:
+    """Contents of nodes with at least ``delta`` paths: at others no condition can be frequent, so they have no exceptions."""
+    often = rows.groupBy(*cell, "node").agg(F.sum("w").alias("__n")).where(F.col("__n") >= delta).select(*cell, "node")
+    return rows.join(F.broadcast(often), [*cell, "node"], "left_semi")
+
+
 def exceptions_from_patterns(paths: DataFrame, conds: DataFrame, eps: float | str, *cell: str, inclusive: bool = False, minimal: bool = False) -> DataFrame:
     """The same of conditions that mining found (cell..., node, cond, cond_n): none is grown or counted again.
 
     What remains is one pass over the compacted contents, in which each row meets the conditions of its node.
     """
-    rows = materialise(_contents(paths, cell), "contents")
+    rows = materialise(contents(paths, cell), "contents")
     holds = F.forall("cond", lambda c: F.get("durs", c["pos"] - 1) == c["dur"])
     at = materialise(rows.join(conds.drop("cond_n"), [*cell, "node"]).where(holds), "conditions")
     return _tested(rows, at, conds, eps, cell, inclusive, minimal)

@@ -77,3 +77,21 @@ def test_readings_are_dealt_by_tag_once(spark):
     paths = B.shipments(spark, "/root/testdata/sf0.001").paths
     plan = paths._jdf.queryExecution().executedPlan().toString()
     assert plan.count("hashpartitioning(epc#") == 1 and "hashpartitioning(epc#" in plan and ", loc#" not in "".join(x for x in plan.splitlines() if "Exchange" in x)
+
+
+def test_exceptions_of_cells_only_where_nodes_are_frequent(demo, monkeypatch):
+    from pyspark.sql import functions as F
+
+    from pathcube.operators import exceptions as X
+
+    base, _, _, _ = demo
+    paths = T.rolled(base.paths, base.spec, base.spec.cut("top"))
+    cells = C.iceberg_cells(base, 2).select(*C.CELL)
+    want = X.find_exceptions(C.with_cells(paths, base.spec, base.spec.item_levels, "w", "path").join(cells, C.CELL, "left_semi"), "0.1", 2, *C.CELL)
+    seen = []
+    monkeypatch.setattr(C, "exceptions_of", lambda rows, *a, **k: seen.append(rows) or X.exceptions_of(rows, *a, **k))
+    got = C.cube_exceptions(base, 2, "0.1", "top", base.spec.item_levels, max_cond=None)
+    cols = [*C.CELL, "kind", "node", X.show_condition(F.col("cond")).alias("cond"), "outcome", "cond_n", "out_n", "base_n", "node_n", "dev"]
+    rows = lambda df: sorted((tuple(r) for r in df.select(*cols).collect()), key=repr)
+    assert rows(got) == rows(want) and rows(got)
+    assert seen and seen[0].groupBy("at", "node").agg(F.sum("w").alias("n")).where("n < 2").count() == 0
