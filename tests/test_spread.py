@@ -95,3 +95,33 @@ def test_exceptions_of_cells_only_where_nodes_are_frequent(demo, monkeypatch):
     rows = lambda df: sorted((tuple(r) for r in df.select(*cols).collect()), key=repr)
     assert rows(got) == rows(want) and rows(got)
     assert seen and seen[0].groupBy("at", "node").agg(F.sum("w").alias("n")).where("n < 2").count() == 0
+
+
+def test_numbered_similarities_equal_joined_ones(demo, monkeypatch):
+    """Branch by branch, with branches of several depths, each measure is the one by joins of trees."""
+    from pathcube.operators import facing as N
+
+    base, spread, pairs, upward = demo
+    cube = C.materialize(base, 2)
+    for branches, slab, cut, keeps in ((1, 1 << 21, "top", 1), (64, 3, "top", 0)):
+        monkeypatch.setattr(N, "BRANCHES", branches)
+        monkeypatch.setattr(N, "SLAB", slab)
+        fc = cube.where(f"path_level = '{cut}/{keeps}'").drop("path_level").cache()
+        for joined, numbered in ((C.phi_kl, N.facing_kl), (C.phi_js, N.facing_js), (C.phi_coemission, N.facing_coemission)):
+            want, got = phis(joined(fc, pairs)), phis(spread.names(numbered(spread, upward, cut, keeps)))
+            assert got.keys() == want.keys() and got
+            assert all(abs(got[k] - want[k]) < 1e-9 for k in want)
+
+
+def test_whole_similarities_shuffle_no_row_per_cell(spark, monkeypatch):
+    """Neither joins of trees nor rows multiplied by cells: the whole lattice's measures build no cube."""
+    from pathcube.plans import methods
+
+    def never(*_, **__):
+        raise AssertionError("rows multiplied by cells in Spark")
+
+    for name in ("materialize", "phi_coemission", "outcome_counts", "_beside"):
+        monkeypatch.setattr(C, name, never)
+    monkeypatch.setattr(C.Spread, "multiplied", never)
+    got = methods.QUERIES["whole_similarity_cos"](spark, "/root/testdata/sf0.001")
+    assert got.count() and got.where("phi < 0 or phi > 1.000001").count() == 0
