@@ -192,3 +192,16 @@ def test_stream_join_meets_by_slot_and_loses_no_pair(spark):
     assert sorted((r.user_id, r.other) for r in met.collect()) == pairs
     join = next(x for x in met._jdf.queryExecution().optimizedPlan().toString().splitlines() if "Join Inner" in x)
     assert "slot" in join and met.count() == len(pairs)
+
+
+def test_generator_draws_each_number_once(spark):
+    """Shares are found among the same numbers as in Python, and no number is hashed again for each of them."""
+    spec = S.SynthSpec(n=300, d=2, n_seq=20)
+    rows = S.synth(spark, spec).paths
+    seqs, cuts = spec.sequences(), S.zipf_cuts(spec.n_seq, spec.alpha)
+    for r in rows.collect():
+        want = seqs[S.pick_py(S.unit_py(spec.seed, r.tid, "seq"), cuts)]
+        assert [s["loc"] for s in r.path] == want
+        assert r.a0_1 == f"v{S.pick_py(S.unit_py(spec.seed, r.tid, 'a0l1'), S.zipf_cuts(4, spec.alpha))}"
+    plan = rows._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("md5(") == 2 * 3 + 1 + max(map(len, seqs))
