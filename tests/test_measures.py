@@ -76,3 +76,25 @@ def test_slices_take_their_regions(spark):
     base = B.fulfilment(spark, "/root/testdata/sf0.001")
     n = [B.of_regions(base, list(workloads.REGIONS[:k])).paths.count() for k in (0, 1, 3, 5)]
     assert n[0] == 0 < n[1] < n[2] < n[3] == base.paths.count() == 3185
+
+
+def test_sweeps_share_what_miners_have_in_common(spark, monkeypatch):
+    """One making of the transactions for the joint and the unpruned miner, one base for settings of one size, the same rows."""
+    from pathcube.plans import workloads as W
+
+    base = W.synth_base(spark, n=400, d=2, n_seq=4)
+    made, packed = [], W.reindex
+    monkeypatch.setattr(W, "reindex", lambda *a: made.append(1) or packed(*a))
+    held = W.shared(base)
+    plain = lambda got: (got[0], [(m["k"], m["counted"], m["frequent"]) for m in got[2]])
+    for algo in ("joint", "unpruned"):
+        assert plain(W.run(held, 0.05, algo)) == plain(W.run(base, 0.05, algo))
+    assert len(made) == 1
+    tx = held.held(20)["tx"]
+    assert len({f.rsplit("/", 1)[1] for f in tx.inputFiles()}) > 1
+    bases = []
+    monkeypatch.setattr(W, "scale_rows", lambda *_: 400)
+    monkeypatch.setattr(W, "synth_base", lambda _, **spec: bases.append(spec))
+    monkeypatch.setattr(W, "run", lambda *_: ("ran", 0.0, [{"k": 1}]))
+    W.QUERIES["w2_support"](spark, "")
+    assert bases == [{"n": 400}]
