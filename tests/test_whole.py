@@ -1,8 +1,11 @@
 """Queries take every row of their tables, and no prefix, sample or chosen subset of them."""
 
+from datetime import datetime, timedelta
+
 import duckdb
 import pytest
 
+from pathcube.operators import meet
 from pathcube.plans import methods, surface, workloads
 
 SF = "/root/testdata/sf0.001"
@@ -44,6 +47,30 @@ def test_short_stays_meet_too(spark, duck):
     assert rows(surface.join_interval_copresence(spark, SF)) == sorted((r[:4] for r in want), key=repr)
 
 
+def test_stays_meet_where_the_later_one_starts(spark, duck):
+    """Only stays that last are cut into hours: one-reading stays of one hour are not compared with each other."""
+    plan = surface.join_interval_copresence(spark, SF)._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("explode(") == 1
+    points = spark.sql("SELECT CAST(id AS STRING) AS usr, 'x' AS loc, t AS t_in, t AS t_out FROM (SELECT id, timestamp_ntz '2024-01-01 10:00:00' + make_dt_interval(0, 0, 0, id / 100) AS t FROM range(300000))")
+    assert meet.started_within(points)[0].count() == 0 and meet.copresence(points).count() == 0
+
+
+@pytest.mark.parametrize("zone", ["UTC", "America/New_York", "Australia/Lord_Howe"])
+def test_overlaps_on_edges_are_found_once(spark, zone):
+    """Ends on whole hours, equal starts, touching ends, nights, hours that a zone skips, times before 1970, one user's own stays."""
+    minutes = [(0, 0), (0, 60), (0, 60), (60, 60), (59, 61), (30, 1500), (60, 120), (120, 120), (120, 180), (121, 122), (1440, 1500), (1500, 1500)]
+    begins = [datetime(1969, 12, 31, 22), datetime(2024, 3, 10, 1), datetime(2024, 11, 3, 0), datetime(2024, 10, 6, 1)]
+    at = [(str(7 * i % 11), loc, t + timedelta(minutes=m), t + timedelta(minutes=n)) for t in begins for loc in "xy" for i, (m, n) in enumerate(minutes)]
+    want = sorted((a[0], b[0], a[1], max(a[2], b[2])) for a in at for b in at if a[1] == b[1] and a[0] < b[0] and a[2] <= b[3] and b[2] <= a[3])
+    before = spark.conf.get("spark.sql.session.timeZone")
+    spark.conf.set("spark.sql.session.timeZone", zone)
+    try:
+        stays = spark.createDataFrame(at, "usr string, loc string, t_in timestamp_ntz, t_out timestamp_ntz")
+        assert len(want) > 200 and rows(meet.copresence(stays)) == sorted(want, key=repr)
+    finally:
+        spark.conf.set("spark.sql.session.timeZone", before)
+
+
 def test_cube_over_the_whole_lattice(spark, duck):
     assert len({r.level for r in methods.C.all_cells(methods.B.shipments(spark, SF)).collect()}) == 36
     got = rows(methods.whole_cube_flow_counts(spark, SF).select("level", "cell", "node", "depth", "loc", "dur", "nxt", "n", "path_level"))
