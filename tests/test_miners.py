@@ -120,3 +120,43 @@ def test_dot_of_the_demo(spark):
     b = B.demo(spark, 1)
     text = T.to_dot(T.flow_counts(T.rolled(b.paths, b.spec, b.spec.cuts[0])))
     assert text.startswith("digraph tree {") and '"f" -> "f>d";' in text and '"f" [label="f 8"];' in text
+
+
+def test_tokens_are_counted_from_their_parts(spark):
+    """Odd rows too: an empty path keeps its attributes, null dwells, negative ones, and places that are null or hold the separator."""
+    from pathcube.spec import Cut, Dim, PathSpec
+
+    odd = spark.sql(
+        """SELECT tid, 1L AS w, 'x' AS a_1, CAST(NULL AS string) AS a_2, array(named_struct('loc', if(tid % 3 = 0, NULL, 'p'), 'dur', CAST(tid % 2 AS int)),
+        named_struct('loc', if(tid % 4 = 0, NULL, if(tid % 5 = 0, '', 'q')), 'dur', CAST(NULL AS int)), named_struct('loc', 'r>s', 'dur', CAST(-tid % 3 AS int))) AS path
+        FROM (SELECT id AS tid FROM range(30)) UNION ALL SELECT 99L, 2L, 'x', 'y', CAST(array() AS array<struct<loc:string,dur:int>>)"""
+    )
+    base = PathBase(odd, PathSpec("odd", (Dim("a", 2),), (Cut("leaf"),)))
+    tx = K.transactions(base)
+    plain = tx.select("tid", "w", "tokens")
+    rows = lambda df: sorted(map(tuple, df.collect()), key=repr)
+    assert "explode" not in K.count_tokens(tx)._jdf.queryExecution().executedPlan().toString()
+    assert rows(K.count_tokens(tx)) == rows(K.count_tokens(tx, most=10)) == rows(K.count_tokens(plain))
+    assert ("A", "a", 2, "x/y", None, 2) in rows(K.count_tokens(tx))
+    for delta in (2, 8, 25):
+        known = K.dictionary(tx, base.spec, delta)
+        ids = lambda df, known=known: sorted((r["tid"], *r["ids"]) for r in K.reindex(df, known, by="tid").collect())
+        assert ids(tx) == ids(plain)
+
+
+def test_slices_without_a_token_are_not_counted():
+    """Rows of a slice in which no candidate can occur are not intersected, and the totals are those of plain counting."""
+    rng = np.random.default_rng(5)
+    held = rng.random((12, 640)) < 0.5
+    held[:6, 320:], held[6:, :320] = False, False
+    bits = np.packbits(held, axis=1).view(np.uint64)
+    planes = np.packbits(rng.random((2, 640)) < 0.2, axis=1).view(np.uint64)
+    w = 1 + sum(np.unpackbits(p.view(np.uint8)).astype(int) << k for k, p in enumerate(planes))
+    cands = np.array(list(combinations(range(12), 4)), np.int32)
+    totals = np.zeros(len(cands), np.int64)
+    M._tally(bits, planes, M._grouped(cands), totals, step=64)
+    assert totals.tolist() == [int(w[held[c].all(0)].sum()) for c in cands]
+    level = np.array([c for c in combinations(range(9), 3) if sum(c) % 2], np.int32)
+    joined, left, right = M.join_prefix(level)
+    want = [(i, j) for i, j in combinations(range(len(level)), 2) if (level[i, :-1] == level[j, :-1]).all()]
+    assert list(zip(left.tolist(), right.tolist(), strict=True)) == want and joined.tolist() == [[*level[i], level[j][-1]] for i, j in want]
