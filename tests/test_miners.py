@@ -160,3 +160,17 @@ def test_slices_without_a_token_are_not_counted():
     joined, left, right = M.join_prefix(level)
     want = [(i, j) for i, j in combinations(range(len(level)), 2) if (level[i, :-1] == level[j, :-1]).all()]
     assert list(zip(left.tolist(), right.tolist(), strict=True)) == want and joined.tolist() == [[*level[i], level[j][-1]] for i, j in want]
+
+
+def test_cells_are_counted_without_multiplying_rows(spark, dense):
+    """The same cells from packed transactions, and nothing written per row and cell."""
+    from pathcube.sources import store
+
+    flat = K.by_depth(dense)
+    raw = K.transactions(flat)
+    known = K.dictionary(raw, flat.spec, 40)
+    tx = K.reindex(raw, known)
+    before = len(store._made)
+    cells = C.frequent_cells(dense.paths, dense.spec, 40, held=(tx, known))
+    assert len(store._made) == before
+    assert {(r.level, r.cell) for r in cells.collect()} == {(r.level, r.cell) for r in C.iceberg_cells(dense, 40).collect()}
