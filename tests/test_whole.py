@@ -93,3 +93,12 @@ def test_experiments_follow_the_table_with_all_miners(spark, monkeypatch):
         workloads.QUERIES[name](spark, SF)
         assert max(sizes) == 600_000 and set(algos) == {"joint", "percell", "unpruned"}
         assert name == "w1_size" or set(sizes) == {600_000}
+
+
+def test_paths_are_rolled_once_per_cut(spark):
+    """All dwell levels of a cut read contents that are written once."""
+    spread, _ = methods.whole_spread(spark, SF)
+    parts = spread.parts(methods.PATH_LEVELS)
+    assert sorted(spread.rolls) == ["nation", "region"]
+    for _, part in parts:
+        assert "aggregate(" not in part._jdf.queryExecution().executedPlan().toString()
